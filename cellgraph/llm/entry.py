@@ -6,9 +6,9 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from cellgraph.llm import archive, secrets, sharding
+from cellgraph.llm import archive, bpe, secrets, sharding
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (sharding.op2_shard, secrets.op4_secret_scan, archive.op9_web_archive)
+    f.__name__: f for f in (sharding.op2_shard, secrets.op4_secret_scan, archive.op9_web_archive, bpe.op10_byte_bpe)
 }
 ORACLE_SQL: dict[str, str] = {"op9_web_archive": archive.OP9_SQL}
