@@ -80,30 +80,31 @@ def allowed(s: Column) -> Column:
 
 
 def find_secrets(docs: DataFrame, text_col: str = "text") -> DataFrame:
-    """``docs`` with assign, access, hex, entropy: arrays of (start, end, match)."""
+    """``docs`` with assign, access, hex, entropy: arrays of (start, end, match); columns of these names are replaced."""
+    docs = docs.drop(*KINDS)
     text = F.coalesce(F.col(text_col), F.lit(""))
     found = docs.select(
         "*",
-        text.alias("_text"),
-        F.regexp_extract_all(text, F.lit(ASSIGN), F.lit(0)).alias("_assign"),
-        F.when(F.contains(text, F.lit("AKIA")), F.regexp_extract_all(text, F.lit(ACCESS), F.lit(0))).otherwise(F.lit([]).cast("array<string>")).alias("_access"),
-        F.regexp_extract_all(text, F.lit(HEX), F.lit(0)).alias("_hex"),
-        F.regexp_extract_all(text, F.lit(CANDIDATE), F.lit(0)).alias("_cand"),
+        text.alias("_sc_text"),
+        F.regexp_extract_all(text, F.lit(ASSIGN), F.lit(0)).alias("_sc_assign"),
+        F.when(F.contains(text, F.lit("AKIA")), F.regexp_extract_all(text, F.lit(ACCESS), F.lit(0))).otherwise(F.lit([]).cast("array<string>")).alias("_sc_access"),
+        F.regexp_extract_all(text, F.lit(HEX), F.lit(0)).alias("_sc_hex"),
+        F.regexp_extract_all(text, F.lit(CANDIDATE), F.lit(0)).alias("_sc_cand"),
     )
     # Where no candidate can pass, its positions are not needed.
-    found = found.withColumn("_hit", F.exists("_cand", lambda s: s.rlike(MIXED)))
-    t = F.col("_text")
+    found = found.withColumn("_sc_hit", F.exists("_sc_cand", lambda s: s.rlike(MIXED)))
+    t = F.col("_sc_text")
     base = found.select(
-        *docs.columns, "_text", "_cand", "_hit",
-        F.filter(located(t, ASSIGN, F.col("_assign")), lambda s: F.length(F.regexp_extract(s.match, ASSIGN_VALUE, 1)) >= 12).alias("assign"),
-        located(t, ACCESS, F.col("_access")).alias("access"),
-        located(t, HEX, F.col("_hex")).alias("hex"),
+        *docs.columns, "_sc_text", "_sc_cand", "_sc_hit",
+        F.filter(located(t, ASSIGN, F.col("_sc_assign")), lambda s: F.length(F.regexp_extract(s.match, ASSIGN_VALUE, 1)) >= 12).alias("assign"),
+        located(t, ACCESS, F.col("_sc_access")).alias("access"),
+        located(t, HEX, F.col("_sc_hex")).alias("hex"),
     )
     taken = F.concat("assign", "access", "hex")
     extra = F.when(
-        F.col("_hit"),
+        F.col("_sc_hit"),
         F.filter(
-            F.filter(located(t, CANDIDATE, F.col("_cand")), lambda s: s.match.rlike(MIXED) & ~allowed(s.match)),
+            F.filter(located(t, CANDIDATE, F.col("_sc_cand")), lambda s: s.match.rlike(MIXED) & ~allowed(s.match)),
             lambda s: ~F.exists(taken, lambda b: (b.start < s.end) & (s.start < b.end)) & is_random(s.match),
         ),
     ).otherwise(F.lit([]).cast("array<struct<start:int,end:int,match:string>>"))
@@ -112,9 +113,11 @@ def find_secrets(docs: DataFrame, text_col: str = "text") -> DataFrame:
 
 def redact(docs: DataFrame, text_col: str = "text", mark: str = "[SECRET]") -> DataFrame:
     """``docs`` with every found secret replaced, whole texts rebuilt from the pieces between spans."""
-    found = find_secrets(docs, text_col)
+    rest = [c for c in docs.columns if c != text_col]
+    found = find_secrets(docs.select(F.struct(*docs.columns).alias("_row"), F.col(text_col).alias("_redact")), "_redact")
     spans = F.concat(*[F.transform(k, lambda s: F.struct(s.start.alias("start"), s.end.alias("end"), F.lit(mark).alias("mark"))) for k in KINDS])
-    return found.withColumn(text_col, cut_out(F.col(text_col), spans)).select(*docs.columns)
+    whole = F.when(F.col("_redact").isNotNull(), cut_out(F.col("_redact"), spans))
+    return found.select(*[F.col("_row")[c].alias(c) if c in rest else whole.alias(c) for c in docs.columns])
 
 
 def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
