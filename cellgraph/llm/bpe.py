@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Words kept with their tokens in each of two generations; older ones are forgotten.
-CACHE_WORDS = 150_000
+CACHE_WORDS = 450_000
 #: Bytes of a piece that are encoded in one go, besides the lookahead.
 WINDOW = 4096
 NEVER = 1 << 60
