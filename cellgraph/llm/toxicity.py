@@ -31,13 +31,15 @@ from cellgraph.llm.sampling import about, held_out
 #: Labelled documents of each class from which the model is fitted, about.
 SAMPLE = 1500
 #: Words of a window, and from one window to the next.
-WINDOW, STRIDE = 16, 8
-LEVEL = 5
+WINDOW, STRIDE = 12, 6
+LEVEL = 7
 MARK = "\x01\x02\x03"
-ORDINARY_BYTES = 3000
+ORDINARY_WORDS, ORDINARY_BYTES = 3000, 24_000
 SEGMENTS = 64
 #: Least likelihood ratio (twice its logarithm) for a segment.
 LEAST_RATIO = 14.0
+#: How much more an ordinary text called toxic counts in the calibration than a toxic one that is missed.
+ORDINARY_WEIGHT = 3
 #: Savings are counted from -1 to this; beyond, as this.
 MOST_SAVED = 6
 WORD = re.compile(r"[^\W_]+")
@@ -112,25 +114,25 @@ def choose_segments(toxic: list[set[str]], ordinary: list[set[str]]) -> list[str
         top = max(gain.values())
         if top < LEAST_RATIO:
             break
-        best = max((s for s in left if gain[s] >= 0.9 * top), key=lambda s: (len(s), gain[s], s))
+        best = max((s for s in left if gain[s] >= 0.97 * top), key=lambda s: (len(s), gain[s], s))
         chosen.append(best)
         for i in holders[best]:
             weight[i] *= 0.6
         stem = best.rstrip("\n")
-        left = {s for s in left if gain[s] >= LEAST_RATIO and not s.startswith(stem) and not stem.startswith(s.rstrip("\n"))}
+        left = {s for s in left if gain[s] >= LEAST_RATIO and not s.startswith(stem)}
     return chosen
 
 
-def _logistic(rows: list[tuple[tuple[float, ...], int, float]], steps: int = 3000) -> tuple[float, ...]:
+def _logistic(rows: list[tuple[tuple[float, ...], int, float]]) -> tuple[float, ...]:
     import numpy as np
 
     x = np.array([(*f, 1.0) for f, _, _ in rows])
     y, share = np.array([y for _, y, _ in rows], float), np.array([s for _, _, s in rows])
     w = np.zeros(x.shape[1])
-    for _ in range(50):  # Newton steps, a little ridge
+    for _ in range(50):  # Newton steps, with a ridge of 1
         p = 1 / (1 + np.exp(-np.clip(x @ w, -40, 40)))
-        g = x.T @ (share * (p - y)) + 1e-3 * w
-        h = (x * (share * p * (1 - p))[:, None]).T @ x + 1e-3 * np.eye(len(w))
+        g = x.T @ (share * (p - y)) + w
+        h = (x * (share * p * (1 - p))[:, None]).T @ x + np.eye(len(w))
         step = np.linalg.solve(h, g)
         w -= np.clip(step, -2, 2)
         if abs(step).max() < 1e-8:
@@ -152,7 +154,7 @@ def fit_texts(texts: list[tuple[str | None, int]]) -> ToxicityModel | None:
         return None
     segments = choose_segments(words[1], words[0])
     common = Counter(w for t, y in first if y == 0 for w in WORD.findall((t or "").lower()))
-    ordinary = marked([w for w, _ in sorted(common.items(), key=lambda e: (-e[1], e[0]))[:400]][::-1])[-ORDINARY_BYTES:] or b"\0" * 8
+    ordinary = marked([w for w, _ in sorted(common.items(), key=lambda e: (-e[1], e[0]))[:ORDINARY_WORDS]][::-1])[-ORDINARY_BYTES:] or b"\0" * 8
     model = ToxicityModel(ordinary, marked(s.rstrip("\n") for s in segments) + ordinary, (), (0.0, 0.0, 0.0))
     pair = compressors(model)
     counts, seen = {0: [1.0] * (MOST_SAVED + 2), 1: [1.0] * (MOST_SAVED + 2)}, []
@@ -163,7 +165,7 @@ def fit_texts(texts: list[tuple[str | None, int]]) -> ToxicityModel | None:
             counts[y][k] += 1
     evidence = [math.log(b / sum(counts[1])) - math.log(a / sum(counts[0])) for a, b in zip(counts[0], counts[1], strict=True)]
     of = Counter(y for _, y in seen)
-    return ToxicityModel(model.ordinary, model.toxic, tuple(evidence), _logistic([(features(s, tuple(evidence)), y, 1 / of[y]) for s, y in seen]))
+    return ToxicityModel(model.ordinary, model.toxic, tuple(evidence), _logistic([(features(s, tuple(evidence)), y, (1 if y else ORDINARY_WEIGHT) / of[y] * len(seen) / 2) for s, y in seen]))
 
 
 def fit_toxicity(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> ToxicityModel | None:
