@@ -1,8 +1,8 @@
 """Benchmark decontamination by spaced seeds, in built-in functions.
 
 A mask looks at some of the words of a short stretch and ignores the others, so a stretch keeps its hash when an
-ignored word is replaced.  Every stretch of every training text and of every benchmark item is hashed under each
-mask; equal hashes meet in a join and name an alignment (document, item, offset between them).  Each alignment
+ignored word is replaced.  Every stretch of every benchmark item is hashed under each mask, and so is every
+stretch of every training text whose words all occur in the benchmark (a bitmap of its words tells); equal hashes meet in a join and name an alignment (document, item, offset between them).  Each alignment
 is then verified on the words: +1 for a word that agrees, -PENALTY for one that does not, and the best stretch of
 the overlap must score ``least_score`` of the item.  Items shorter than a mask are hashed whole, under a mask of
 their own length.
@@ -17,6 +17,8 @@ are one document; equal items of different ids are each reported; an empty table
 
 from __future__ import annotations
 
+import json
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -30,6 +32,8 @@ PENALTY = 3
 #: A verified stretch scores at least this share of the item's words, and need not score more than ENOUGH.
 LEAST_SHARE, ENOUGH = 0.6, 24
 BROADCAST_ROWS = 500_000
+#: Bits of the bitmap of the benchmark's words.
+BITS = 1 << 20
 
 
 def words(text: Column) -> Column:
@@ -38,6 +42,33 @@ def words(text: Column) -> Column:
     return F.when(clean == "", F.lit([]).cast("array<bigint>")).otherwise(F.transform(F.split(clean, " "), lambda w: F.xxhash64(w)))
 
 
+def word_bits(items: DataFrame) -> Column:
+    """A bitmap of the words of the items, of one size whatever their number: a word whose bit is off is in no item."""
+    slot = F.col("h").bitwiseAND(F.lit(BITS - 1))
+    parts = items.select(F.explode("w").alias("h")).groupBy(F.shiftright(slot, 6).alias("at")).agg(F.bit_or(F.expr("shiftleft(1L, CAST(h & 63 AS INT))")).alias("bits"))
+    full = dict(parts.collect())  # at most BITS / 64 rows
+    return F.from_json(F.lit(json.dumps([full.get(i, 0) for i in range(BITS // 64)])), "array<bigint>")
+
+
+def known_words(w: Column, bits: Column) -> Column:
+    """The hashes of ``w`` with null for every word that is in no item."""
+    lookup = lambda h: F.call_function("shiftright", F.get(bits, F.shiftright(h.bitwiseAND(F.lit(BITS - 1)), 6).cast("int")), h.bitwiseAND(F.lit(63)).cast("int"))
+    return F.transform(w, lambda h: F.when(lookup(h).bitwiseAND(F.lit(1).cast("bigint")) == 1, h))
+
+
+def placed_seeds(known: Column, mask: tuple[int, ...], m: int) -> Column:
+    """(at, seed) of each stretch under mask number ``m`` all of whose words are known; no other can meet an item."""
+
+    def whole(i: Column) -> Column:
+        test = F.get(known, i + mask[0]).isNotNull()
+        for k in mask[1:]:
+            test = test & F.get(known, i + k).isNotNull()
+        return test
+
+    at = F.when(F.size(known) > max(mask), F.sequence(F.lit(0), F.size(known) - 1 - max(mask))).otherwise(F.lit([]).cast("array<int>"))
+    return F.transform(F.filter(at, whole), lambda i: F.struct(i.alias("at"), F.xxhash64(F.xxhash64(*[F.get(known, i + k) for k in mask]), F.lit(m)).alias("seed")))
+
+
 def seeds(w: Column, mask: tuple[int, ...]) -> Column:
     """Hash of each stretch under the mask, in order; none if the text is shorter than the mask."""
     last = F.size(w) - max(mask)
@@ -63,27 +94,29 @@ def find_overlaps(docs: DataFrame, benchmark: DataFrame, text_col: str = "text",
     hashed = stage(hashed.distinct(), "bench-seeds")
     small = small_enough(hashed, BROADCAST_ROWS)
     texts = _key(docs, text_col)
+    # One list of all masks' seeds for each text, so that the text is read and cut into words once.  Each list is
+    # computed from a column of its own, not from the expression that makes it.
     parsed = texts.select("doc_id", "text_key", words(F.col("text")).alias("w"))
-    # One list of all masks' seeds for each text, so that the text is read and cut into words once.
-    lists = F.array(*[F.transform(seeds(F.col("w"), mask), _salted(m)) for m, mask in enumerate(masks)])
-    each = parsed.where(F.size("w") > 0).select("doc_id", "text_key", F.explode(lists).alias("l")).select("doc_id", "text_key", F.posexplode("l").alias("doc_at", "seed"))
+    held = F.array(F.struct(known_words(F.col("w"), word_bits(items)).alias("k")))
+    lists = F.flatten(F.transform(held, lambda z: F.concat(*[placed_seeds(z.k, mask, m) for m, mask in enumerate(masks)])))
+    each = parsed.select("doc_id", "text_key", F.explode(lists).alias("s")).select("doc_id", "text_key", F.col("s.at").alias("doc_at"), "s.seed")
     hits = each.join(F.broadcast(hashed) if small else hashed, "seed").select("doc_id", "text_key", "item_id", (F.col("doc_at") - F.col("item_at")).alias("offset"))
     hits = stage(hits.distinct(), "bench-hits")
     alignments = hits.groupBy("doc_id", "text_key", "item_id").agg(F.collect_set("offset").alias("offsets"))
     near = F.broadcast(alignments) if small_enough(alignments, BROADCAST_ROWS // 5) else alignments
     same = (F.col("d.doc_id").eqNullSafe(F.col("a.doc_id"))) & (F.col("d.text_key") == F.col("a.text_key"))
     pairs = texts.alias("d").join(near.alias("a"), same).select(F.col("d.doc_id").alias("doc_id"), "d.text_key", "d.text", "a.item_id", "a.offsets")
-    pairs = pairs.join(F.broadcast(items) if small else items, "item_id").select("doc_id", "text_key", "item_id", "offsets", F.struct(words(F.col("text")).alias("d"), F.col("w").alias("i")).alias("z"))
-    best = pairs.withColumn("best", F.array_max(F.transform("offsets", lambda o: _aligned(F.col("z"), o))))
-    need = F.least(F.lit(float(ENOUGH)), least_share * F.size("z.i"))
-    found = best.where(F.col("best.score") >= need).select("doc_id", "item_id", F.col("best.score").cast("long").alias("score"), F.col("best.start").cast("long").alias("start"), F.col("best.length").cast("long").alias("length"), F.col("best.agree").cast("long").alias("agree"), F.size("z.i").cast("long").alias("item_words"))
+    pairs = pairs.join(F.broadcast(items) if small else items, "item_id")
+    # Both word lists stand in one struct that a lambda sees, so they are made once for a pair; the scores are
+    # written before they are filtered, so that the filter does not make them again.
+    lists = F.array(F.struct(words(F.col("text")).alias("d"), F.col("w").alias("i")))
+    best = F.transform(lists, lambda z: F.array_max(F.transform("offsets", lambda o: _aligned(z, o))))[0]
+    scored = stage(pairs.select("doc_id", "item_id", best.alias("best"), F.size("w").cast("long").alias("item_words")), "bench-scored")
+    need = F.least(F.lit(float(ENOUGH)), least_share * F.col("item_words"))
+    found = scored.where(F.col("best.score") >= need).select("doc_id", "item_id", *[F.col(f"best.{c}").cast("long").alias(c) for c in ("score", "start", "length", "agree")], "item_words")
     return found.groupBy("doc_id", "item_id").agg(F.max(F.struct("score", "start", "length", "agree", "item_words")).alias("b")).select("doc_id", "item_id", "b.*")
 
 
-def _salted(m: int):
-    return lambda s: F.xxhash64(s, F.lit(m))
-
-
 def _aligned(z: Column, offset: Column) -> Column:
     """Best stretch of one alignment: score, start (word of the document), length, agreeing words."""
     lo, hi = F.greatest(F.lit(0), -offset), F.least(F.size(z.i), F.size(z.d) - offset)
