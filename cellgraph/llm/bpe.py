@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Words kept with their tokens in each of two generations; older ones are forgotten.
-CACHE_WORDS = 450_000
+CACHE_WORDS = 300_000
 #: Bytes of a piece that are encoded in one go, besides the lookahead.
 WINDOW = 4096
 NEVER = 1 << 60
@@ -206,16 +206,16 @@ class MergeList:
 
 
 class _Words(dict):
-    """Tokens of words by word, two generations, each of bounded size."""
+    """Packed tokens of words by word, two generations, each of bounded size."""
 
     def __init__(self, merges: MergeList):
         super().__init__()
         self.merges, self.old = merges, {}
 
-    def __missing__(self, word: str) -> tuple[int, ...]:
+    def __missing__(self, word: str) -> bytes:
         got = self.old.get(word)
         if got is None:
-            got = tuple(self.merges.encode_piece(word.encode()))
+            got = pack(self.merges.encode_piece(word.encode()))
         if len(word) <= 64:
             if len(self) >= CACHE_WORDS:
                 self.old = dict(self)
@@ -224,6 +224,22 @@ class _Words(dict):
         return got
 
 
+def pack(ids: Iterable[int]) -> bytes:
+    """Ids as little-endian unsigned 32-bit integers."""
+    out = array("I", ids)
+    if sys.byteorder != "little":
+        out.byteswap()
+    return out.tobytes()
+
+
+def unpack(data: bytes) -> array:
+    ids = array("I")
+    ids.frombytes(data)
+    if sys.byteorder != "little":
+        ids.byteswap()
+    return ids
+
+
 class Transducer:
     """Encoder and decoder of one tokenizer file."""
 
@@ -235,16 +251,18 @@ class Transducer:
 
     def encode(self, text: str) -> array:
         """Ids of a whole text."""
-        out, known, find = array("I"), self.words.__getitem__, piece_pattern().findall
+        return unpack(self.encode_packed(text))
+
+    def encode_packed(self, text: str) -> bytes:
+        """Ids of a whole text, packed."""
+        known, find = self.words.__getitem__, piece_pattern().findall
         if not self.specials or not any(x in text for x in self.merges.special):
-            return array("I", chain.from_iterable(map(known, find(text))))
-        at = 0
+            return b"".join(map(known, find(text)))
+        out, at = [], 0
         for m in self.specials.finditer(text):
-            out.extend(chain.from_iterable(map(known, find(text[at : m.start()]))))
-            out.append(self.merges.special[m[0]])
+            out += [*map(known, find(text[at : m.start()])), pack([self.merges.special[m[0]]])]
             at = m.end()
-        out.extend(chain.from_iterable(map(known, find(text[at:]))))
-        return out
+        return b"".join([*out, *map(known, find(text[at:]))])
 
     def encode_stream(self, chunks: Iterable[str]) -> Iterator[int]:
         """Ids of a text that comes in chunks; what is kept is bounded by a chunk, the window and the lookahead.
@@ -277,7 +295,7 @@ class Transducer:
                     yield from self.encode(buffer[:end])
                     buffer = buffer[end:]
                 elif (m := piece_pattern().match(buffer)).end() <= firm:
-                    yield from self.words[m[0]]
+                    yield from unpack(self.words[m[0]])
                     buffer = buffer[m.end() :]
                 elif len(m[0]) > WINDOW:
                     run = next(p for p in run_patterns() if p.match(m[0], 1))
@@ -343,7 +361,7 @@ def encode_texts(df: DataFrame, text_col: str = "text", path: str | None = None)
     df = df.drop("n_tokens", "ids")
 
     def work(t: Transducer, batch):
-        ids = [_little(t.encode(x or "")) for x in batch.column(text_col).to_pylist()]
+        ids = [t.encode_packed(x or "") for x in batch.column(text_col).to_pylist()]
         return pa.RecordBatch.from_arrays([*batch.columns, pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary())], [*batch.schema.names, "n_tokens", "ids"])
 
     return _mapped(df, path, f"{_ddl(df)}, n_tokens bigint, ids binary", work)
@@ -356,7 +374,7 @@ def decode_ids(df: DataFrame, ids_col: str = "ids", text_col: str = "text", path
     df = df.drop(*({text_col} - {ids_col}))
 
     def work(t: Transducer, batch):
-        text = ["".join(t.decode_stream(_ids(x or b""))) for x in batch.column(ids_col).to_pylist()]
+        text = ["".join(t.decode_stream(unpack(x or b""))) for x in batch.column(ids_col).to_pylist()]
         return pa.RecordBatch.from_arrays([*batch.columns, pa.array(text, pa.string())], [*batch.schema.names, text_col])
 
     return _mapped(df, path, f"{_ddl(df)}, `{text_col}` string", work)
@@ -372,11 +390,11 @@ def round_trip(df: DataFrame, key: str, text_col: str = "text", path: str | None
     def work(t: Transducer, batch):
         n, coded, decoded = [], [], []
         for x in batch.column(1).to_pylist():
-            ids = t.encode(x or "")
-            n.append(len(ids))
-            coded.append(hashlib.sha256(_little(ids)).hexdigest())
+            packed = t.encode_packed(x or "")
+            n.append(len(packed) // 4)
+            coded.append(hashlib.sha256(packed).hexdigest())
             whole = hashlib.sha256()
-            for piece in t.decode_stream(ids):
+            for piece in t.decode_stream(unpack(packed)):
                 whole.update(piece.encode())
             decoded.append(whole.hexdigest())
         return pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(coded, pa.string()), pa.array(decoded, pa.string())], [key, "n_tokens", "ids_sha256", "decoded_sha256"])
@@ -384,20 +402,5 @@ def round_trip(df: DataFrame, key: str, text_col: str = "text", path: str | None
     return _mapped(df, path, f"`{key}` {kind}, n_tokens bigint, ids_sha256 string, decoded_sha256 string", work)
 
 
-def _little(ids: array) -> bytes:
-    if sys.byteorder != "little":
-        ids = array("I", ids)
-        ids.byteswap()
-    return ids.tobytes()
-
-
-def _ids(data: bytes) -> array:
-    ids = array("I")
-    ids.frombytes(data)
-    if sys.byteorder != "little":
-        ids.byteswap()
-    return ids
-
-
 def op10_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return round_trip(spark.read.parquet(f"{sf_dir}/documents.parquet"), "doc_id")
