@@ -53,7 +53,7 @@ def path_to(values: DataFrame, targets: list[int], max_hops: int = 100_000) -> D
     """(target, position, id): the vertices of the paths from the source, following prev in one recursive query."""
     spark = values.sparkSession
     values.createOrReplaceTempView("_path_values")
-    wanted = ", ".join(f"({int(t)})" for t in targets)
+    wanted = ", ".join(f"(CAST({int(t)} AS BIGINT))" for t in targets)
     return spark.sql(
         f"""WITH RECURSIVE back(target, id, prev, n) MAX RECURSION LEVEL {max_hops} AS (
           SELECT t.target, v.id, v.prev, 0 FROM (VALUES {wanted}) AS t(target) JOIN _path_values v ON v.id = t.target AND v.dist IS NOT NULL

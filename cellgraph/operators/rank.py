@@ -121,7 +121,8 @@ def block_pagerank(graph: Graph, blocks: Blocks, **kw) -> RunResult:
 def delta_pagerank(graph: Graph, mode: str = "vertex", blocks: Blocks | None = None, tol: float = EPSILON, max_steps: int = 500) -> RunResult:
     """Accumulative rank (the mass of sinks is dropped): pending mass is folded into the value and passed on.
 
-    A vertex passes on what it got while that is at least tol / n.  Hybrid mode drains each block before it sends.
+    A vertex passes its pending mass on once that is at least tol / n; less stays pending and counts in the end.
+    Hybrid mode drains each block before it sends.
     """
     n = graph.vertices.count()
     least = tol / max(n, 1)
@@ -135,14 +136,16 @@ def delta_pagerank(graph: Graph, mode: str = "vertex", blocks: Blocks | None = N
         return run
     began = time.time()
     arcs, _ = dealt_arcs(weighted)
+    columns = ("id", "pr", "pending")
     state = stage(graph.vertices.select("id", F.lit(0.0).alias("pr"), F.lit((1 - DAMPING) / max(n, 1)).alias("pending")), "delta")
     trace, step = [], 0
     while step < max_steps:
         t = time.time()
         step += 1
-        loud = state.where(F.col("pending") >= least) if step > 1 else state
+        speaks = F.col("pending") >= least
+        loud = state.where(speaks)
         inbox = loud.select(F.col("id").alias("src"), "pending").join(arcs, "src").groupBy("dst").agg(F.count("*").alias("raw"), F.sum(DAMPING * F.col("pending") * F.col("w")).alias("got"))
-        state = stage(state.join(inbox, F.col("id") == F.col("dst"), "left").select("id", (F.col("pr") + F.col("pending")).alias("pr"), F.coalesce("got", F.lit(0.0)).alias("pending"), F.coalesce("raw", F.lit(0)).alias("raw")), "delta")
+        state = stage(state.select(*columns).join(inbox, F.col("id") == F.col("dst"), "left").select("id", (F.col("pr") + F.when(speaks, F.col("pending")).otherwise(0.0)).alias("pr"), (F.when(speaks, 0.0).otherwise(F.col("pending")) + F.coalesce("got", F.lit(0.0))).alias("pending"), F.coalesce("raw", F.lit(0)).alias("raw")), "delta")
         active, raw, got = state.agg(F.count_if(F.col("pending") >= least), F.sum("raw"), F.count_if(F.col("raw") > 0)).first()
         trace.append({"step": step, "active": active, "msgs_raw": raw or 0, "msgs_combined": got, "seconds": time.time() - t})
         if not active:

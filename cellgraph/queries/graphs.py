@@ -323,14 +323,14 @@ def rank_start_comparison(spark, sf):
 
 @query("delta_rank_vertex")
 def delta_rank_vertex(spark, sf):
-    run = rank.delta_pagerank(graph(spark, sf, "web_host"))
+    run = rank.delta_pagerank(graph(spark, sf, "web_host"), tol=0.001)
     return run.values.select("id", F.round("pr", 4).alias("pr")).withColumn("steps", F.lit(run.steps))
 
 
 @query("delta_rank_hybrid")
 def delta_rank_hybrid(spark, sf):
     g = graph(spark, sf, "web_host")
-    run = rank.delta_pagerank(g, "hybrid", host_partition(g.vertices))
+    run = rank.delta_pagerank(g, "hybrid", host_partition(g.vertices), tol=0.001)
     return run.values.select("id", F.round("pr", 4).alias("pr")).withColumn("steps", F.lit(run.steps))
 
 

@@ -97,7 +97,7 @@ def host_blocks(spark, sf):
     return host_partition(pages(spark, sf)).assign
 
 
-@query("host_blocks_connected", sql("web_anchor", ", hf AS (SELECT host, min(id) AS block FROM pw GROUP BY host), hb AS (SELECT pw.id, hf.block FROM pw JOIN hf USING (host)), ins AS (SELECT src, dst FROM a JOIN hb x ON x.id = src JOIN hb y ON y.id = dst WHERE x.block = y.block), both AS (SELECT src, dst FROM ins UNION SELECT dst, src FROM ins)" + COMPONENTS.format(arcs="both") + " SELECT id, label AS block FROM cc"))
+@query("host_blocks_connected", sql("web_anchor", ", hf AS (SELECT host, min(id) AS block FROM pw GROUP BY host), hb AS (SELECT pw.id, hf.block FROM pw JOIN hf USING (host)), ins AS (SELECT src, dst FROM a JOIN hb x ON x.id = src JOIN hb y ON y.id = dst WHERE x.block = y.block), bo AS (SELECT src, dst FROM ins UNION SELECT dst, src FROM ins)" + COMPONENTS.format(arcs="bo") + " SELECT id, label AS block FROM cc"))
 def host_blocks_connected(spark, sf):
     g = graph(spark, sf, "web_anchor")
     return host_partition(g.vertices, graph=g).assign

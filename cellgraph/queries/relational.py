@@ -256,7 +256,7 @@ def agg_grouping_sets(spark, sf):
 
 @query("agg_pivot_steps", "SELECT o_orderpriority, count(*) FILTER (o_orderstatus = 'F') AS F, count(*) FILTER (o_orderstatus = 'O') AS O, count(*) FILTER (o_orderstatus = 'P') AS P FROM orders GROUP BY 1")
 def agg_pivot_steps(spark, sf):
-    return table(spark, sf, "orders").groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count("*")).na.fill(0)
+    return table(spark, sf, "orders").groupBy("o_orderpriority").pivot("o_orderstatus", ["F", "O", "P"]).agg(F.count("o_orderkey")).na.fill(0)
 
 
 @query("agg_partial_final_salted", sql("entity_graph", "SELECT dst, sum(src % 100)::BIGINT AS total FROM a GROUP BY dst"))
@@ -335,7 +335,7 @@ def topk_per_block(spark, sf):
     return baselines.ranked(table(spark, sf, "part"), "p_brand", 3, F.desc("p_retailprice"), F.col("p_partkey")).select("p_brand", "p_partkey", "rank")
 
 
-@query("sort_multi_key", "SELECT o_orderkey, o_orderdate::VARCHAR[:10] AS day FROM orders ORDER BY o_orderpriority, o_totalprice DESC, o_orderkey LIMIT 100")
+@query("sort_multi_key", "SELECT o_orderkey, strftime(o_orderdate, '%Y-%m-%d') AS day FROM orders ORDER BY o_orderpriority, o_totalprice DESC, o_orderkey LIMIT 100")
 def sort_multi_key(spark, sf):
     return table(spark, sf, "orders").orderBy("o_orderpriority", F.desc("o_totalprice"), "o_orderkey").limit(100).select("o_orderkey", F.date_format("o_orderdate", "yyyy-MM-dd").alias("day"))
 

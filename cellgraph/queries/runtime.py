@@ -83,9 +83,10 @@ def mutation_between_steps(spark, sf):
 def terminate_early(spark, sf):
     """Two-way search ends where both sides meet, in fewer steps than the search from one side needs."""
     g = graph(spark, sf, "web_host")
-    s, t = g.vertices.agg(F.min("id"), F.max("id")).first()
-    found, run = paths.reachable(g, s, t)
+    s = least(g)
     full = paths.bfs(g, s)
+    t = full.values.agg(F.max_by("id", F.struct("hop", "id"))).first()[0]
+    found, run = paths.reachable(g, s, t)
     return spark.createDataFrame([(bool(found), run.steps, full.steps)], "reachable boolean, steps int, full_steps int")
 
 
@@ -125,5 +126,3 @@ def plan_rewrites(spark, sf):
     """The operator tree of components before and after the rewrites."""
     return spark.createDataFrame(explain_components(stored_blocks=True), "stage string, line int, operator string")
 
-
-assert least

@@ -14,7 +14,7 @@ FMT = "yyyy-MM-dd HH:mm"
 
 
 def _start(df):
-    return df.withColumn("start", F.date_format("start", FMT))
+    return df.withColumn("start", F.date_format(ev.as_given("start"), FMT))
 
 
 @query("stream_tumbling_pairs", f"SELECT {DAY.format('date_trunc(' + chr(39) + 'day' + chr(39) + ', ts)')} AS start, user_id, count(*) AS n FROM events GROUP BY 1, 2")

@@ -9,6 +9,7 @@ combined before they travel.
 from __future__ import annotations
 
 import heapq
+import struct
 import time
 from collections import defaultdict
 from collections.abc import Callable, Iterator
@@ -100,10 +101,17 @@ def tag_block(block: Block) -> list[tuple]:
 
 
 def drain_block(damping: float, least: float) -> Callable[[Block], list[tuple]]:
-    """Accumulative rank: a is the value, arcs carry 1 / out-degree; pending mass is pushed until it is below ``least``."""
+    """Accumulative rank: arcs carry 1 / out-degree; mass is pushed while a vertex has at least ``least`` of it.
+
+    a is the value with what is still pending, b the bits of the pending part, which goes on when more comes.
+    """
 
     def kernel(block: Block) -> list[tuple]:
         pending = defaultdict(float)
+        for i, bits in enumerate(block.b):
+            if bits:
+                pending[i] = struct.unpack("<d", struct.pack("<q", bits))[0]
+                block.a[i] -= pending[i]
         for i, m, _ in block.inbox:
             pending[i] += m
         out: dict = defaultdict(float)
@@ -121,8 +129,10 @@ def drain_block(damping: float, least: float) -> Callable[[Block], list[tuple]]:
                         if pending[j] >= least:
                             following.add(j)
             work = sorted(following)
-        for i, m in pending.items():  # too small to push on: kept in the value, as in vertex mode
+        block.b = [0] * len(block.ids)
+        for i, m in pending.items():
             block.a[i] += m
+            block.b[i] = struct.unpack("<q", struct.pack("<d", m))[0]
         return [(v, o, m, 0) for (v, o), m in out.items() if m > 0]
 
     return kernel

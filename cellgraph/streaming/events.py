@@ -4,22 +4,33 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cellgraph.runtime.staging import new_path, stage
 from cellgraph.sources.tables import table
 
 
+EPOCH = "TIMESTAMP_NTZ '1970-01-01 00:00:00'"
+
+
 def stream_events(spark: SparkSession, sf_dir: str, late_every: int = 0) -> DataFrame:
     """The event files as a stream; with ``late_every`` each so many-th event bears a time two hours earlier."""
-    schema = table(spark, sf_dir, "events").schema
+    given = table(spark, sf_dir, "events")
+    schema = given.schema
     events = spark.readStream.schema(schema).option("pathGlobFilter", "events.parquet").option("recursiveFileLookup", "false").parquet(sf_dir)
     if late_every:
         events = events.withColumn("ts", F.when(F.col("event_id") % late_every == 0, F.expr("ts - INTERVAL 2 HOURS")).otherwise(F.col("ts")))
+    if dict(given.dtypes)["ts"] == "timestamp_ntz":  # event time must be an instant: the given times are taken as UTC
+        events = events.withColumn("ts", F.timestamp_micros(F.expr(f"timestampdiff(MICROSECOND, {EPOCH}, ts)")))
     return events
 
 
+def as_given(instant: str) -> Column:
+    """An instant as the time without zone that was given."""
+    return F.expr(f"timestampadd(MICROSECOND, unix_micros({instant}), {EPOCH})")
+
+
 def run_available(stream: DataFrame, mode: str = "append", label: str = "stream", each: Callable[[DataFrame, int], None] | None = None) -> DataFrame:
     """Run the stream over what is there and return the sink's rows.
 
