@@ -30,7 +30,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Words kept with their tokens in each of two generations; older ones are forgotten.
-CACHE_WORDS = 300_000
+CACHE_WORDS = 80_000
+#: Pairs of tokens kept with whether their seam holds.
+SEAMS = 150_000
 #: Bytes of a piece that are encoded in one go, besides the lookahead.
 WINDOW = 4096
 NEVER = 1 << 60
@@ -92,7 +94,10 @@ class MergeList:
             x, y, z = vocab[a], vocab[b], vocab[a + b]
             self.rank[x, y] = r
             self.parts.setdefault(z, (x, y, r))
-        self.longest = max(map(len, self.ids))
+        #: Length of the longest token that begins with these (up to three) bytes.
+        self.most: dict[bytes, int] = {}
+        for token in self.ids:
+            self.most[token[:3]] = max(self.most.get(token[:3], 2), len(token))
         self.lookahead = self._lookahead()
         self._right: dict[int, list[tuple[int, int]]] = {}
         self._left: dict[int, list[tuple[int, int]]] = {}
@@ -132,7 +137,7 @@ class MergeList:
         """No merge crosses the seam of ``a`` and ``b`` (equal merges: the left one goes first)."""
         key = a << 32 | b
         if (known := self._seams.get(key)) is None:
-            if len(self._seams) > 500_000:
+            if len(self._seams) > SEAMS:
                 self._seams.clear()
             rank, known = self.rank, True
             for u, u_until in self._spine(a, 1, self._right):
@@ -158,32 +163,43 @@ class MergeList:
 
     def encode_bytes(self, piece: bytes) -> list[int]:
         """Tokens of one piece: greedy by length, stepping back where no token fits."""
-        ids, end = self.ids, len(piece)
+        ids, sound, seams, most, end = self.ids, self._sound, self._seams, self.most, len(piece)
         if (whole := ids.get(piece)) is not None and self.encodes_itself(whole):
             return [whole]
         out: list[int] = []
         starts: list[int] = []
         dead: set[int] = set()
-        pos, size = 0, min(self.longest, end)
+        pos, last = 0, -1
+        size = most.get(piece[:3], 2)
         while pos < end:
+            if size > end - pos:
+                size = end - pos
             while size:
                 t = ids.get(piece[pos : pos + size])
-                if t is not None and pos + size not in dead and self.encodes_itself(t) and (not out or self.seam_holds(out[-1], t)):
-                    break
+                if t is not None and pos + size not in dead:
+                    fits = sound.get(t)
+                    if fits is None:
+                        fits = self.encodes_itself(t)
+                    if fits and last >= 0:
+                        fits = seams.get(last << 32 | t)
+                        if fits is None:
+                            fits = self.seam_holds(last, t)
+                    if fits:
+                        break
                 size -= 1
             if size:
                 out.append(t)
                 starts.append(pos)
-                pos += size
-                size = min(self.longest, end - pos)
+                pos, last = pos + size, t
+                size = most.get(piece[pos : pos + 3], 2)
             else:
                 if not out:
                     raise ValueError("bytes that the vocabulary cannot encode")
                 dead.add(pos)
-                last = starts.pop()
-                size = pos - last - 1
-                pos = last
+                back = starts.pop()
+                size, pos = pos - back - 1, back
                 out.pop()
+                last = out[-1] if out else -1
         return out
 
     def encode_piece(self, piece: bytes) -> list[int]:
