@@ -20,9 +20,13 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from cellgraph.model import Graph
-from cellgraph.runtime.staging import drop_path, new_path, shared_dir, stage
+from cellgraph.runtime.staging import drop_path, new_path, shared_dir, small_enough, stage
 
 ARCS_IN_PARTITION = 2_000_000
+#: States of more rows are kept as base and overlay.
+REWRITE_ROWS = 1_000_000
+#: Inboxes of at most so many rows are broadcast to the state.
+BROADCAST_ROWS = 200_000
 
 
 @dataclass(frozen=True)
@@ -73,6 +77,75 @@ def dealt_arcs(graph: Graph) -> tuple[DataFrame, int]:
     return graph.edges.repartition(parts, "src").persist(), n
 
 
+class _Whole:
+    """The state as one table that each step writes anew: for states up to REWRITE_ROWS, where a job costs more than the rows."""
+
+    def __init__(self, state: DataFrame, columns: list[str]):
+        self.table, self.columns, self.past = state, columns, []
+        self.touched = state
+
+    def step(self, program: VertexProgram, inbox: DataFrame) -> DataFrame:
+        met = self.table.select(*self.columns).join(inbox, F.col("id") == F.col("dst"), "left")
+        path = new_path(self.table.sparkSession, "state")
+        self.table = self.touched = stage(met.select(*_updated(program, self.columns)), "state", path)
+        self.past.append(path)
+        for old in self.past[:-2]:
+            drop_path(self.table.sparkSession, old)
+        del self.past[:-2]
+        return self.table
+
+    def values(self) -> DataFrame:
+        return self.table.select(*self.columns)
+
+
+class _Overlaid:
+    """The state as a base table and an overlay of the vertices that mail has reached since the base was written.
+
+    A step reads both, looks up the inbox's targets (broadcast if a count says that they are few), and writes those
+    alone; once the overlay holds an eighth of the base, both become a new base.  So a step with a small frontier
+    neither shuffles nor writes the whole state.
+    """
+
+    def __init__(self, state: DataFrame, columns: list[str], rows: int):
+        self.base, self.columns, self.rows = state, columns, rows
+        self.overlay: DataFrame | None = None
+        self.touched = state
+
+    def _latest(self) -> DataFrame:
+        base = self.base.select(*self.columns)
+        if self.overlay is None:
+            return base
+        return base.join(self.overlay.select("id"), "id", "left_anti").unionByName(self.overlay.select(*self.columns))
+
+    def step(self, program: VertexProgram, inbox: DataFrame) -> DataFrame:
+        inbox = stage(inbox, "inbox")
+        few = small_enough(inbox, BROADCAST_ROWS)
+        near = F.broadcast(inbox) if few else inbox
+        rows = self.base.select(*self.columns, F.lit(0).alias("_age")).join(near, F.col("id") == F.col("dst"))
+        if self.overlay is not None:
+            newer = self.overlay.select(*self.columns, F.lit(1).alias("_age")).join(near, F.col("id") == F.col("dst"))
+            rows = rows.unionByName(newer)
+            last = rows.groupBy("id").agg(F.max_by(F.struct(*[c for c in rows.columns if c != "id"]), "_age").alias("_r"))
+            rows = last.select("id", *[F.col("_r")[c].alias(c) for c in rows.columns if c not in ("id", "_age")])
+        self.touched = stage(rows.select(*_updated(program, self.columns)), "touched")
+        kept = self.touched.select(*self.columns)
+        if self.overlay is not None:
+            kept = self.overlay.join(self.touched.select("id"), "id", "left_anti").unionByName(kept)
+        self.overlay = stage(kept, "overlay")
+        if self.overlay.count() * 8 > self.rows:
+            self.base, self.overlay = stage(self._latest(), "base"), None
+        return self.touched
+
+    def values(self) -> DataFrame:
+        return self._latest()
+
+
+def _updated(program: VertexProgram, columns: list[str]) -> list[Column]:
+    mail = F.col("dst").isNotNull()
+    active = F.coalesce(program.changed & (mail | F.lit(program.all_receive)), F.lit(False))
+    return [*[program.update.get(c, F.col(c)).alias(c) for c in columns], active.alias("active"), F.coalesce("_raw", F.lit(0)).alias("_raw"), mail.cast("int").alias("_got")]
+
+
 def run_supersteps(
     graph: Graph,
     program: VertexProgram,
@@ -84,12 +157,14 @@ def run_supersteps(
     checkpoint_to: str | None = None,
     checkpoint_every: int = 0,
     mutate: Callable[[int, Graph], Graph] | None = None,
+    rewrite_rows: int | None = None,
 ) -> RunResult:
     """Run to silence, to ``program.finished`` or to ``max_steps``.
 
     ``combiner=False`` sends every message to its target before they are combined; ``pruned=False`` lets all
     vertices send in every step (the plain profile).  With ``checkpoint_every`` the state and its step go to
-    ``checkpoint_to``; ``resume_from`` starts there.  ``mutate`` may replace the graph between steps.
+    ``checkpoint_to``; ``resume_from`` starts there.  ``mutate`` may replace the graph between steps.  Aggregates
+    of a program run over the vertices that a step has written.
     """
     began = time.time()
     spark = graph.vertices.sparkSession
@@ -102,29 +177,25 @@ def run_supersteps(
     else:
         state = stage(program.start(graph.vertices), "state")
     columns = [c for c in state.columns if c not in ("active", "_raw", "_got")]
+    most = REWRITE_ROWS if rewrite_rows is None else rewrite_rows
+    whole = program.all_receive or not pruned or small_enough(state, most)
+    store = _Whole(state, columns) if whole else _Overlaid(state, columns, state.count())
     loaded = time.time()
-    past: list[str] = []
     try:
         while step < max_steps:
             t = time.time()
             step += 1
-            frontier = state.where("active") if pruned else state
+            frontier = store.touched.where("active") if pruned else store.values()
             sent = program.emit(frontier.select(F.col("id").alias("src"), *[c for c in columns if c != "id"]).join(arcs, "src"))
             if not combiner:
                 sent = sent.repartition("dst")
             inbox = sent.groupBy("dst").agg(F.count("*").alias("_raw"), *[c.alias(k) for k, c in program.combine.items()])
-            met = state.select(*columns).join(inbox, F.col("id") == F.col("dst"), "left")
-            new = met.select(*[program.update.get(c, F.col(c)).alias(c) for c in columns], F.coalesce(program.changed & (F.col("dst").isNotNull() | F.lit(program.all_receive)), F.lit(False)).alias("active"), F.coalesce("_raw", F.lit(0)).alias("_raw"), F.col("dst").isNotNull().cast("int").alias("_got"))
-            path = new_path(spark, "state")
-            state = stage(new, "state", path)
-            past.append(path)
-            got = state.agg(F.count_if("active").alias("active"), F.sum("_raw").alias("raw"), F.sum("_got").alias("got"), *[c.alias(k) for k, c in program.aggregates.items()]).first()
+            written = store.step(program, inbox)
+            got = written.agg(F.count_if("active").alias("active"), F.sum("_raw").alias("raw"), F.sum("_got").alias("got"), *[c.alias(k) for k, c in program.aggregates.items()]).first()
             trace.append({"step": step, "active": got["active"], "msgs_raw": got["raw"] or 0, "msgs_combined": (got["got"] if combiner else got["raw"]) or 0, "seconds": time.time() - t} | {k: got[k] for k in program.aggregates})
-            for old in past[:-2]:
-                drop_path(spark, old)
-            del past[:-2]
             if checkpoint_every and step % checkpoint_every == 0:
-                state.write.mode("overwrite").parquet(f"{checkpoint_to}/state")
+                flags = written.where("active").select("id", "active")
+                store.values().join(flags, "id", "left").withColumn("active", F.coalesce("active", F.lit(False))).write.mode("overwrite").parquet(f"{checkpoint_to}/state")
                 spark.range(1).select(F.lit(json.dumps({"step": step}))).write.mode("overwrite").text(f"{checkpoint_to}/manifest")
             if (program.finished and program.finished(trace[-1])) or (not program.finished and not got["active"]):
                 break
@@ -135,7 +206,7 @@ def run_supersteps(
     finally:
         for a in held:
             a.unpersist()
-    return RunResult(state.select(*columns), step, trace, {"load": loaded - began, "compute": time.time() - loaded})
+    return RunResult(store.values(), step, trace, {"load": loaded - began, "compute": time.time() - loaded})
 
 
 def run_blocks(block_graph: Graph, program: VertexProgram, **kw) -> RunResult:

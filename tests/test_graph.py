@@ -44,6 +44,18 @@ def test_components_in_all_modes(spark):
     assert components.contract(g, b.assign).count() == 4
 
 
+def test_overlaid_state_gives_the_same_runs(spark, sf):
+    from cellgraph.sources.standins import conversation_chains
+
+    g = conversation_chains(spark, sf)
+    a, b = components.components(g), components.components(g, rewrite_rows=0)
+    keep = ("step", "active", "msgs_raw", "msgs_combined")
+    assert [[r[k] for k in keep] for r in a.trace] == [[r[k] for k in keep] for r in b.trace]
+    assert values(a.values, "id", "component") == values(b.values, "id", "component")
+    ring = make(spark, [(i, i + 1) for i in range(40)] + [(0, 30)], weights=[1 + i % 3 for i in range(40)] + [90])
+    assert values(paths.shortest_paths(ring, 0).values, "id", "dist") == values(paths.shortest_paths(ring, 0, rewrite_rows=0).values, "id", "dist")
+
+
 def test_steps_of_a_path(spark):
     run = components.components(make(spark, [(i, i + 1) for i in range(4)]))
     assert run.steps == 5 and run.trace[-1]["active"] == 0
