@@ -29,9 +29,15 @@ def new_path(spark: SparkSession, label: str) -> str:
     return f"{shared_dir(spark)}/staged/{label}-{uuid.uuid4().hex}"
 
 
-def stage(df: DataFrame, label: str, path: str | None = None) -> DataFrame:
-    """Write ``df`` as Parquet in the shared folder and return a scan of it (lineage ends here)."""
+def stage(df: DataFrame, label: str, path: str | None = None, narrow: bool = False) -> DataFrame:
+    """Write ``df`` as Parquet in the shared folder and return a scan of it (lineage ends here).
+
+    ``narrow`` is for tables of short rows that come out of a shuffle: a sixteenth of the session's shuffle
+    partitions write them (8 at least), as many small files cost more than they hold.
+    """
     path = path or new_path(df.sparkSession, label)
+    if narrow:
+        df = df.coalesce(max(8, int(df.sparkSession.conf.get("spark.sql.shuffle.partitions")) // 16))
     df.write.mode("overwrite").parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
