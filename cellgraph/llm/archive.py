@@ -78,7 +78,7 @@ def write_archive(pages: DataFrame, path: str, revisit_from: int = REVISIT_FROM)
     twins = plan.join(holders, at == F.col("at"), "left_semi").groupBy(at.alias("at")).count().where("count > 1").select("at")
     payload = F.encode(F.coalesce(F.col("html").cast("string"), F.lit("")), "UTF-8")
     sources = pages.select(F.col("page_id").cast("long").alias("page_id"), payload.alias("payload")).withColumn("payload_key", F.sha2("payload", 256)).select(at.alias("at"), "payload_key", "payload")
-    twins = stage(twins, "archive-twins")
+    twins = stage(twins, "archive-twins", narrow=True)
     kept = sources.join(holders.join(twins, "at", "left_anti"), "at", "left_semi").drop("at")
     if not twins.isEmpty():  # the response's page stands there more than once with these bytes
         kept = kept.unionByName(sources.join(twins, "at", "left_semi").groupBy("payload_key").agg(F.first("payload").alias("payload")))

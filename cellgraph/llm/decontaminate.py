@@ -83,7 +83,7 @@ def _key(docs: DataFrame, text_col: str) -> DataFrame:
 def find_overlaps(docs: DataFrame, benchmark: DataFrame, text_col: str = "text", item_col: str = "item_id", least_share: float = LEAST_SHARE) -> DataFrame:
     """A row for each (document, item) that share a verified stretch: its offset, length, agreeing words, score."""
     spark = docs.sparkSession
-    items = stage(benchmark.select(F.col(item_col).alias("item_id"), words(F.col("text")).alias("w")).where(F.size("w") > 0).distinct(), "bench-items")
+    items = stage(benchmark.select(F.col(item_col).alias("item_id"), words(F.col("text")).alias("w")).where(F.size("w") > 0).distinct(), "bench-items", narrow=True)
     short = sorted(r[0] for r in items.where(F.size("w") < SPAN).select(F.size("w")).distinct().collect())  # fewer than SPAN numbers
     masks = [*MASKS, *(tuple(range(n)) for n in short)]
     whole = lambda m: items.where(F.size("w") >= SPAN) if m < len(MASKS) else items.where(F.size("w") == len(masks[m]))
@@ -91,7 +91,7 @@ def find_overlaps(docs: DataFrame, benchmark: DataFrame, text_col: str = "text",
     for m, mask in enumerate(masks):
         one = whole(m).select("item_id", F.posexplode(seeds(F.col("w"), mask)).alias("item_at", "seed")).select(F.xxhash64("seed", F.lit(m)).alias("seed"), "item_id", "item_at")
         hashed = one if hashed is None else hashed.unionAll(one)
-    hashed = stage(hashed.distinct(), "bench-seeds")
+    hashed = stage(hashed.distinct(), "bench-seeds", narrow=True)
     small = small_enough(hashed, BROADCAST_ROWS)
     texts = _key(docs, text_col)
     # One list of all masks' seeds for each text, so that the text is read and cut into words once.  Each list is
@@ -101,7 +101,7 @@ def find_overlaps(docs: DataFrame, benchmark: DataFrame, text_col: str = "text",
     lists = F.flatten(F.transform(held, lambda z: F.concat(*[placed_seeds(z.k, mask, m) for m, mask in enumerate(masks)])))
     each = parsed.select("doc_id", "text_key", F.explode(lists).alias("s")).select("doc_id", "text_key", F.col("s.at").alias("doc_at"), "s.seed")
     hits = each.join(F.broadcast(hashed) if small else hashed, "seed").select("doc_id", "text_key", "item_id", (F.col("doc_at") - F.col("item_at")).alias("offset"))
-    hits = stage(hits.distinct(), "bench-hits")
+    hits = stage(hits.distinct(), "bench-hits", narrow=True)
     alignments = hits.groupBy("doc_id", "text_key", "item_id").agg(F.collect_set("offset").alias("offsets"))
     near = F.broadcast(alignments) if small_enough(alignments, BROADCAST_ROWS // 5) else alignments
     same = (F.col("d.doc_id").eqNullSafe(F.col("a.doc_id"))) & (F.col("d.text_key") == F.col("a.text_key"))
@@ -141,7 +141,7 @@ def _aligned(z: Column, offset: Column) -> Column:
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, text_col: str = "text") -> DataFrame:
     """``docs`` without the documents that hold a benchmark passage."""
-    found = stage(find_overlaps(docs, benchmark, text_col).select(F.col("doc_id").alias("_found")).distinct(), "bench-found")
+    found = stage(find_overlaps(docs, benchmark, text_col).select(F.col("doc_id").alias("_found")).distinct(), "bench-found", narrow=True)
     near = F.broadcast(found) if small_enough(found, BROADCAST_ROWS) else found
     return docs.join(near, F.col("doc_id").eqNullSafe(F.col("_found")), "left_anti")
 

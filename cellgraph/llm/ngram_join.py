@@ -136,7 +136,7 @@ def components(edges: DataFrame, a: str, b: str, most: int = 60) -> DataFrame:
     Alternates the large and the small star: neighbours larger than a node are linked to its smallest
     neighbour, then the smaller ones; a hub's row count never grows, and rows are kept distinct.
     """
-    now = stage(edges.select(F.least(a, b).alias("lo"), F.greatest(a, b).alias("hi")).where("lo <> hi").distinct(), "star")
+    now = stage(edges.select(F.least(a, b).alias("lo"), F.greatest(a, b).alias("hi")).where("lo <> hi").distinct(), "star", narrow=True)
     seen = None
     for _ in range(most):
         both = now.select(F.col("lo").alias("u"), F.col("hi").alias("v")).unionAll(now.select(F.col("hi").alias("u"), F.col("lo").alias("v")))
@@ -144,7 +144,7 @@ def components(edges: DataFrame, a: str, b: str, most: int = 60) -> DataFrame:
         large = both.join(least, "u").where("v > u").select(F.col("m").alias("lo"), F.col("v").alias("hi")).where("lo <> hi").distinct()
         down = large.groupBy("hi").agg(F.min("lo").alias("m"))
         small = large.join(down, "hi").select(F.explode(F.array(F.struct(F.col("m").alias("lo"), F.col("hi")), F.struct(F.col("m").alias("lo"), F.col("lo").alias("hi")))).alias("e")).select("e.lo", "e.hi").where("lo <> hi").distinct()
-        now = stage(small, "star")
+        now = stage(small, "star", narrow=True)
         state = now.agg(F.count("*"), F.sum(F.xxhash64("lo", "hi").cast("decimal(38,0)"))).first()
         if state == seen:
             break
@@ -158,12 +158,12 @@ def classes(docs: DataFrame, text_col: str = "text", n: int = N, threshold: floa
     """A row for each document: doc_id, text_key, unit, class_unit (null without n-grams), class_id, n_links."""
     bands = bands_for(threshold, recall, ROWS)
     rows = stage(_features(docs, text_col, n, bands), "ngram-rows")
-    units = stage(rows.where("unit IS NOT NULL").groupBy("unit").agg(F.count("*").alias("copies"), F.min("doc_id").alias("least_id"), F.min("text_key").alias("rep"), F.first("bands").alias("bands")), "ngram-units")
+    units = stage(rows.where("unit IS NOT NULL").groupBy("unit").agg(F.count("*").alias("copies"), F.min("doc_id").alias("least_id"), F.min("text_key").alias("rep"), F.first("bands").alias("bands")), "ngram-units", narrow=True)
     met = units.select("unit", F.posexplode("bands").alias("band", "hash"))
     buckets = met.groupBy("band", "hash").agg(F.count("*").alias("n"), F.bit_xor(F.xxhash64("unit")).alias("x"), F.bit_xor(F.xxhash64("unit", F.lit(7))).alias("y")).where("n > 1")
-    buckets = stage(buckets.groupBy("n", "x", "y").agg(F.min(F.struct("band", "hash")).alias("b")).select("b.band", "b.hash", "n"), "ngram-buckets")
+    buckets = stage(buckets.groupBy("n", "x", "y").agg(F.min(F.struct("band", "hash")).alias("b")).select("b.band", "b.hash", "n"), "ngram-buckets", narrow=True)
     small = small_enough(buckets, BROADCAST_ROWS)
-    members = stage(met.join(F.broadcast(buckets) if small else buckets, ["band", "hash"]), "ngram-members")
+    members = stage(met.join(F.broadcast(buckets) if small else buckets, ["band", "hash"]), "ngram-members", narrow=True)
     candidates = units.join(members.select("unit").distinct(), "unit", "left_semi")
     sets = stage(_sets(docs, text_col, candidates, n), "ngram-sets")
     blocks = F.ceil(F.col("n") / BLOCK).cast("int")
@@ -183,13 +183,13 @@ def classes(docs: DataFrame, text_col: str = "text", n: int = N, threshold: floa
 
 def keep_one(docs: DataFrame, text_col: str = "text", **kw) -> DataFrame:
     """``docs`` with the smallest doc_id of each class (one row of it); documents without n-grams all stay."""
-    found = stage(classes(docs, text_col, **kw), "ngram-classes")
+    found = stage(classes(docs, text_col, **kw), "ngram-classes", narrow=True)
     at = F.struct(F.coalesce("doc_id", F.lit(0)).alias("id"), F.col("doc_id").isNull().alias("none"), "text_key")
     grouped = found.where("unit IS NOT NULL").groupBy("class_unit").agg(F.min(at).alias("at"), F.min(F.when(F.col("doc_id").isNotNull(), at)).alias("named"))
     kept = grouped.select(F.coalesce("named", "at").alias("at"))
-    twins = stage(found.where("unit IS NOT NULL").select(at.alias("at")).join(kept, "at", "left_semi").groupBy("at").count().where("count > 1").select("at"), "ngram-twins")
+    twins = stage(found.where("unit IS NOT NULL").select(at.alias("at")).join(kept, "at", "left_semi").groupBy("at").count().where("count > 1").select("at"), "ngram-twins", narrow=True)
     alone = found.where("unit IS NULL").select(at.alias("at"))
-    stay = stage(kept.join(twins, "at", "left_anti").unionAll(alone).distinct(), "ngram-kept")
+    stay = stage(kept.join(twins, "at", "left_anti").unionAll(alone).distinct(), "ngram-kept", narrow=True)
     keyed = docs.withColumn("_row", F.struct(F.coalesce("doc_id", F.lit(0)).alias("id"), F.col("doc_id").isNull().alias("none"), text_key(text_col)))
     near = F.broadcast(stay) if small_enough(stay, BROADCAST_ROWS) else stay
     out = keyed.join(near, keyed["_row"] == near["at"], "left_semi")
