@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Words kept with their tokens in each of two generations; older ones are forgotten.
-CACHE_WORDS = 80_000
+CACHE_WORDS = 220_000
 #: Pairs of tokens kept with whether their seam holds.
 SEAMS = 150_000
 #: Bytes of a piece that are encoded in one go, besides the lookahead.
@@ -69,6 +69,14 @@ def piece_pattern() -> re.Pattern:
     return re.compile(f"'(?:[stmd]|re|ve|ll)| ?[{letters}]+| ?[{numbers}]+| ?[^{WHITE}{letters}{numbers}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+")
 
 
+#: The same rule where a text is all ASCII, with short classes.
+ASCII_PATTERN = re.compile(r"'(?:[stmd]|re|ve|ll)| ?[A-Za-z]+| ?[0-9]+| ?[^\t-\r A-Za-z0-9]+|[\t-\r ]+(?![^\t-\r ])|[\t-\r ]+")
+
+
+def pieces_of(text: str) -> list[str]:
+    return (ASCII_PATTERN if text.isascii() else piece_pattern()).findall(text)
+
+
 @lru_cache(1)
 def run_patterns() -> list[re.Pattern]:
     """Classes whose runs make one piece; white space comes first."""
@@ -271,7 +279,7 @@ class Transducer:
 
     def encode_packed(self, text: str) -> bytes:
         """Ids of a whole text, packed."""
-        known, find = self.words.__getitem__, piece_pattern().findall
+        known, find = self.words.__getitem__, pieces_of
         if not self.specials or not any(x in text for x in self.merges.special):
             return b"".join(map(known, find(text)))
         out, at = [], 0
