@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from cellgraph.model import Blocks, Graph
-from cellgraph.operators.components import components, min_label
+from cellgraph.operators.components import min_label, route
 from cellgraph.runtime.staging import stage
 from cellgraph.runtime.supersteps import RunResult, VertexProgram, run_supersteps
 
@@ -163,8 +163,6 @@ def assign_slots(points: DataFrame, xs: list[float], ys: list[list[float]]) -> D
 
 def split_disconnected(graph: Graph, assign: DataFrame) -> Blocks:
     """Each block cut into its connected parts, named by their least vertex: min-label on arcs inside blocks."""
-    from cellgraph.operators.components import route
-
     inside = route(graph.undirected(), assign).where("src_block = dst_block").select("src", "dst")
     run = run_supersteps(Graph(assign.select("id"), stage(inside, "inside")), min_label())
     return Blocks(run.values.select("id", F.col("label").alias("block")), ({"round": 1, "steps": run.steps, **run.messages},))
@@ -215,5 +213,3 @@ def block_prefix_ids(blocks: Blocks, supers: DataFrame) -> DataFrame:
     local = F.row_number().over(Window.partitionBy("super_block").orderBy("block")) - 1
     return own.withColumn("local", local).join(starts, "super_block").select("super_block", "block", "size", (F.col("from") + F.col("local")).cast("long").alias("number"))
 
-
-__all__ = [n for n in dir() if not n.startswith("_")] + ["components"]

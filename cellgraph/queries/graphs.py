@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from cellgraph.model import Graph
+from cellgraph.model import Blocks
 from cellgraph.operators import baselines, components, paths, placement, rank
 from cellgraph.operators.partition import host_partition
 from cellgraph.queries.common import (
@@ -261,6 +261,38 @@ def rank_loss_by_step(spark, sf):
     return spark.createDataFrame([(r["step"], float(r["total"])) for r in run.trace], "step int, total double").select("step", F.round(1 - F.col("total"), 6).alias("loss"))
 
 
+@query("rank_loss_converged")
+def rank_loss_converged(spark, sf):
+    """Loss of the lossy variant at the stop rule, its steps, and the share of sinks, on three web graphs."""
+    rows = []
+    for name in ("web_anchor", "web_url", "web_host"):
+        g = graph(spark, sf, name)
+        run = rank.pagerank(g, "drop")
+        rows.append((name, run.steps, float(1 - run.trace[-1]["total"]), float(rank.sink_share(g).first()["share"])))
+    return spark.createDataFrame(rows, "graph string, steps int, loss double, sink_share double")
+
+
+@query("rank_placements")
+def rank_placements(spark, sf):
+    """Messages of a rank step that cross workers when vertices lie by hash, by host, by cell and by streaming greedy."""
+    g = graph(spark, sf, "web_host")
+    methods = {"hash": Blocks(g.vertices.select("id", F.pmod(F.xxhash64("id"), F.lit(64)).alias("block"))), "host": host_partition(g.vertices), "cells": cells(spark, sf, "web_host"), "ldg": baselines.ldg_partition(g, 4)}
+    rows = [(k, *placement.cut_profile(placement.localize(g, b, placement.assign_workers(b.sizes(), 4))).select("arcs", "cut_workers").first()) for k, b in methods.items()]
+    return spark.createDataFrame(rows, "placement string, messages bigint, across bigint")
+
+
+@query("sssp_steps_by_mode")
+def sssp_steps_by_mode(spark, sf):
+    """Steps and messages of shortest paths on the small road graph in vertex mode, on whole partitions, on cells and on slots."""
+    g, s = graph(spark, sf, "road_parts"), road_source(spark, sf, "road_parts")
+    seeds = lambda assign: assign.where(F.col("id") == s).select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.lit(0.0).alias("a"), F.lit(-1).alias("b"))
+    runs = {
+        "vertex": paths.shortest_paths(g, s), "partitions": baselines.run_partition_centric(g, HybridProgram(relax_block), seeds, 2, "weight"),
+        "cells": paths.shortest_paths(g, s, "hybrid", cells(spark, sf, "road_parts")), "plane": paths.shortest_paths(g, s, "hybrid", planes(spark, sf, "road_parts")),
+    }
+    return spark.createDataFrame([(k, r.steps, r.messages["msgs_raw"]) for k, r in runs.items()], "mode string, steps int, messages bigint")
+
+
 @query("rank_sum_invariant", "SELECT 1.0::DOUBLE AS total")
 def rank_sum_invariant(spark, sf):
     return rank.pagerank(graph(spark, sf, "web_url"), "aggregate", 5).values.agg(F.round(F.sum("pr"), 9).alias("total"))
@@ -333,6 +365,3 @@ def delta_rank_hybrid(spark, sf):
     run = rank.delta_pagerank(g, "hybrid", host_partition(g.vertices), tol=0.001)
     return run.values.select("id", F.round("pr", 4).alias("pr")).withColumn("steps", F.lit(run.steps))
 
-
-def subgraph_of(g: Graph, arcs) -> Graph:
-    return Graph(g.vertices, arcs, g.directed, g.weight)

@@ -8,7 +8,7 @@ from cellgraph.model import Blocks
 from cellgraph.operators import baselines, partition, placement
 from cellgraph.operators.partition import CellParams, host_partition
 from cellgraph.operators.recode import recode_ids
-from cellgraph.queries.common import COMPONENTS, GREEDY, GRAPH_SQL, cells, graph, planes, sql
+from cellgraph.queries.common import COMPONENTS, GREEDY, cells, graph, planes, sql
 from cellgraph.queries.registry import query
 from cellgraph.runtime.staging import new_path, stage
 from cellgraph.sources.standins import pages, vector_plane
@@ -174,6 +174,16 @@ def _balance(name, k):
 query("worker_balance_cells")(_balance("entity_graph", 8))
 query("worker_balance_road")(_balance("road_orders", 16))
 
+@query("makespan_sweep")
+def makespan_sweep(spark, sf):
+    """Load ratio of the greedy placement for more and more workers, on cells of the skewed and of the road graph."""
+    rows = []
+    for name in ("entity_graph", "road_orders"):
+        sizes = stage(cells(spark, sf, name).sizes(), "sizes")
+        rows += [(name, k, *placement.makespan(placement.assign_workers(sizes, k), k).first()) for k in (4, 8, 16, 32)]
+    return spark.createDataFrame(rows, "graph string, workers int, makespan bigint, bound bigint, ratio double")
+
+
 CUT = " , lo AS (SELECT x.block AS sb, y.block AS db, x.worker AS sw, y.worker AS dw FROM a JOIN pl x ON x.id = a.src JOIN pl y ON y.id = a.dst), bd AS (SELECT sb, count(DISTINCT db) AS d FROM lo WHERE sb <> db GROUP BY sb) SELECT count(*) AS arcs, count(*) FILTER (sb <> db) AS cut_blocks, count(*) FILTER (sw <> dw) AS cut_workers, (SELECT coalesce(sum(d), 0) FROM bd)::BIGINT AS block_arcs, (SELECT coalesce(max(d), 0) FROM bd)::BIGINT AS max_block_degree FROM lo"
 
 
@@ -277,5 +287,3 @@ def random_graph_cells(spark, sf):
     b = partition.cell_partition(random_graph(spark, 2000), CellParams.small_diameter(0.02))
     return placement.block_profile(b)
 
-
-assert GRAPH_SQL and stage

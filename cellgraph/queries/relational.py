@@ -11,7 +11,7 @@ from cellgraph.operators import baselines, components, rank
 from cellgraph.operators.joins import asof_last, interval_pairs, range_slots
 from cellgraph.operators.partition import portable_sample
 from cellgraph.operators.recode import prefix_sums
-from cellgraph.queries.common import COMPONENTS, GRAPH_SQL, graph, rank_sql, sql
+from cellgraph.queries.common import COMPONENTS, graph, rank_sql, sql
 from cellgraph.queries.registry import query
 from cellgraph.runtime.staging import new_path, stage
 from cellgraph.sources import adjacency, files
@@ -495,5 +495,3 @@ def sql_recursive_bfs(spark, sf):
     return spark.sql("""WITH RECURSIVE r(id, hop) AS (SELECT min(id), 0 FROM hosts_vertices UNION ALL SELECT e.dst, r.hop + 1 FROM r JOIN hosts_edges e ON e.src = r.id WHERE r.hop < 3)
         SELECT id, min(hop) AS hop FROM r GROUP BY id""")
 
-
-assert GRAPH_SQL

@@ -52,3 +52,13 @@ def drop_path(spark: SparkSession, path: str) -> None:
 def small_enough(df: DataFrame, rows: int) -> bool:
     """True if ``df`` has at most ``rows`` rows; reads no more than rows + 1 of them."""
     return df.limit(rows + 1).count() <= rows
+
+
+def in_files(df: DataFrame, source: DataFrame, each: int = 64 << 20) -> DataFrame:
+    """``df`` in at most so many partitions as ``source`` has stretches of ``each`` bytes (four times the cores at least).
+
+    A scan of many small files or splits would else write as many small files; larger ones are not touched, as
+    coalescing only joins partitions.
+    """
+    size = int(str(source._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return df.coalesce(max(4 * df.sparkSession.sparkContext.defaultParallelism, -(-size // each)))

@@ -20,7 +20,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from cellgraph.model import Graph
-from cellgraph.runtime.staging import drop_path, new_path, shared_dir, small_enough, stage
+from cellgraph.runtime.staging import drop_path, new_path, small_enough, stage
 
 ARCS_IN_PARTITION = 2_000_000
 #: States of more rows are kept as base and overlay.
@@ -213,5 +213,3 @@ def run_blocks(block_graph: Graph, program: VertexProgram, **kw) -> RunResult:
     """Block mode: the same supersteps on the block graph, whose vertices are blocks."""
     return run_supersteps(block_graph, program, **kw)
 
-
-__all__ = ["RunResult", "VertexProgram", "arc_partitions", "dealt_arcs", "run_blocks", "run_supersteps", "shared_dir"]
