@@ -29,8 +29,10 @@ from itertools import chain
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from cellgraph.llm.arrow import bounded_batches
+
 #: Words kept with their tokens in each of two generations; older ones are forgotten.
-CACHE_WORDS = 220_000
+CACHE_WORDS = 150_000
 #: Pairs of tokens kept with whether their seam holds.
 SEAMS = 150_000
 #: Bytes of a piece that are encoded in one go, besides the lookahead.
@@ -362,6 +364,7 @@ def default_path() -> str:
 
 def _mapped(df: DataFrame, path: str | None, schema: str, work) -> DataFrame:
     """``work(transducer, batch) -> batch`` over Arrow batches.  The file is read on the driver and broadcast: its size is that of one vocabulary."""
+    bounded_batches(df.sparkSession)
     with open(path or default_path(), encoding="utf-8") as f:
         shared = df.sparkSession.sparkContext.broadcast(f.read())
 

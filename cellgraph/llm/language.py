@@ -21,6 +21,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from cellgraph.llm.arrow import bounded_batches
 from cellgraph.llm.sampling import about, held_out
 
 BUCKETS = 1 << 14
@@ -64,6 +65,8 @@ def document_frequencies(docs: DataFrame, text_col: str = "text") -> tuple[np.nd
     """In how many texts each bucket occurs, and how many texts there are; one row from each task reaches the sum."""
     import pyarrow as pa
 
+    bounded_batches(docs.sparkSession)
+
     def count(batches):
         df, n = np.zeros(BUCKETS, np.int64), 0
         for _, texts in _each(batches):
@@ -176,6 +179,7 @@ def predict_language(docs: DataFrame, model: LanguageModel, text_col: str = "tex
     """``docs`` with lang_pred and score; columns of these names are replaced."""
     import pyarrow as pa
 
+    bounded_batches(docs.sparkSession)
     docs = docs.drop("lang_pred", "score")
     place = docs.columns.index(text_col)
     shared = docs.sparkSession.sparkContext.broadcast(model)  # BUCKETS numbers for each language

@@ -22,6 +22,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from cellgraph.llm.arrow import bounded_batches
 from cellgraph.llm.ngrams import band_hashes, bands_for, gram_set, mix, normalised
 from cellgraph.runtime.staging import in_files, small_enough, stage
 
@@ -156,6 +157,7 @@ def components(edges: DataFrame, a: str, b: str, most: int = 60) -> DataFrame:
 
 def classes(docs: DataFrame, text_col: str = "text", n: int = N, threshold: float = THRESHOLD, recall: float = RECALL) -> DataFrame:
     """A row for each document: doc_id, text_key, unit, class_unit (null without n-grams), class_id, n_links."""
+    bounded_batches(docs.sparkSession)
     bands = bands_for(threshold, recall, ROWS)
     rows = stage(in_files(_features(docs, text_col, n, bands), docs), "ngram-rows")
     units = stage(rows.where("unit IS NOT NULL").groupBy("unit").agg(F.count("*").alias("copies"), F.min("doc_id").alias("least_id"), F.min("text_key").alias("rep"), F.first("bands").alias("bands")), "ngram-units", narrow=True)

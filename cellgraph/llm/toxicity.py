@@ -26,6 +26,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from cellgraph.llm.arrow import bounded_batches
 from cellgraph.llm.sampling import about, held_out
 
 #: Labelled documents of each class from which the model is fitted, about.
@@ -189,6 +190,8 @@ def score_toxicity(docs: DataFrame, model: ToxicityModel | None, text_col: str =
         return docs.withColumn(out, F.lit(0.0))
     import pyarrow as pa
 
+    bounded_batches(docs.sparkSession)
+
     def run(batches):
         pair = compressors(model)
         for batch in batches:
