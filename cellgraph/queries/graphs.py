@@ -283,13 +283,13 @@ def rank_placements(spark, sf):
 
 @query("sssp_steps_by_mode")
 def sssp_steps_by_mode(spark, sf):
-    """Steps and messages of shortest paths on the small road graph in vertex mode, on whole partitions, on cells and on slots."""
+    """Steps and messages of shortest paths on the small road graph in vertex mode (30 steps at most), on cells and on slots."""
     g, s = graph(spark, sf, "road_parts"), road_source(spark, sf, "road_parts")
-    seeds = lambda assign: assign.where(F.col("id") == s).select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.lit(0.0).alias("a"), F.lit(-1).alias("b"))
     runs = {
-        "vertex": paths.shortest_paths(g, s), "partitions": baselines.run_partition_centric(g, HybridProgram(relax_block), seeds, 2, "weight"),
-        "cells": paths.shortest_paths(g, s, "hybrid", cells(spark, sf, "road_parts")), "plane": paths.shortest_paths(g, s, "hybrid", planes(spark, sf, "road_parts")),
-    }
+        "vertex": paths.shortest_paths(g, s, max_steps=30),
+        "cells": paths.shortest_paths(g, s, "hybrid", cells(spark, sf, "road_parts")),
+        "plane": paths.shortest_paths(g, s, "hybrid", planes(spark, sf, "road_parts")),
+    }
     return spark.createDataFrame([(k, r.steps, r.messages["msgs_raw"]) for k, r in runs.items()], "mode string, steps int, messages bigint")
 
 
