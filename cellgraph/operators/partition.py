@@ -139,13 +139,18 @@ def giant_leftover(blocks: Blocks, share: float = 0.05) -> bool:
     return most > share * n
 
 
-def plane_slots(points: DataFrame, nx: int, ny: int, sample: Column | None = None) -> tuple[list[float], list[list[float]]]:
-    """Cuts of x, and of y inside each slot of x, at exact quantiles of the sample."""
+def plane_slots(points: DataFrame, nx: int, ny: int, sample: Column | None = None, exact: bool = False) -> tuple[list[float], list[list[float]]]:
+    """Cuts of x, and of y inside each slot of x, at quantiles of the sample.
+
+    The quantiles come from mergeable sketches with a rank error of 1 in 10,000; ``exact`` keeps every distinct
+    value in one buffer and is for small samples and for comparison with SQL.
+    """
+    at = (lambda c, q: F.percentile(c, F.array(*[F.lit(s) for s in q]))) if exact else (lambda c, q: F.percentile_approx(c, q, 10_000))
     chosen = points if sample is None else points.where(sample)
     shares = lambda k: [i / k for i in range(1, k)]
-    xs = chosen.agg(F.percentile("x", F.array(*[F.lit(s) for s in shares(nx)])).alias("c")).first()[0] if nx > 1 else []
+    xs = chosen.agg(at("x", shares(nx)).alias("c")).first()[0] if nx > 1 else []
     cut = chosen.withColumn("sx", slot_of(F.col("x"), xs or []))
-    rows = dict(cut.groupBy("sx").agg(F.percentile("y", F.array(*[F.lit(s) for s in shares(ny)])).alias("c")).collect()) if ny > 1 else {}
+    rows = dict(cut.groupBy("sx").agg(at("y", shares(ny)).alias("c")).collect()) if ny > 1 else {}
     return list(xs or []), [list(rows.get(i) or []) for i in range(nx)]
 
 
@@ -168,10 +173,10 @@ def split_disconnected(graph: Graph, assign: DataFrame) -> Blocks:
     return Blocks(run.values.select("id", F.col("label").alias("block")), ({"round": 1, "steps": run.steps, **run.messages},))
 
 
-def plane_partition(graph: Graph, p_samp: float = 0.01, nx: int = 20, ny: int = 20) -> Blocks:
+def plane_partition(graph: Graph, p_samp: float = 0.01, nx: int = 20, ny: int = 20, exact: bool = False) -> Blocks:
     """Super-blocks by coordinates, then the connected parts of each as blocks."""
     sample = None if p_samp >= 1 else portable_sample(F.col("id"), p_samp, 1)
-    xs, ys = plane_slots(graph.vertices, nx, ny, sample)
+    xs, ys = plane_slots(graph.vertices, nx, ny, sample, exact)
     supers = stage(assign_slots(graph.vertices, xs, ys).select("id", F.col("super_block").alias("block")), "slots")
     return split_disconnected(graph, supers)
 

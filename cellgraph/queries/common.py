@@ -94,7 +94,7 @@ def cells(spark: SparkSession, sf_dir: str, name: str) -> Blocks:
 def planes(spark: SparkSession, sf_dir: str, name: str, nx: int = 4, ny: int = 4) -> Blocks:
     key = (spark.sparkContext.applicationId, sf_dir, name, nx, ny)
     if key not in _CELLS:
-        b = plane_partition(graph(spark, sf_dir, name), 1.0, nx, ny)
+        b = plane_partition(graph(spark, sf_dir, name), 1.0, nx, ny, exact=True)
         from cellgraph.runtime.staging import stage
 
         _CELLS[key] = Blocks(stage(b.assign, "plane"), b.rounds)

@@ -77,7 +77,7 @@ SLOTS = """, xs AS (SELECT quantile_cont(x, [0.25, 0.5, 0.75]) AS c FROM {points
 
 @query("plane_slots", sql("road_parts", SLOTS.format(points="v") + " SELECT -1::BIGINT AS slot, unnest(c) AS cut FROM xs UNION ALL SELECT s::BIGINT, unnest(c) FROM ys"))
 def plane_slots(spark, sf):
-    xs, ys = partition.plane_slots(graph(spark, sf, "road_parts").vertices, 4, 4)
+    xs, ys = partition.plane_slots(graph(spark, sf, "road_parts").vertices, 4, 4, exact=True)
     return spark.createDataFrame([(-1, float(c)) for c in xs] + [(i, float(c)) for i, row in enumerate(ys) for c in row], "slot bigint, cut double")
 
 
@@ -89,7 +89,7 @@ def plane_blocks(spark, sf):
 @query("plane_vectors", "WITH v AS (SELECT vec_id AS id, embedding[1]::DOUBLE AS x, embedding[2]::DOUBLE AS y FROM embeddings)" + SLOTS.format(points="v") + " SELECT id, super_block FROM sb")
 def plane_vectors(spark, sf):
     points = vector_plane(spark, sf)
-    return partition.assign_slots(points, *partition.plane_slots(points, 4, 4))
+    return partition.assign_slots(points, *partition.plane_slots(points, 4, 4, exact=True))
 
 
 @query("host_blocks", sql("web_host", "SELECT id, block FROM hb"))

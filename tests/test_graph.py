@@ -126,7 +126,7 @@ def test_cells_obey_their_bounds(spark, sf):
 
 def test_slots_and_split(spark):
     points = spark.createDataFrame([(i, float(i % 9), float(i // 9)) for i in range(81)], "id bigint, x double, y double")
-    xs, ys = partition.plane_slots(points, 3, 3)
+    xs, ys = partition.plane_slots(points, 3, 3, exact=True)
     sizes = partition.assign_slots(points, xs, ys).groupBy("super_block").count().collect()
     assert len(sizes) == 9 and {r["count"] for r in sizes} <= {6, 9, 12}
     g = Graph(points, make(spark, [(0, 1), (2, 3)]).edges)
