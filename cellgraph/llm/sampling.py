@@ -17,4 +17,4 @@ def about(df: DataFrame, label: str, most: int, seed: int) -> DataFrame:
     counts = df.groupBy(label).count().withColumnRenamed(label, "_label")
     share = F.least(F.lit(1.0), F.lit(float(most)) / F.col("count"))
     pick = F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.lit(1_000_000)) < share * 1_000_000
-    return df.join(F.broadcast(counts), F.col(label).eqNullSafe(F.col("_label"))).where(pick).drop("_label", "count")
+    return df.join(counts, F.col(label).eqNullSafe(F.col("_label"))).where(pick).drop("_label", "count")
