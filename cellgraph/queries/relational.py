@@ -162,8 +162,8 @@ def join_theta_pairs(spark, sf):
     return a.join(b, (F.col("a.p_brand") == F.col("b.p_brand")) & (F.col("a.p_partkey") < F.col("b.p_partkey")) & (F.col("a.p_retailprice") > F.col("b.p_retailprice"))).select(F.col("a.p_partkey").alias("a"), F.col("b.p_partkey").alias("b"))
 
 
-@query("join_materialised_sinks", sql("web_anchor", ", si AS (SELECT id FROM v WHERE id NOT IN (SELECT src FROM a)) SELECT src, dst FROM a UNION ALL SELECT si.id, v.id FROM si, v"))
-def join_materialised_sinks(spark, sf):
+@query("join_cross_guarded", sql("web_anchor", ", si AS (SELECT id FROM v WHERE id NOT IN (SELECT src FROM a)) SELECT src, dst FROM a UNION ALL SELECT si.id, v.id FROM si, v"))
+def join_cross_guarded(spark, sf):
     return rank.materialise_sinks(graph(spark, sf, "web_anchor")).edges
 
 
