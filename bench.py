@@ -12,8 +12,10 @@ import os
 import sys
 import time
 
+HERE = os.path.dirname(os.path.abspath(__file__))
 os.environ.setdefault("PYSPARK_PYTHON", sys.executable)
-sys.path.insert(0, os.path.dirname(os.path.abspath(__file__)))
+os.environ["PYTHONPATH"] = os.pathsep.join(filter(None, [HERE, os.environ.get("PYTHONPATH")]))  # for the workers
+sys.path.insert(0, HERE)
 
 from pyspark.sql import SparkSession  # noqa: E402
 
