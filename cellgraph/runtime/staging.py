@@ -60,5 +60,6 @@ def in_files(df: DataFrame, source: DataFrame, each: int = 64 << 20) -> DataFram
     A scan of many small files or splits would else write as many small files; larger ones are not touched, as
     coalescing only joins partitions.
     """
+    most = 2**31 - 1  # a source without statistics counts as endless
     size = int(str(source._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-    return df.coalesce(max(4 * df.sparkSession.sparkContext.defaultParallelism, -(-size // each)))
+    return df.coalesce(min(most, max(4 * df.sparkSession.sparkContext.defaultParallelism, -(-size // each))))
