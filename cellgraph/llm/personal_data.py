@@ -120,8 +120,8 @@ def with_candidates(docs: DataFrame, text_col: str) -> DataFrame:
     every = lambda pattern, test=None: (F.regexp_extract_all(text, F.lit(pattern), F.lit(0)) if test is None else F.when(test, F.regexp_extract_all(text, F.lit(pattern), F.lit(0))).otherwise(none))
     digit, has = text.rlike("[0-9]{2}"), lambda c: F.contains(text, F.lit(c))
     patterns = {"email": EMAIL, "ip": IP, "card": CARD, "phone": PHONE, "localphone": LOCAL_PHONE, "ssn": SSN, "spelled": SPELLED, "name": NAMED}
-    tests = {
-        "email": has("@"), "ip": text.rlike(r"[0-9]\.[0-9]"), "card": digit, "phone": has("+"), "localphone": digit, "ssn": text.rlike("[0-9]-[0-9]"),
+    tests = {  # each holds wherever its pattern matches; a card may have a space or hyphen after every digit
+        "email": has("@"), "ip": text.rlike(r"[0-9]\.[0-9]"), "card": text.rlike(r"[0-9][\x20-]?[0-9]"), "phone": has("+"), "localphone": digit, "ssn": text.rlike("[0-9]-[0-9]"),
         "spelled": text.rlike(r"(?i)[(\[\x20]at[)\]\x20]") & text.rlike(r"(?i)[(\[\x20]dot[)\]\x20]"),
         "name": text.rlike(r"(?i)my name is|name:|je m'appelle|ich heiße|me llamo") | text.rlike(r"\b(?:Mr|Mrs|Ms|Dr)\."),
     }

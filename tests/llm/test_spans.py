@@ -80,6 +80,16 @@ def test_added_spans_and_masks(spark, sf):
     assert red[at("key:")] == "key: [SECRET] id" and red[at("550e")] == TEXTS[at("550e")] and red[0] is None
 
 
+def test_cards_written_digit_by_digit(spark, tmp_path):
+    texts = ["pay 4 1 1 1 1 1 1 1 1 1 1 1 1 1 1 1 now", "pay 4-1-1-1-1-1-1-1-1-1-1-1-1-1-1-1 now", "pay 4 1 1 1 1 1 1 1 1 1 1 1 1 1 1 2 now"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    df.write.parquet(f"{tmp_path}/documents.parquet")
+    rows = sorted(pd_.op8_personal_data(spark, str(tmp_path)).collect(), key=lambda r: r.doc_id)
+    assert [r.n_card for r in rows] == [1, 1, 0]
+    assert [r.base_sha256 for r in rows] == [hashlib.sha256(s.encode()).hexdigest() for s in ("card:4:35", "card:4:35", "")]
+    assert [r.text for r in pd_.mask(df).orderBy("doc_id").collect()] == ["pay [CARD] now", "pay [CARD] now", texts[2]]
+
+
 def test_empty_tables(spark, sf):
     none = docs(spark, sf).limit(0)
     assert pd_.mask(none).count() == 0 and sc.redact(none).count() == 0
