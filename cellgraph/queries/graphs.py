@@ -283,10 +283,10 @@ def rank_placements(spark, sf):
 
 @query("sssp_steps_by_mode")
 def sssp_steps_by_mode(spark, sf):
-    """Steps and messages of shortest paths on the small road graph in vertex mode (30 steps at most), on cells and on slots."""
+    """Steps and messages of shortest paths on the small road graph in vertex mode, on cells and on slots."""
     g, s = graph(spark, sf, "road_parts"), road_source(spark, sf, "road_parts")
     runs = {
-        "vertex": paths.shortest_paths(g, s, max_steps=30),
+        "vertex": paths.shortest_paths(g, s),
         "cells": paths.shortest_paths(g, s, "hybrid", cells(spark, sf, "road_parts")),
         "plane": paths.shortest_paths(g, s, "hybrid", planes(spark, sf, "road_parts")),
     }
