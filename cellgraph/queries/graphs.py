@@ -78,7 +78,8 @@ for _name, _graph, _mode in (
     ("cc_road_vertex", "road_parts", "vertex"), ("cc_road_block", "road_orders", "block"), ("cc_chains", "conversation_chains", "vertex"), ("cc_dup_docs", "dup_docs", "vertex"),
 ):
     query(_name, CC(_graph))(_cc(_graph, _mode))
-query("cc_entity_plain_profile", CC("conversation_chains"))(_cc("conversation_chains", "vertex", combiner=False, pruned=False, max_steps=12))
+for _name, _graph in (("cc_entity_plain_profile", "entity_graph"), ("cc_chains_plain_profile", "conversation_chains")):
+    query(_name, CC(_graph))(_cc(_graph, "vertex", combiner=False, pruned=False))
 
 
 @query("cc_road_plane", CC("road_orders"))

@@ -1,5 +1,7 @@
 """Queries and operators that must run to their own end, not to a cap."""
 
+import pytest
+
 from cellgraph.model import Blocks, Graph
 from cellgraph.queries import QUERIES, graphs
 
@@ -25,3 +27,12 @@ def test_steps_by_mode_run_to_the_end(spark, sf, monkeypatch):
     # Vertex i sends its distance in step i + 1 to its neighbours; the last vertex's mail is the last.
     assert got["vertex"] == (n, 2 * (n - 1))
     assert got["cells"][0] < n and got["plane"][0] < n
+
+
+@pytest.mark.parametrize(("name", "wanted"), [("cc_entity_plain_profile", "entity_graph"), ("cc_chains_plain_profile", "conversation_chains")])
+def test_plain_profile_labels_long_paths(spark, sf, monkeypatch, name, wanted):
+    g, asked = line(spark, 16), []
+    monkeypatch.setattr(graphs, "graph", lambda spark, sf, which: asked.append(which) or g)
+    rows = QUERIES[name](spark, sf).collect()
+    assert asked == [wanted]
+    assert len(rows) == 16 and {r.component for r in rows} == {0}
