@@ -70,17 +70,22 @@ def sink_share(graph: Graph) -> DataFrame:
     return graph.with_out_degree().agg(F.count("*").alias("vertices"), F.count_if(F.col("out_degree") == 0).alias("sinks")).withColumn("share", F.round(F.col("sinks") / F.col("vertices"), 6))
 
 
-def local_rank(graph: Graph, blocks: Blocks, steps: int = 10) -> DataFrame:
-    """(id, block, lpr): rank inside each block on its own arcs; sinks of a block give to the whole block; sums to 1 a block."""
+def local_rank(graph: Graph, blocks: Blocks, steps: int | None = None, tol: float = EPSILON, max_steps: int = 500) -> DataFrame:
+    """(id, block, lpr): rank inside each block on its own arcs; sinks of a block give to the whole block; sums to 1 a block.
+
+    Without ``steps`` it runs until every change is below tol / (vertices of its block).
+    """
     inside = stage(route(graph, blocks.assign).where("src_block = dst_block").select("src", "dst"), "inside")
     sizes = blocks.sizes()
     out = inside.groupBy(F.col("src").alias("id")).agg(F.count("*").alias("degree"))
     state = stage(blocks.assign.join(sizes, "block").join(out, "id", "left").select("id", "block", "size", F.coalesce("degree", F.lit(0)).alias("degree"), (1 / F.col("size")).alias("lpr")), "local")
-    for _ in range(steps):
+    for _ in range(max_steps if steps is None else steps):
         inbox = state.where("degree > 0").select(F.col("id").alias("src"), (F.col("lpr") / F.col("degree")).alias("share")).join(inside, "src").groupBy("dst").agg(F.sum("share").alias("got"))
         sink = state.where("degree = 0").groupBy("block").agg(F.sum("lpr").alias("lost"))
         new = (1 - DAMPING) / F.col("size") + DAMPING * (F.coalesce("got", F.lit(0.0)) + F.coalesce("lost", F.lit(0.0)) / F.col("size"))
-        state = stage(state.join(inbox, F.col("id") == F.col("dst"), "left").join(sink, "block", "left").select("id", "block", "size", "degree", new.alias("lpr")), "local")
+        state = stage(state.join(inbox, F.col("id") == F.col("dst"), "left").join(sink, "block", "left").select("id", "block", "size", "degree", new.alias("lpr"), F.abs(new - F.col("lpr")).alias("change")), "local")
+        if steps is None and (state.agg(F.max(F.col("change") * F.col("size"))).first()[0] or 0.0) < tol:
+            break
     return state.select("id", "block", "lpr")
 
 
@@ -92,18 +97,23 @@ def rank_arcs(graph: Graph, local: DataFrame) -> DataFrame:
     return graph.edges.select("src", "dst").join(sent, "src").join(ends, "dst").groupBy("src_block", "dst_block").agg(F.sum("mass").alias("weight"))
 
 
-def block_rank(graph: Graph, local: DataFrame, steps: int = 10) -> DataFrame:
-    """(block, br): block mode on the weighted block graph; mass goes out in proportion to the weights, what is missing to 1 is sink mass."""
+def block_rank(graph: Graph, local: DataFrame, steps: int | None = None, tol: float = EPSILON, max_steps: int = 500) -> DataFrame:
+    """(block, br): block mode on the weighted block graph; mass goes out in proportion to the weights, what is missing to 1 is sink mass.
+
+    Without ``steps`` it runs until every change is below tol / (number of blocks).
+    """
     arcs = stage(rank_arcs(graph, local), "rank-arcs")
     kept = arcs.groupBy(F.col("src_block").alias("block")).agg(F.sum("weight").alias("kept"))
     state = stage(local.select("block").distinct().join(kept, "block", "left").withColumn("kept", F.coalesce("kept", F.lit(0.0))), "block-rank")
     n = state.count()
     state = state.withColumn("br", F.lit(1.0 / max(n, 1)))
-    for _ in range(steps):
+    for _ in range(max_steps if steps is None else steps):
         lost = state.agg(F.coalesce(F.sum(F.col("br") * (1 - F.col("kept"))), F.lit(0.0))).first()[0]
         inbox = state.select(F.col("block").alias("src_block"), "br").join(arcs, "src_block").groupBy(F.col("dst_block").alias("block")).agg(F.sum(F.col("br") * F.col("weight")).alias("got"))
         new = F.lit((1 - DAMPING) / n + DAMPING * lost / n) + DAMPING * F.coalesce("got", F.lit(0.0))
-        state = stage(state.join(inbox, "block", "left").select("block", "kept", new.alias("br")), "block-rank")
+        state = stage(state.join(inbox, "block", "left").select("block", "kept", new.alias("br"), F.abs(new - F.col("br")).alias("change")), "block-rank")
+        if steps is None and (state.agg(F.max("change")).first()[0] or 0.0) < tol / max(n, 1):
+            break
     return state.select("block", "br")
 
 
@@ -113,9 +123,10 @@ def block_start(local: DataFrame, blocks_rank: DataFrame) -> DataFrame:
 
 
 def block_pagerank(graph: Graph, blocks: Blocks, **kw) -> RunResult:
-    """All three stages: local ranks, block ranks, then the standard rank from their product."""
-    local = stage(local_rank(graph, blocks), "lpr")
-    return pagerank(graph, start=stage(block_start(local, block_rank(graph, local)), "start"), **kw)
+    """All three stages, each to its stop rule: local ranks, block ranks, then the standard rank from their product."""
+    tol = kw.get("tol", EPSILON)
+    local = stage(local_rank(graph, blocks, tol=tol), "lpr")
+    return pagerank(graph, start=stage(block_start(local, block_rank(graph, local, tol=tol)), "start"), **kw)
 
 
 def delta_pagerank(graph: Graph, mode: str = "vertex", blocks: Blocks | None = None, tol: float = EPSILON, max_steps: int = 500) -> RunResult:

@@ -60,7 +60,7 @@ def contract_counts(spark, sf):
 @query("contract_rank_weights", sql("web_host", local_rank_sql(10) + block_rank_sql(0, "l10") + " SELECT sb AS src_block, db AS dst_block, round(w, 8) AS weight FROM bw"))
 def contract_rank_weights(spark, sf):
     g = graph(spark, sf, "web_host")
-    local = rank.local_rank(g, host_partition(g.vertices))
+    local = rank.local_rank(g, host_partition(g.vertices), steps=10)
     return rank.rank_arcs(g, local).select("src_block", "dst_block", F.round("weight", 8).alias("weight"))
 
 
@@ -329,21 +329,21 @@ query("kendall_handoff", _kendall_sql("handoff_graph"))(_kendall("handoff_graph"
 @query("local_rank_hosts", sql("web_host", local_rank_sql(10) + " SELECT id, block, round(pr, 8) AS lpr FROM l10"))
 def local_rank_hosts(spark, sf):
     g = graph(spark, sf, "web_host")
-    return rank.local_rank(g, host_partition(g.vertices)).select("id", "block", F.round("lpr", 8).alias("lpr"))
+    return rank.local_rank(g, host_partition(g.vertices), steps=10).select("id", "block", F.round("lpr", 8).alias("lpr"))
 
 
 @query("block_rank_hosts", sql("web_host", local_rank_sql(10) + block_rank_sql(10, "l10") + " SELECT block, round(br, 8) AS br FROM b10"))
 def block_rank_hosts(spark, sf):
     g = graph(spark, sf, "web_host")
-    local = stage(rank.local_rank(g, host_partition(g.vertices)), "lpr")
-    return rank.block_rank(g, local).select("block", F.round("br", 8).alias("br"))
+    local = stage(rank.local_rank(g, host_partition(g.vertices), steps=10), "lpr")
+    return rank.block_rank(g, local, steps=10).select("block", F.round("br", 8).alias("br"))
 
 
 @query("rank_block_start", sql("web_host", local_rank_sql(10) + block_rank_sql(10, "l10") + " SELECT l.id, round(l.pr * b.br, 8) AS pr FROM l10 l JOIN b10 b USING (block)"))
 def rank_block_start(spark, sf):
     g = graph(spark, sf, "web_host")
-    local = stage(rank.local_rank(g, host_partition(g.vertices)), "lpr")
-    return _rounded(rank.block_start(local, rank.block_rank(g, local)))
+    local = stage(rank.local_rank(g, host_partition(g.vertices), steps=10), "lpr")
+    return _rounded(rank.block_start(local, rank.block_rank(g, local, steps=10)))
 
 
 @query("rank_start_comparison")

@@ -3,6 +3,7 @@
 import pytest
 
 from cellgraph.model import Blocks, Graph
+from cellgraph.operators import rank
 from cellgraph.queries import QUERIES, graphs
 
 
@@ -36,3 +37,32 @@ def test_plain_profile_labels_long_paths(spark, sf, monkeypatch, name, wanted):
     rows = QUERIES[name](spark, sf).collect()
     assert asked == [wanted]
     assert len(rows) == 16 and {r.component for r in rows} == {0}
+
+
+def ranked(n, arcs, tol):
+    """Rank of a small graph by plain iteration; sinks give to all."""
+    out = {i: [b for a, b in arcs if a == i] for i in range(n)}
+    pr = [1 / n] * n
+    while True:
+        new = [(1 - rank.DAMPING) / n + rank.DAMPING * sum(pr[i] / n for i in range(n) if not out[i])] * n
+        for i in range(n):
+            for j in out[i]:
+                new[j] += rank.DAMPING * pr[i] / len(out[i])
+        pr, old = new, pr
+        if max(abs(a - b) for a, b in zip(pr, old)) < tol / n:
+            return pr
+
+
+def test_local_and_block_ranks_stop_by_change(spark):
+    # Cycle of 24 with one chord: mass goes round for more than ten steps.
+    n, tol = 24, 1e-3
+    arcs = [(i, (i + 1) % n) for i in range(n)] + [(0, 12)]
+    edges = spark.createDataFrame(arcs, "src long, dst long")
+    g = Graph(spark.range(n), edges, True)
+    want = ranked(n, arcs, tol)
+    got = {r.id: r.lpr for r in rank.local_rank(g, Blocks(g.vertices.selectExpr("id", "0L AS block")), tol=tol).collect()}
+    assert [got[i] for i in range(n)] == pytest.approx(want, abs=1e-9)
+    # Blocks of one vertex: the block graph is the graph.
+    single = rank.local_rank(g, Blocks(g.vertices.selectExpr("id", "id AS block")), tol=tol)
+    got = {r.block: r.br for r in rank.block_rank(g, single, tol=tol).collect()}
+    assert [got[i] for i in range(n)] == pytest.approx(want, abs=1e-9)
