@@ -10,34 +10,66 @@ from pyspark.sql.window import Window
 
 from cellgraph.model import Blocks, Graph
 from cellgraph.operators.components import route
+from cellgraph.runtime.staging import stage
 
-#: Blocks whose sizes the driver orders itself; beyond, the largest so many, and the rest is dealt in a serpentine.
+#: Blocks that the driver places one by one, largest first; of the others it places the counts of each size.
 DRIVER_BLOCKS = 1_000_000
+BROADCAST_ROWS = 100_000
 
 
 def assign_workers(sizes: DataFrame, k: int) -> DataFrame:
     """(block, size, worker): largest block first, each to the worker with the least load (the lowest number of equals).
 
-    At most DRIVER_BLOCKS sizes reach the driver; smaller blocks beyond them go round the workers by rank, which
-    keeps loads within one such block of each other.
+    At most DRIVER_BLOCKS blocks reach the driver.  Of the smaller ones beyond them it gets how many there are of each
+    size, finds which workers such a run goes to in turn, and the blocks look their turn up by rank in their size, so
+    the placement is the same as if all had been placed one by one.
     """
     spark = sizes.sparkSession
     head = sizes.select("block", "size").orderBy(F.desc("size"), "block").limit(DRIVER_BLOCKS).collect()
-    loads = [(0, w) for w in range(k)]
+    heap = [(0, w) for w in range(k)]
     placed = []
     for block, size in head:
-        load, w = heapq.heappop(loads)
+        load, w = heapq.heappop(heap)
         placed.append((block, size, w))
-        heapq.heappush(loads, (load + size, w))
+        heapq.heappush(heap, (load + size, w))
     out = spark.createDataFrame(placed, "block bigint, size bigint, worker int")
     if len(head) == DRIVER_BLOCKS:
         least = head[-1]
         rest = sizes.where((F.col("size") < least["size"]) | ((F.col("size") == least["size"]) & (F.col("block") > least["block"])))
-        order = [w for _, w in sorted(loads)]
-        lap = F.row_number().over(Window.partitionBy(F.pmod(F.xxhash64("block"), F.lit(1024))).orderBy(F.desc("size"), "block")) - 1
-        at = F.when(F.expr(f"(_n div {k}) % 2") == 0, F.col("_n") % k).otherwise(k - 1 - F.col("_n") % k)
-        serpent = rest.select("block", "size", lap.alias("_n")).select("block", "size", F.get(F.lit(order).cast("array<int>"), at.cast("int")).alias("worker"))
-        out = out.unionByName(serpent)
+        ranges = stage(rest.select("block", "size").repartitionByRange("size", "block").withColumn("_part", F.spark_partition_id()), "rest")
+        loads = [load for load, _ in sorted(heap, key=lambda x: x[1])]
+        counts = ranges.groupBy("size").count().orderBy(F.desc("size")).collect()  # d sizes need d * d / 2 vertices
+        turns = spark.createDataFrame([(size, _turns(loads, size, count)) for size, count in counts], "size bigint, _turns array<struct<from: bigint, workers: array<int>>>")
+        before = Window.partitionBy("size").orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)
+        starts = ranges.groupBy("_part", "size").count().withColumn("_from", F.coalesce(F.sum("count").over(before), F.lit(0))).drop("count")
+        own = F.row_number().over(Window.partitionBy("_part", "size").orderBy("block")) - 1
+        few = len(counts) <= BROADCAST_ROWS
+        near = lambda df: F.broadcast(df) if few else df
+        at = ranges.withColumn("_own", own).join(near(starts), ["_part", "size"]).join(near(turns), "size").withColumn("_n", F.col("_from") + F.col("_own"))
+        turn = at.select("block", "size", "_n", F.element_at(F.filter("_turns", lambda t: t["from"] <= F.col("_n")), -1).alias("_t"))
+        worker = F.get("_t.workers", ((F.col("_n") - F.col("_t.from")) % F.size("_t.workers")).cast("int"))
+        out = out.unionByName(turn.select("block", "size", worker.alias("worker")))
+    return out
+
+
+def _turns(loads: list[int], size: int, count: int) -> list[tuple[int, list[int]]]:
+    """The least-loaded rule for ``count`` blocks of one size: from which rank on which workers take them in turn; ``loads`` grow.
+
+    Workers within one size of the least load take one block each, in order of load, and again so until the next
+    worker's load is reached; there are at most as many such stretches as workers.
+    """
+    if not size:
+        return [(0, [loads.index(min(loads))])]
+    out, done = [], 0
+    while done < count:
+        low = min(loads)
+        turn = sorted((w for w, load in enumerate(loads) if load < low + size), key=lambda w: (loads[w], w))
+        above = [load for load in loads if load >= low + size]
+        taken = min([count - done, *([(min(above) - low) // size * len(turn)] if above else [])])
+        for n, w in enumerate(turn):
+            loads[w] += size * (taken // len(turn) + (n < taken % len(turn)))
+        out.append((done, turn[:taken]))
+        done += taken
     return out
 
 

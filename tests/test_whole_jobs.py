@@ -3,7 +3,7 @@
 import pytest
 
 from cellgraph.model import Blocks, Graph
-from cellgraph.operators import rank
+from cellgraph.operators import placement, rank
 from cellgraph.queries import QUERIES, graphs
 
 
@@ -66,3 +66,17 @@ def test_local_and_block_ranks_stop_by_change(spark):
     single = rank.local_rank(g, Blocks(g.vertices.selectExpr("id", "id AS block")), tol=tol)
     got = {r.block: r.br for r in rank.block_rank(g, single, tol=tol).collect()}
     assert [got[i] for i in range(n)] == pytest.approx(want, abs=1e-9)
+
+
+def test_placement_does_not_depend_on_the_driver_bound(spark, monkeypatch):
+    sizes = [500, 90, 40, 12, 12, 7, 7, 7, 5, 5] + [3] * 60 + [2] * 101 + [1] * 200
+    blocks = spark.createDataFrame([(i * 37 % 1009, s) for i, s in enumerate(sizes)], "block long, size long")
+    rows = lambda: sorted(placement.assign_workers(blocks, 5).collect())
+    want = rows()
+    loads = lambda placed: [sum(r["size"] for r in placed if r.worker == w) for w in range(5)]
+    assert max(loads(want)) == 500
+    for bound in (1, 3, 40):
+        monkeypatch.setattr(placement, "DRIVER_BLOCKS", bound)
+        got = rows()
+        assert len(got) == len(sizes) and max(loads(got)) == 500
+        assert got == want
