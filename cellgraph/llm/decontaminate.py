@@ -4,8 +4,8 @@ A mask looks at some of the words of a short stretch and ignores the others, so
 ignored word is replaced.  Every stretch of every benchmark item is hashed under each mask, and so is every
 stretch of every training text whose words all occur in the benchmark (a bitmap of its words tells); equal hashes meet in a join and name an alignment (document, item, offset between them).  Each alignment
 is then verified on the words: +1 for a word that agrees, -PENALTY for one that does not, and the best stretch of
-the overlap must score ``least_score`` of the item.  Items shorter than a mask are hashed whole, under a mask of
-their own length.
+the overlap must score ``least_score`` of the item.  Items shorter than a mask are hashed
+in every stretch of so many words in a row as each alignment that can score ``least_score`` of them must hold.
 
 The hash table of the benchmark is broadcast if it has at most ``BROADCAST_ROWS`` rows; a larger benchmark is
 joined by a shuffle on the hash, where hits are one row for each alignment and task before they are brought
@@ -18,6 +18,7 @@ are one document; equal items of different ids are each reported; an empty table
 from __future__ import annotations
 
 import json
+import math
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -76,6 +77,16 @@ def seeds(w: Column, mask: tuple[int, ...]) -> Column:
     return F.transform(at, lambda i: F.xxhash64(*[F.get(w, i + k) for k in mask]))
 
 
+def run_length(n: int, least_share: float) -> int:
+    """Words in a row that agree in every alignment that scores enough of an item of ``n`` words.
+
+    ``x`` words that differ need ``least + PENALTY * x`` that agree, all of them within the item, and leave those in
+    x + 1 runs, the longest of which is at least their mean.
+    """
+    least = max(1, math.ceil(min(ENOUGH, least_share * n)))
+    return min(-(-(least + PENALTY * x) // (x + 1)) for x in range(max(0, (n - least) // (PENALTY + 1)) + 1))
+
+
 def _key(docs: DataFrame, text_col: str) -> DataFrame:
     return docs.select("doc_id", F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))).alias("text_key"), F.col(text_col).alias("text"))
 
@@ -85,8 +96,9 @@ def find_overlaps(docs: DataFrame, benchmark: DataFrame, text_col: str = "text",
     spark = docs.sparkSession
     items = stage(benchmark.select(F.col(item_col).alias("item_id"), words(F.col("text")).alias("w")).where(F.size("w") > 0).distinct(), "bench-items", narrow=True)
     short = sorted(r[0] for r in items.where(F.size("w") < SPAN).select(F.size("w")).distinct().collect())  # fewer than SPAN numbers
-    masks = [*MASKS, *(tuple(range(n)) for n in short)]
-    whole = lambda m: items.where(F.size("w") >= SPAN) if m < len(MASKS) else items.where(F.size("w") == len(masks[m]))
+    runs = {n: run_length(n, least_share) for n in short}
+    masks = [*MASKS, *(tuple(range(r)) for r in sorted(set(runs.values())))]
+    whole = lambda m: items.where(F.size("w") >= SPAN) if m < len(MASKS) else items.where(F.size("w").isin([n for n in short if runs[n] == len(masks[m])]))
     hashed = None
     for m, mask in enumerate(masks):
         one = whole(m).select("item_id", F.posexplode(seeds(F.col("w"), mask)).alias("item_at", "seed")).select(F.xxhash64("seed", F.lit(m)).alias("seed"), "item_id", "item_at")

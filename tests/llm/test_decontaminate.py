@@ -45,3 +45,17 @@ def test_planted_and_given_passages(spark, sf):
     assert kept.columns == docs.columns
     assert {r.doc_id for r in kept.collect()} == {d for d, _ in rows} - {d for d, _ in got}
     assert dc.find_overlaps(docs.limit(0), bench).count() == 0 and dc.find_overlaps(docs, bench.limit(0)).count() == 0
+
+
+def test_short_items_with_a_word_replaced_or_missing(spark):
+    items = {n: [f"w{n}x{k}" for k in range(n)] for n in range(1, dc.SPAN)}
+    texts = []
+    for w in items.values():
+        texts += [w, w[1:], w[:-1], w[2:-1]] + [[*w[:k], "other", *w[k + 1 :]] for k in range(len(w))] + [[*w[:k], *w[k + 1 :]] for k in range(len(w))]
+    rows = [(i, " ".join(["lorem", *t, "ipsum"])) for i, t in enumerate(texts)] + [(1000 + i, " ".join(t)) for i, t in enumerate(texts)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    bench = spark.createDataFrame([(n, " ".join(w)) for n, w in items.items()], "item_id long, text string")
+    got = {(r.doc_id, r.item_id, r.score) for r in dc.find_overlaps(docs, bench).collect()}
+    scores = {(d, n): score(w, words(t)) for d, t in rows for n, w in items.items()}
+    assert got == {(*k, s) for k, s in scores.items() if s >= dc.LEAST_SHARE * k[1]}
+    assert scores[next(d for d, t in rows if "w10x4 other w10x6" in t), 10] == 6
