@@ -63,10 +63,14 @@ class Graph:
 
 @dataclass(frozen=True)
 class Blocks:
-    """``assign`` (id, block): every vertex in exactly one block.  ``rounds`` says how they were found."""
+    """``assign`` (id, block): every vertex in exactly one block.  ``rounds`` says how they were found, ``connected`` that
+    the partitioner makes connected blocks only, so that nobody needs to look, ``seconds`` what its phases took.
+    """
 
     assign: DataFrame
     rounds: tuple[dict, ...] = ()
+    connected: bool = False
+    seconds: tuple[tuple[str, float], ...] = ()
 
     def sizes(self) -> DataFrame:
         return self.assign.groupBy("block").agg(F.count("*").alias("size"))

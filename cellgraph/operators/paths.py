@@ -8,7 +8,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from cellgraph.model import Blocks, Graph
-from cellgraph.runtime.hybrid import HybridProgram, block_store, relax_block, run_hybrid, tag_block
+from cellgraph.operators.partition import require_connected
+from cellgraph.plans.modes import choose_mode
+from cellgraph.runtime.hybrid import block_store, bounded_blocks, run_hybrid, shortest_inside, two_way_inside
 from cellgraph.runtime.staging import stage
 from cellgraph.runtime.supersteps import RunResult, VertexProgram, run_supersteps
 
@@ -27,14 +29,21 @@ def relaxation(source: int, weight: Column) -> VertexProgram:
 
 
 def shortest_paths(graph: Graph, source: int, mode: str = "vertex", blocks: Blocks | None = None, store: DataFrame | None = None, **kw) -> RunResult:
-    """(id, dist, prev); null where the source does not reach.  A missing source is an error."""
+    """(id, dist, prev); null where the source does not reach.  A missing source is an error, and so are unconnected blocks.
+
+    ``mode`` is vertex, hybrid or auto (by cost).  ``store`` is a block store of these blocks, if there is one.
+    """
     if graph.vertices.where(F.col("id") == source).isEmpty():
         raise ValueError(f"no vertex {source}")
+    if mode == "auto":
+        mode = "vertex" if blocks is None else "hybrid" if choose_mode(graph, True)[0] == "block" else "vertex"
     if mode == "vertex":
         return run_supersteps(graph, relaxation(source, F.col(graph.weight).cast("double") if graph.weight else F.lit(1.0)), **kw)
-    store = block_store(graph, blocks.assign, graph.weight) if store is None else store
+    if store is None:
+        blocks = bounded_blocks(graph, require_connected(graph, blocks))
+        store = block_store(graph, blocks.assign, graph.weight)
     seed = blocks.assign.where(F.col("id") == source).select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.lit(0.0).alias("a"), F.lit(-1).alias("b"))
-    run = run_hybrid(store, HybridProgram(relax_block), seed, **kw)
+    run = run_hybrid(store, shortest_inside(), seed, **kw)
     reached = F.col("a") < float("inf")
     run.values = run.values.select("id", F.when(reached, F.col("a")).alias("dist"), F.when(reached & (F.col("b") >= 0), F.col("b")).alias("prev"))
     return run
@@ -80,7 +89,7 @@ def two_way_tags(s: int, t: int) -> VertexProgram:
         update={"tag": union},
         changed=(F.col("tag") == 0) & (F.col("got") > 0),
         aggregates={"met": F.coalesce(F.max("tag"), F.lit(0))},
-        finished=lambda r: r["met"] == 3 or not r["active"],
+        finished=lambda now, before: now["met"] == 3 or not now["active"],
     )
 
 
@@ -94,9 +103,10 @@ def reachable(graph: Graph, s: int, t: int, mode: str = "vertex", blocks: Blocks
         ways = graph.edges.select("src", "dst", F.lit(2).alias("way")).unionAll(graph.edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), F.lit(1).alias("way")))
         run = run_supersteps(replace(graph, edges=stage(ways, "ways")), two_way_tags(s, t), **kw)
         return run.trace[-1]["met"] == 3, run
+    blocks = bounded_blocks(graph, require_connected(graph, blocks))
     store = block_store(graph, blocks.assign, two_way=True)
     seed = blocks.assign.where(F.col("id").isin(s, t)).select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.lit(0.0).alias("a"), F.when(F.col("id") == s, 2).otherwise(1).alias("b"))
-    run = run_hybrid(store, HybridProgram(tag_block, best="or", first_a=0.0, first_b=0, mark=lambda a, b: b == 3), seed, **kw)
+    run = run_hybrid(store, two_way_inside(), seed, **kw)
     run.values = run.values.select("id", F.col("b").cast("int").alias("tag"))
     return not run.values.where("tag = 3").isEmpty(), run
 

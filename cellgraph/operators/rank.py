@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-import time
+from dataclasses import replace
+from itertools import count
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -10,49 +11,51 @@ from pyspark.sql.window import Window
 
 from cellgraph.model import Blocks, Graph
 from cellgraph.operators.components import route
+from cellgraph.operators.partition import require_connected
 from cellgraph.operators.recode import recode_ids
-from cellgraph.runtime.hybrid import HybridProgram, block_store, drain_block, run_hybrid
-from cellgraph.runtime.staging import stage
-from cellgraph.runtime.supersteps import RunResult, dealt_arcs
+from cellgraph.runtime.hybrid import block_store, bounded_blocks, drain_inside, run_hybrid
+from cellgraph.runtime.staging import Scratch, stage
+from cellgraph.runtime.supersteps import RunResult, VertexProgram, run_supersteps
 
 DAMPING, EPSILON = 0.85, 0.01
 MATERIALISED_ARCS = 10_000_000
 
 
-def pagerank(graph: Graph, sinks: str = "aggregate", steps: int | None = None, tol: float = EPSILON, start: DataFrame | None = None, max_steps: int = 500) -> RunResult:
+def rank_program(sinks: str, steps: int | None, tol: float) -> VertexProgram:
+    """(out_degree, pr, change): shares go along arcs; the mass of sinks is an aggregate that the next step spreads.
+
+    Ends after ``steps``, or one step after all changes were below tol / n, as the aggregate is known a step late.
+    """
+    spread = F.col("_agg_sink") / F.col("_n") if sinks == "aggregate" else F.lit(0.0)
+    new = (1 - DAMPING) / F.col("_n") + DAMPING * (F.coalesce("got", F.lit(0.0)) + spread)
+    return VertexProgram(
+        start=lambda v: v.select("id", "out_degree", "pr", F.lit(None).cast("double").alias("change"), F.lit(True).alias("active")),
+        emit=lambda s: s.select("dst", (F.col("pr") / F.col("out_degree")).alias("share")),
+        combine={"got": F.sum("share")},
+        update={"pr": new, "change": F.abs(new - F.col("pr")) * F.col("_n")},
+        changed=F.lit(True),
+        aggregates={"sink": F.coalesce(F.sum(F.when(F.col("out_degree") == 0, F.col("pr"))), F.lit(0.0)), "total": F.coalesce(F.sum("pr"), F.lit(0.0)), "change": F.max("change"), "quiet": F.coalesce(F.bool_and(F.col("change") < tol), F.lit(False))},
+        finished=lambda now, before: now["step"] >= steps if steps is not None else bool(before["quiet"]) or not now["active"],
+        all_receive=True,
+    )
+
+
+def pagerank(graph: Graph, sinks: str = "aggregate", steps: int | None = None, tol: float = EPSILON, start: DataFrame | None = None, **kw) -> RunResult:
     """(id, pr).  ``sinks``: 'drop' loses their mass, 'aggregate' spreads it by one sum a step, 'materialize' links them to all.
 
     Without ``steps`` it runs until every change is below tol / n, and one step more, as the aggregate is known a
-    step late.  ``start`` (id, pr) replaces 1 / n.
+    step late.  ``start`` (id, pr) replaces 1 / n.  Further arguments are those of ``run_supersteps``.
     """
-    began = time.time()
     n = graph.vertices.count()
     if sinks == "materialize":
         graph = materialise_sinks(graph, n)
-    arcs, _ = dealt_arcs(graph)
-    state = graph.with_out_degree().select("id", "out_degree")
-    state = state.withColumn("pr", F.lit(1.0 / max(n, 1))) if start is None else state.join(start.select("id", "pr"), "id")
-    state = stage(state.withColumn("change", F.lit(0.0)), "rank")
-    lost = F.coalesce(F.sum(F.when(F.col("out_degree") == 0, F.col("pr"))), F.lit(0.0))
-    sink, total = state.agg(lost, F.sum("pr")).first()
-    trace, step, quiet = [], 0, False
-    try:
-        while step < (max_steps if steps is None else steps) and n:
-            t = time.time()
-            step += 1
-            sent = state.where("out_degree > 0").select(F.col("id").alias("src"), (F.col("pr") / F.col("out_degree")).alias("share")).join(arcs, "src")
-            inbox = sent.groupBy("dst").agg(F.sum("share").alias("got"))
-            base = (1 - DAMPING) / n + (DAMPING * sink / n if sinks == "aggregate" else 0.0)
-            new = F.lit(base) + DAMPING * F.coalesce("got", F.lit(0.0))
-            state = stage(state.join(inbox, F.col("id") == F.col("dst"), "left").select("id", "out_degree", new.alias("pr"), F.abs(new - F.col("pr")).alias("change")), "rank")
-            sink, total, change, raw = state.agg(lost, F.sum("pr"), F.max("change"), F.sum("out_degree")).first()
-            trace.append({"step": step, "active": n, "msgs_raw": raw, "msgs_combined": raw, "seconds": time.time() - t, "total": total, "change": change * n})
-            if steps is None and quiet:
-                break
-            quiet = change < tol / n
-    finally:
-        arcs.unpersist()
-    return RunResult(state.select("id", "pr"), step, trace, {"compute": time.time() - began})
+    first = graph.with_out_degree().select("id", "out_degree")
+    first = first.withColumn("pr", F.lit(1.0 / max(n, 1))) if start is None else first.join(start.select("id", "pr"), "id")
+    if steps == 0 or not n:
+        return RunResult(first.select("id", "pr"), 0, [])
+    run = run_supersteps(Graph(stage(first, "rank-start"), graph.edges.select("src", "dst"), graph.directed), rank_program(sinks, steps, tol), **kw)
+    run.values = run.values.select("id", "pr")
+    return run
 
 
 def materialise_sinks(graph: Graph, n: int | None = None) -> Graph:
@@ -70,20 +73,20 @@ def sink_share(graph: Graph) -> DataFrame:
     return graph.with_out_degree().agg(F.count("*").alias("vertices"), F.count_if(F.col("out_degree") == 0).alias("sinks")).withColumn("share", F.round(F.col("sinks") / F.col("vertices"), 6))
 
 
-def local_rank(graph: Graph, blocks: Blocks, steps: int | None = None, tol: float = EPSILON, max_steps: int = 500) -> DataFrame:
+def local_rank(graph: Graph, blocks: Blocks, steps: int | None = None, tol: float = EPSILON) -> DataFrame:
     """(id, block, lpr): rank inside each block on its own arcs; sinks of a block give to the whole block; sums to 1 a block.
 
     Without ``steps`` it runs until every change is below tol / (vertices of its block).
     """
-    inside = stage(route(graph, blocks.assign).where("src_block = dst_block").select("src", "dst"), "inside")
+    inside, scratch = stage(route(graph, blocks.assign).where("src_block = dst_block").select("src", "dst"), "inside"), Scratch(graph.vertices.sparkSession)
     sizes = blocks.sizes()
     out = inside.groupBy(F.col("src").alias("id")).agg(F.count("*").alias("degree"))
     state = stage(blocks.assign.join(sizes, "block").join(out, "id", "left").select("id", "block", "size", F.coalesce("degree", F.lit(0)).alias("degree"), (1 / F.col("size")).alias("lpr")), "local")
-    for _ in range(max_steps if steps is None else steps):
+    for _ in count() if steps is None else range(steps):
         inbox = state.where("degree > 0").select(F.col("id").alias("src"), (F.col("lpr") / F.col("degree")).alias("share")).join(inside, "src").groupBy("dst").agg(F.sum("share").alias("got"))
         sink = state.where("degree = 0").groupBy("block").agg(F.sum("lpr").alias("lost"))
         new = (1 - DAMPING) / F.col("size") + DAMPING * (F.coalesce("got", F.lit(0.0)) + F.coalesce("lost", F.lit(0.0)) / F.col("size"))
-        state = stage(state.join(inbox, F.col("id") == F.col("dst"), "left").join(sink, "block", "left").select("id", "block", "size", "degree", new.alias("lpr"), F.abs(new - F.col("lpr")).alias("change")), "local")
+        state = scratch.stage(state.join(inbox, F.col("id") == F.col("dst"), "left").join(sink, "block", "left").select("id", "block", "size", "degree", new.alias("lpr"), F.abs(new - F.col("lpr")).alias("change")), "local")
         if steps is None and (state.agg(F.max(F.col("change") * F.col("size"))).first()[0] or 0.0) < tol:
             break
     return state.select("id", "block", "lpr")
@@ -97,21 +100,21 @@ def rank_arcs(graph: Graph, local: DataFrame) -> DataFrame:
     return graph.edges.select("src", "dst").join(sent, "src").join(ends, "dst").groupBy("src_block", "dst_block").agg(F.sum("mass").alias("weight"))
 
 
-def block_rank(graph: Graph, local: DataFrame, steps: int | None = None, tol: float = EPSILON, max_steps: int = 500) -> DataFrame:
+def block_rank(graph: Graph, local: DataFrame, steps: int | None = None, tol: float = EPSILON) -> DataFrame:
     """(block, br): block mode on the weighted block graph; mass goes out in proportion to the weights, what is missing to 1 is sink mass.
 
     Without ``steps`` it runs until every change is below tol / (number of blocks).
     """
-    arcs = stage(rank_arcs(graph, local), "rank-arcs")
+    arcs, scratch = stage(rank_arcs(graph, local), "rank-arcs"), Scratch(graph.vertices.sparkSession)
     kept = arcs.groupBy(F.col("src_block").alias("block")).agg(F.sum("weight").alias("kept"))
     state = stage(local.select("block").distinct().join(kept, "block", "left").withColumn("kept", F.coalesce("kept", F.lit(0.0))), "block-rank")
     n = state.count()
     state = state.withColumn("br", F.lit(1.0 / max(n, 1)))
-    for _ in range(max_steps if steps is None else steps):
+    for _ in count() if steps is None else range(steps):
         lost = state.agg(F.coalesce(F.sum(F.col("br") * (1 - F.col("kept"))), F.lit(0.0))).first()[0]
         inbox = state.select(F.col("block").alias("src_block"), "br").join(arcs, "src_block").groupBy(F.col("dst_block").alias("block")).agg(F.sum(F.col("br") * F.col("weight")).alias("got"))
         new = F.lit((1 - DAMPING) / n + DAMPING * lost / n) + DAMPING * F.coalesce("got", F.lit(0.0))
-        state = stage(state.join(inbox, "block", "left").select("block", "kept", new.alias("br"), F.abs(new - F.col("br")).alias("change")), "block-rank")
+        state = scratch.stage(state.join(inbox, "block", "left").select("block", "kept", new.alias("br"), F.abs(new - F.col("br")).alias("change")), "block-rank")
         if steps is None and (state.agg(F.max("change")).first()[0] or 0.0) < tol / max(n, 1):
             break
     return state.select("block", "br")
@@ -129,40 +132,48 @@ def block_pagerank(graph: Graph, blocks: Blocks, **kw) -> RunResult:
     return pagerank(graph, start=stage(block_start(local, block_rank(graph, local, tol=tol)), "start"), **kw)
 
 
-def delta_pagerank(graph: Graph, mode: str = "vertex", blocks: Blocks | None = None, tol: float = EPSILON, max_steps: int = 500) -> RunResult:
+def with_shares(graph: Graph) -> Graph:
+    """The graph with w = 1 / out-degree of the source on its arcs."""
+    degree = graph.edges.groupBy("src").agg((1.0 / F.count("*")).alias("w"))
+    return Graph(graph.vertices, graph.edges.select("src", "dst").join(degree, "src"), True, "w")
+
+
+def delta_program(least: float) -> VertexProgram:
+    """(pr, pending): who has at least ``least`` pending adds it to its value and passes it on."""
+    speaks = F.col("pending") >= least
+    pending = F.when(speaks, 0.0).otherwise(F.col("pending")) + F.coalesce("got", F.lit(0.0))
+    return VertexProgram(
+        start=lambda v: v.select("id", F.lit(0.0).alias("pr"), ((1 - DAMPING) / F.col("n")).alias("pending"), F.lit(True).alias("active")),
+        emit=lambda s: s.select("dst", (DAMPING * F.col("pending") * F.col("w")).alias("m")),
+        combine={"got": F.sum("m")},
+        update={"pr": F.col("pr") + F.when(speaks, F.col("pending")).otherwise(0.0), "pending": pending},
+        changed=pending >= least,
+        all_receive=True,
+    )
+
+
+def delta_pagerank(graph: Graph, mode: str = "vertex", blocks: Blocks | None = None, tol: float = EPSILON, **kw) -> RunResult:
     """Accumulative rank (the mass of sinks is dropped): pending mass is folded into the value and passed on.
 
     A vertex passes its pending mass on once that is at least tol / n; less stays pending and counts in the end.
     Hybrid mode drains each block before it sends.
     """
-    n = graph.vertices.count()
-    least = tol / max(n, 1)
-    degree = graph.with_out_degree().select("id", "out_degree")
-    weighted = Graph(graph.vertices.select("id"), graph.edges.select("src", "dst").join(degree.select(F.col("id").alias("src"), (1.0 / F.col("out_degree")).alias("w")), "src"), True, "w")
+    n = max(graph.vertices.count(), 1)
+    weighted = replace(with_shares(graph), vertices=graph.vertices.select("id", F.lit(n).alias("n")))
     if mode == "hybrid":
-        store = block_store(weighted, blocks.assign, "w")
-        seeds = blocks.assign.select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.lit((1 - DAMPING) / max(n, 1)).alias("a"), F.lit(0).alias("b"))
-        run = run_hybrid(store, HybridProgram(drain_block(DAMPING, least), best="sum", first_a=0.0, first_b=0), seeds, max_steps)
-        run.values = run.values.select("id", F.col("a").alias("pr"))
-        return run
-    began = time.time()
-    arcs, _ = dealt_arcs(weighted)
-    columns = ("id", "pr", "pending")
-    state = stage(graph.vertices.select("id", F.lit(0.0).alias("pr"), F.lit((1 - DAMPING) / max(n, 1)).alias("pending")), "delta")
-    trace, step = [], 0
-    while step < max_steps:
-        t = time.time()
-        step += 1
-        speaks = F.col("pending") >= least
-        loud = state.where(speaks)
-        inbox = loud.select(F.col("id").alias("src"), "pending").join(arcs, "src").groupBy("dst").agg(F.count("*").alias("raw"), F.sum(DAMPING * F.col("pending") * F.col("w")).alias("got"))
-        state = stage(state.select(*columns).join(inbox, F.col("id") == F.col("dst"), "left").select("id", (F.col("pr") + F.when(speaks, F.col("pending")).otherwise(0.0)).alias("pr"), (F.when(speaks, 0.0).otherwise(F.col("pending")) + F.coalesce("got", F.lit(0.0))).alias("pending"), F.coalesce("raw", F.lit(0)).alias("raw")), "delta")
-        active, raw, got = state.agg(F.count_if(F.col("pending") >= least), F.sum("raw"), F.count_if(F.col("raw") > 0)).first()
-        trace.append({"step": step, "active": active, "msgs_raw": raw or 0, "msgs_combined": got, "seconds": time.time() - t})
-        if not active:
-            break
-    arcs.unpersist()
-    return RunResult(state.select("id", (F.col("pr") + F.col("pending")).alias("pr")), step, trace, {"compute": time.time() - began})
+        blocks = bounded_blocks(weighted, require_connected(graph, blocks))
+        return delta_inside(weighted, blocks, tol / n, n, **kw)
+    run = run_supersteps(weighted, delta_program(tol / n), **kw)
+    run.values = run.values.select("id", (F.col("pr") + F.col("pending")).alias("pr"))
+    return run
+
+
+def delta_inside(weighted: Graph, blocks: Blocks, least: float, n: int, **kw) -> RunResult:
+    """Accumulative rank on the rows of any blocks; ``weighted`` has 1 / out-degree on its arcs."""
+    seeds = blocks.assign.select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.lit((1 - DAMPING) / n).alias("a"), F.lit(0).alias("b"))
+    run = run_hybrid(block_store(weighted, blocks.assign, "w"), drain_inside(DAMPING, least), seeds, **kw)
+    run.values = run.values.select("id", F.col("a").alias("pr"))
+    return run
 
 
 def rank_loss(ranks: DataFrame) -> DataFrame:

@@ -1,12 +1,11 @@
-"""A small operator tree above DataFrames: rewrites, and the choice between vertex and block mode.
+"""The choice between vertex mode and block or hybrid mode by cost; ``mode="auto"`` of the operators asks it.
 
-Catalyst sees one step at a time; what spans steps is decided here.
+Catalyst sees one step at a time; how many steps there will be is decided here.
 """
 
 from __future__ import annotations
 
-from collections.abc import Callable
-from dataclasses import dataclass, replace
+import math
 
 from cellgraph.model import Graph
 
@@ -14,61 +13,12 @@ from cellgraph.model import Graph
 STEP_SECONDS, ARCS_A_SECOND = 0.4, 2_000_000
 
 
-@dataclass(frozen=True)
-class Op:
-    """An operator with its inputs; ``note`` says which form a rewrite gave it."""
-
-    name: str
-    inputs: tuple[Op, ...] = ()
-    note: str = ""
-
-    def lines(self, depth: int = 0) -> list[str]:
-        own = "  " * depth + self.name + (f" [{self.note}]" if self.note else "")
-        return [own, *(line for i in self.inputs for line in i.lines(depth + 1))]
-
-
-def rewrite(op: Op, rule: Callable[[Op], Op]) -> Op:
-    return rule(replace(op, inputs=tuple(rewrite(i, rule) for i in op.inputs)))
-
-
-def contract_first(op: Op) -> Op:
-    """Components over arcs that have stored blocks run on the block graph, and labels fan out."""
-    if op.name == "components" and any(i.name == "stored blocks" for i in op.inputs):
-        arcs = next(i for i in op.inputs if i.name == "arcs")
-        blocks = next(i for i in op.inputs if i.name == "stored blocks")
-        return Op("fan out labels", (Op("min-label", (Op("contract", (arcs, blocks)),), "block mode"), blocks))
-    return op
-
-
-def prune_frontier(op: Op) -> Op:
-    """Only active rows join the arcs."""
-    return replace(op, note=f"{op.note}, active frontier".lstrip(", ")) if op.name in ("min-label", "components") else op
-
-
-def route_once(op: Op) -> Op:
-    """Neighbour blocks are joined to the arcs before the first step, not in each."""
-    return replace(op, note="arcs carry blocks") if op.name == "contract" else op
-
-
-RULES = (contract_first, prune_frontier, route_once)
-
-
-def explain_components(stored_blocks: bool) -> list[tuple[str, int, str]]:
-    op = Op("components", (Op("arcs"), *([Op("stored blocks")] if stored_blocks else [])))
-    rows = [("given", i, line) for i, line in enumerate(op.lines())]
-    for rule in RULES:
-        op = rewrite(op, rule)
-    return rows + [("rewritten", i, line) for i, line in enumerate(op.lines())]
-
-
 def choose_mode(graph: Graph, stored_blocks: bool, block_share: float = 0.01) -> tuple[str, float, float]:
     """(mode, seconds in vertex mode, seconds in block mode) by steps times what a step costs.
 
     Steps are guessed from the average degree: a graph of degree below 4 is taken for a lattice, whose diameter
     grows as the root of its vertices, others for one whose diameter grows as the logarithm.
     """
-    import math
-
     n, m = graph.vertices.count(), graph.edges.count()
     steps = lambda size: 2 * math.sqrt(size) if m < 4 * n else 2 + math.log2(size + 1) / 2
     cores = graph.edges.sparkSession.sparkContext.defaultParallelism

@@ -1,97 +1,142 @@
-"""Hybrid mode: vertices first, then each woken block drains its own work in memory and sends across its border.
+"""Hybrid mode: the vertices of a woken block take their messages, then the block drains its own work in memory and sends across its border.
 
-A block is one row: its vertex ids, its arcs, and the neighbours' blocks.  The largest block that a partitioner
-allows is therefore the memory contract of a task.  A step reads only the blocks that got messages, joins them
-with their states, runs the kernel over Arrow batches, and writes state and outbox; offers for one vertex are
-combined before they travel.
+A block is one row: its vertex ids, and its arcs by source as flat arrays.  The rows are dealt by block once,
+sorted and kept; in a step the messages are dealt the same way, so neither blocks nor states are shuffled.  A step
+runs the two phases of the program on the woken blocks over Arrow batches and writes their new states and
+outboxes.  States are a kept base and a short chain of what the last steps wrote; the chain is joined to one table
+after ``CHAIN`` steps, and to a new base once it holds half of the blocks.  Folders that nothing reads are deleted.
+
+``bounded_blocks`` cuts blocks of more than ``BLOCK_ARCS`` arcs, so a row fits a task whatever the partitioner gave.
 """
 
 from __future__ import annotations
 
 import heapq
+import json
 import struct
 import time
 from collections import defaultdict
 from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+import numpy as np
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cellgraph.model import Graph
+from cellgraph.model import Blocks, Graph
 from cellgraph.operators.components import route
-from cellgraph.runtime.staging import stage
-from cellgraph.runtime.supersteps import RunResult
+from cellgraph.runtime.staging import drop_path, new_path, stage
+from cellgraph.runtime.supersteps import RunResult, arc_partitions
 
 OUTBOX = "array<struct<dst:bigint,dst_block:bigint,a:double,b:bigint>>"
+#: Arcs of a block, at most.
+BLOCK_ARCS = 5_000_000
+#: Blocks in an Arrow batch, at most.
+BATCH_BLOCKS = 256
+#: Steps whose states are read one by one before they are joined to one table.
+CHAIN = 4
+
+
+class Block:
+    """One block in memory: ids, states a and b, arcs of local vertex i at ptr[i]:ptr[i + 1], inbox by local vertex.
+
+    ``to`` is the local target of an arc, or -1 where it leaves the block.  ``step`` and ``total`` (the aggregate of
+    the step before) are what a block knows of the run.
+    """
+
+    __slots__ = ("a", "b", "dst", "extra", "ids", "inbox", "kind", "owner", "ptr", "step", "to", "total", "w")
+
+    def __init__(self, ids, a, b, src, dst, owner, w, kind, inbox, block, step=0, total=0.0):
+        self.ids, self.a, self.b, self.extra = ids.tolist(), a.tolist(), b.tolist(), None
+        self.ptr = np.searchsorted(src, np.append(ids, np.iinfo(np.int64).max)).tolist()
+        if len(ids):
+            place = np.minimum(np.searchsorted(ids, dst), len(ids) - 1)
+            self.to = np.where((owner == block) & (ids[place] == dst), place, -1).tolist()
+        else:
+            self.to = []
+        self.dst, self.owner, self.w, self.kind = dst.tolist(), owner.tolist(), w.tolist(), kind.tolist()
+        at, x, y = inbox
+        self.inbox = list(zip(np.searchsorted(ids, at).tolist(), x.tolist(), y.tolist(), strict=True))
+        self.step, self.total = step, total
 
 
 @dataclass(frozen=True)
 class HybridProgram:
-    """``kernel(block) -> (a, b, outbox)`` on a ``Block``; ``best`` combines offers ('min' of (a, b), 'sum' of a, 'or' of b).
+    """``vertex(block)`` lets vertices take their messages and gives the active ones; ``block(block, active)`` works inside and gives
+    the outbox (dst, its block, a, b).  ``best`` combines offers ('min' of (a, b), 'sum' of a, 'or' of b).
 
-    ``halt`` looks at the number of vertices whose state meets ``mark`` (a predicate on (a, b) in Python).
+    ``partial`` is summed over the woken blocks of a step; every block knows the sum in the next step, and
+    ``halt(sum)`` may end the run.
     """
 
-    kernel: Callable[[Block], list[tuple]]
+    vertex: Callable[[Block], list[int]]
+    block: Callable[[Block, list[int]], list[tuple]]
     best: str = "min"
     first_a: float = float("inf")
     first_b: int = -1
-    mark: Callable[[float, int], bool] | None = None
+    partial: Callable[[Block], float] | None = None
+    halt: Callable[[float], bool] | None = None
 
 
-class Block:
-    """One block in memory: ids, states a and b, arcs by local source, inbox by local vertex."""
-
-    __slots__ = ("a", "arcs", "b", "ids", "inbox", "place")
-
-    def __init__(self, ids, a, b, src, dst, dst_block, weight, kind, inbox, block):
-        self.ids, self.a, self.b = list(ids), list(a), list(b)
-        self.place = {v: i for i, v in enumerate(self.ids)}
-        self.arcs: dict[int, list[tuple]] = defaultdict(list)
-        for s, d, o, w, k in zip(src, dst, dst_block, weight, kind):
-            self.arcs[self.place[s]].append((self.place[d] if o == block else None, d, o, w, k))
-        self.inbox = [(self.place[m["dst"]], m["a"], m["b"]) for m in inbox]
-
-
-def relax_block(block: Block) -> list[tuple]:
-    """Shortest paths inside a block from the vertices that got better offers; offers for arcs that leave it."""
-    heap, out = [], {}
+def take_less(block: Block) -> list[int]:
+    """Vertices that got a strictly better (a, b) take it."""
+    took = []
     for i, d, p in block.inbox:
         if d < block.a[i]:
             block.a[i], block.b[i] = d, p
-            heapq.heappush(heap, (d, i))
+            took.append(i)
+    return took
+
+
+def relax_inside(block: Block, active: list[int]) -> list[tuple]:
+    """Shortest paths inside a block from the active vertices; offers for arcs that leave it."""
+    a, b, ids, ptr, to, dst, w, owner = block.a, block.b, block.ids, block.ptr, block.to, block.dst, block.w, block.owner
+    out: dict[int, tuple] = {}
+    heap = [(a[i], i) for i in active]
+    heapq.heapify(heap)
     while heap:
         d, i = heapq.heappop(heap)
-        if d > block.a[i]:
+        if d > a[i]:
             continue
-        for j, v, o, w, _ in block.arcs[i]:
-            offer = d + w
-            if j is None:
-                if offer < out.get(v, (float("inf"),))[0]:
-                    out[v] = (offer, block.ids[i], o)
-            elif offer < block.a[j]:
-                block.a[j], block.b[j] = offer, block.ids[i]
+        for e in range(ptr[i], ptr[i + 1]):
+            offer, j = d + w[e], to[e]
+            if j < 0:
+                v = dst[e]
+                if v not in out or offer < out[v][0]:
+                    out[v] = (offer, ids[i], owner[e])
+            elif offer < a[j]:
+                a[j], b[j] = offer, ids[i]
                 heapq.heappush(heap, (offer, j))
-    return [(v, o, a, b) for v, (a, b, o) in out.items()]
+    return [(v, o, x, y) for v, (x, y, o) in out.items()]
+
+
+def shortest_inside() -> HybridProgram:
+    return HybridProgram(take_less, relax_inside)
+
+
+def take_tags(block: Block) -> list[int]:
+    """Vertices without a tag take the one that came, and are active."""
+    took = []
+    for i, _, tag in block.inbox:
+        if block.b[i] == 0:
+            took.append(i)
+        block.b[i] |= tag
+    return took
 
 
-def tag_block(block: Block) -> list[tuple]:
+def spread_tags(block: Block, active: list[int]) -> list[tuple]:
     """Two-way tags inside a block: 2 came from the source along arcs, 1 from the target against them, 3 both.
 
     An arc is stored twice, with kind 2 as it runs and kind 1 against it, so one walk serves both directions.
     """
-    queue, out = [], defaultdict(int)
-    for i, _, tag in block.inbox:
-        old = block.b[i]
-        block.b[i] = old | tag
-        if old == 0:
-            queue.append((i, tag))
+    queue, out = [(i, block.b[i]) for i in active], defaultdict(int)
     for i, tag in queue:
-        for j, v, o, _, k in block.arcs[i]:
+        for e in range(block.ptr[i], block.ptr[i + 1]):
+            k, j = block.kind[e], block.to[e]
             if tag & k:
-                if j is None:
-                    out[v, o] |= k
+                if j < 0:
+                    out[block.dst[e], block.owner[e]] |= k
                 else:
                     old = block.b[j]
                     block.b[j] = old | k
@@ -100,32 +145,40 @@ def tag_block(block: Block) -> list[tuple]:
     return [(v, o, 0.0, tag) for (v, o), tag in out.items()]
 
 
-def drain_block(damping: float, least: float) -> Callable[[Block], list[tuple]]:
+def two_way_inside() -> HybridProgram:
+    """Ends once a vertex of a woken block bears both tags."""
+    return HybridProgram(take_tags, spread_tags, "or", 0.0, 0, lambda block: float(sum(t == 3 for t in block.b)), lambda met: met > 0)
+
+
+def drain_inside(damping: float, least: float) -> HybridProgram:
     """Accumulative rank: arcs carry 1 / out-degree; mass is pushed while a vertex has at least ``least`` of it.
 
     a is the value with what is still pending, b the bits of the pending part, which goes on when more comes.
     """
 
-    def kernel(block: Block) -> list[tuple]:
-        pending = defaultdict(float)
+    def take(block: Block) -> list[int]:
+        pending = block.extra = defaultdict(float)
         for i, bits in enumerate(block.b):
             if bits:
                 pending[i] = struct.unpack("<d", struct.pack("<q", bits))[0]
                 block.a[i] -= pending[i]
         for i, m, _ in block.inbox:
             pending[i] += m
-        out: dict = defaultdict(float)
-        work = sorted(i for i, m in pending.items() if m >= least)
+        return sorted(i for i, m in pending.items() if m >= least)
+
+    def push(block: Block, active: list[int]) -> list[tuple]:
+        pending, out, work = block.extra, defaultdict(float), active
         while work:
             following = set()
             for i in work:
                 m = pending.pop(i, 0.0)
                 block.a[i] += m
-                for j, v, o, w, _ in block.arcs[i]:
-                    if j is None:
-                        out[v, o] += damping * m * w
+                for e in range(block.ptr[i], block.ptr[i + 1]):
+                    j, share = block.to[e], damping * m * block.w[e]
+                    if j < 0:
+                        out[block.dst[e], block.owner[e]] += share
                     else:
-                        pending[j] += damping * m * w
+                        pending[j] += share
                         if pending[j] >= least:
                             following.add(j)
             work = sorted(following)
@@ -135,69 +188,229 @@ def drain_block(damping: float, least: float) -> Callable[[Block], list[tuple]]:
             block.b[i] = struct.unpack("<q", struct.pack("<d", m))[0]
         return [(v, o, m, 0) for (v, o), m in out.items() if m > 0]
 
-    return kernel
+    return HybridProgram(take, push, "sum", 0.0, 0)
 
 
-def block_store(graph: Graph, assign: DataFrame, weight: str | None = None, two_way: bool = False, arc_weight=None) -> DataFrame:
-    """One row a block: block, ids, src, dst, dst_block, weight, kind.  Blocks must fit a task: partitioners bound them."""
-    routed = route(graph, assign)
-    w = (arc_weight if arc_weight is not None else F.col(weight) if weight else F.lit(1.0)).cast("double").alias("w")
-    arcs = routed.select("src_block", "src", "dst", "dst_block", w, F.lit(2).alias("kind"))
-    if two_way:
-        arcs = arcs.unionAll(routed.select(F.col("dst_block").alias("src_block"), F.col("dst").alias("src"), F.col("src").alias("dst"), F.col("src_block").alias("dst_block"), w, F.lit(1).alias("kind")))
-    lists = arcs.groupBy(F.col("src_block").alias("block")).agg(F.collect_list(F.struct("src", "dst", "dst_block", "w", "kind")).alias("arcs"))
-    ids = assign.groupBy("block").agg(F.array_sort(F.collect_list("id")).alias("ids"))
-    empty = F.lit([]).cast("array<struct<src:bigint,dst:bigint,dst_block:bigint,w:double,kind:int>>")
-    return stage(ids.join(lists, "block", "left").withColumn("arcs", F.coalesce("arcs", empty)), "blocks")
+def bounded_blocks(graph: Graph, blocks: Blocks, most: int = BLOCK_ARCS) -> Blocks:
+    """The blocks with those of more than ``most`` arcs cut by a hash of the vertex, all named by their least vertex; as given if none is.
 
+    Programs of hybrid mode are right on any blocks; a cut block sends messages where it worked inside before.
+    """
+    arcs = blocks.assign.join(graph.edges.groupBy(F.col("src").alias("id")).agg(F.count("*").alias("_d")), "id")
+    big = stage(arcs.groupBy("block").agg(F.sum("_d").alias("_d")).where(F.col("_d") > most).select("block", F.ceil(F.col("_d") / most).cast("int").alias("_parts")), "big-blocks")
+    if big.isEmpty():
+        return blocks
+    cut = blocks.assign.join(big, "block", "left").select("id", "block", F.pmod(F.xxhash64("id"), F.coalesce("_parts", F.lit(1))).alias("_piece"))
+    names = cut.groupBy("block", "_piece").agg(F.min("id").alias("_name"))
+    return Blocks(stage(cut.join(names, ["block", "_piece"]).select("id", F.col("_name").alias("block")), "bounded"))
 
-def _mapped(program: HybridProgram):
-    import pandas as pd
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for frame in batches:
-            rows = []
-            for r in frame.itertuples(index=False):
-                cols = [[x[k] for x in r.arcs] for k in ("src", "dst", "dst_block", "w", "kind")]
-                b = Block(r.ids, r.a, r.b, *cols, r.inbox, r.block)
-                out = program.kernel(b)
-                marked = sum(program.mark(x, y) for x, y in zip(b.a, b.b)) if program.mark else 0
-                rows.append((r.block, b.a, b.b, [{"dst": v, "dst_block": o, "a": float(x), "b": int(y)} for v, o, x, y in out], marked))
-            yield pd.DataFrame(rows, columns=["block", "a", "b", "out", "marked"])
+def block_store(graph: Graph, assign: DataFrame, weight: str | None = None, two_way: bool = False, most: int = BLOCK_ARCS) -> DataFrame:
+    """One row a block: block, ids, and its arcs by source in src, dst, owner (the target's block), w, kind.
 
-    return run
+    Refused if a block has more arcs than a row should hold (twice ``most``, for the slack of a cut by hash).
+    """
+    routed = route(graph, assign)
+    w = (F.col(weight) if weight else F.lit(1.0)).cast("double").alias("w")
+    arcs = routed.select("src_block", "src", "dst", F.col("dst_block").alias("owner"), w, F.lit(2).alias("kind"))
+    if two_way:
+        arcs = arcs.unionAll(routed.select(F.col("dst_block").alias("src_block"), F.col("dst").alias("src"), F.col("src").alias("dst"), F.col("src_block").alias("owner"), w, F.lit(1).alias("kind")))
+    arcs = stage(arcs, "block-arcs")
+    largest = arcs.groupBy("src_block").count().agg(F.max("count")).first()[0] or 0
+    if largest > 2 * most:
+        raise ValueError(f"a block has {largest} arcs; bounded_blocks() cuts blocks, and vertex mode deals the arcs of a single large vertex in slices")
+    lists = arcs.groupBy(F.col("src_block").alias("block")).agg(F.array_sort(F.collect_list(F.struct("src", "dst", "owner", "w", "kind"))).alias("arcs"))
+    ids = assign.groupBy("block").agg(F.array_sort(F.collect_list("id")).alias("ids"))
+    empty = F.lit([]).cast("array<struct<src:bigint,dst:bigint,owner:bigint,w:double,kind:int>>")
+    rows = ids.join(lists, "block", "left").withColumn("arcs", F.coalesce("arcs", empty))
+    return stage(rows.select("block", "ids", *[F.col(f"arcs.{c}").alias(c) for c in ("src", "dst", "owner", "w", "kind")]), "blocks")
+
+
+def _rows(column) -> Callable[[int], np.ndarray]:
+    """Row -> numpy array of a list column; None where it is null."""
+    offsets, values, valid = column.offsets.to_numpy(), column.values.to_numpy(zero_copy_only=False), column.is_valid().to_numpy(zero_copy_only=False)
+    return lambda i: values[offsets[i] : offsets[i + 1]] if valid[i] else None
+
+
+def _mapped(program: HybridProgram, step: int, total: float):
+    import pyarrow as pa
+
+    def lists(rows: list[list], kind) -> pa.ListArray:
+        offsets = np.cumsum([0, *map(len, rows)])
+        return pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array([x for r in rows for x in r], kind))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            col = {name: _rows(batch.column(name)) for name in ("ids", "src", "dst", "owner", "w", "kind", "a", "b", "to", "x", "y")}
+            names, out_rows = batch.column("block").to_pylist(), []
+            states_a, states_b, active, partial = [], [], [], []
+            for i, name in enumerate(names):
+                ids, a, b = col["ids"](i), col["a"](i), col["b"](i)
+                if a is None:
+                    a, b = np.full(len(ids), program.first_a), np.full(len(ids), program.first_b, np.int64)
+                block = Block(ids, a, b, *[col[c](i) for c in ("src", "dst", "owner", "w", "kind")], [col[c](i) for c in ("to", "x", "y")], name, step, total)
+                woken = program.vertex(block)
+                out_rows.append(program.block(block, woken))
+                states_a.append(block.a)
+                states_b.append(block.b)
+                active.append(len(woken))
+                partial.append(float(program.partial(block)) if program.partial else 0.0)
+            out = [m for r in out_rows for m in r]
+            parts = [pa.array([m[k] for m in out], t) for k, t in enumerate((pa.int64(), pa.int64(), pa.float64(), pa.int64()))]
+            offsets = pa.array(np.cumsum([0, *map(len, out_rows)]), pa.int32())
+            outbox = pa.ListArray.from_arrays(offsets, pa.StructArray.from_arrays(parts, ["dst", "dst_block", "a", "b"]))
+            yield pa.RecordBatch.from_arrays(
+                [batch.column("block"), lists(states_a, pa.float64()), lists(states_b, pa.int64()), outbox, batch.column("raw"), pa.array([len(col["to"](i)) for i in range(len(names))], pa.int64()), pa.array(active, pa.int64()), pa.array(partial, pa.float64())],
+                ["block", "a", "b", "out", "raw", "combined", "active", "partial"],
+            )
 
+    return run
 
-def combine(messages: DataFrame, best: str) -> DataFrame:
-    """At most one message for each target."""
-    if best == "min":
-        m = messages.groupBy("dst", "dst_block").agg(F.count("*").alias("raw"), F.min(F.struct("a", "b")).alias("m"))
-        return m.select("dst", "dst_block", "raw", "m.a", "m.b")
-    agg = F.sum("a").alias("a") if best == "sum" else F.max("a").alias("a")
-    return messages.groupBy("dst", "dst_block").agg(F.count("*").alias("raw"), agg, (F.bit_or("b") if best == "or" else F.max("b")).alias("b"))
 
+def combine(messages: DataFrame, best: str, parts: int) -> DataFrame:
+    """(block, to, x, y, raw): one row a block with at most one message for each target, dealt by block in ``parts``.
 
-def run_hybrid(store: DataFrame, program: HybridProgram, seeds: DataFrame, max_steps: int = 10_000) -> RunResult:
-    """Until no messages are left or a vertex is marked.  ``seeds``: (dst, dst_block, a, b), the messages of step 1."""
+    Kernels have combined what a block sends, so the messages travel as they are and meet in one exchange.
+    """
+    m = messages.repartition(parts, "dst_block").groupBy("dst_block", "dst")
+    if best == "min":
+        one = m.agg(F.count("*").alias("raw"), F.min(F.struct("a", "b")).alias("m")).select("dst_block", "dst", "raw", "m.a", "m.b")
+    else:
+        agg = F.sum("a").alias("a") if best == "sum" else F.max("a").alias("a")
+        one = m.agg(F.count("*").alias("raw"), agg, (F.bit_or("b") if best == "or" else F.max("b")).alias("b"))
+    mail = one.groupBy(F.col("dst_block").alias("block")).agg(F.collect_list(F.struct("dst", "a", "b")).alias("m"), F.sum("raw").alias("raw"))
+    return mail.select("block", F.col("m.dst").alias("to"), F.col("m.a").alias("x"), F.col("m.b").alias("y"), "raw")
+
+
+class _States:
+    """Latest state of each block that a step has written: a kept base below a chain of step tables."""
+
+    def __init__(self, spark: SparkSession, parts: int, blocks: int):
+        self.spark, self.parts, self.blocks = spark, parts, blocks
+        self.base: DataFrame | None = None
+        self.chain: list[tuple[int, DataFrame, str]] = []
+        self.base_path: str | None = None
+        self.old: list[str] = []
+
+    def _newest(self) -> DataFrame:
+        tables = [df.select("block", "a", "b", F.lit(i).alias("_at")) for i, (_, df, _) in enumerate(self.chain)]
+        rows = tables[0]
+        for t in tables[1:]:
+            rows = rows.unionAll(t)
+        if len(tables) == 1:
+            return rows.drop("_at")
+        return rows.groupBy("block").agg(F.max_by(F.struct("a", "b"), "_at").alias("_s")).select("block", "_s.a", "_s.b")
+
+    def latest(self) -> DataFrame | None:
+        if not self.chain:
+            return self.base
+        new = self._newest()
+        return new if self.base is None else self.base.join(new.select("block"), "block", "left_anti").unionByName(new)
+
+    def joined(self, woken: DataFrame) -> DataFrame:
+        """``woken`` with a and b; null for blocks that no step has written."""
+        sides = ([self._newest()] if self.chain else []) + ([self.base] if self.base is not None else [])
+        if not sides:
+            return woken.withColumns({"a": F.lit(None).cast("array<double>"), "b": F.lit(None).cast("array<bigint>")})
+        for i, side in enumerate(sides):
+            woken = woken.join(side.select("block", F.struct("a", "b").alias(f"_s{i}")), "block", "left")
+        state = F.coalesce(*[F.col(f"_s{i}") for i in range(len(sides))])
+        return woken.withColumns({"a": state["a"], "b": state["b"]}).drop(*[f"_s{i}" for i in range(len(sides))])
+
+    def add(self, rows: int, done: DataFrame, path: str) -> None:
+        for gone in self.old:
+            drop_path(self.spark, gone)
+        self.old = []
+        self.chain.append((rows, done, path))
+        if len(self.chain) > CHAIN:
+            whole = sum(n for n, *_ in self.chain) * 2 > self.blocks
+            to = new_path(self.spark, "hybrid-states")
+            table = stage(self.latest() if whole else self._newest(), "hybrid-states", to)
+            self.old = [p for _, _, p in self.chain]  # the last one still holds the messages of the next step
+            if whole:
+                if self.base is not None:
+                    self.base.unpersist()
+                self.old += [self.base_path] if self.base_path else []
+                self.base_path, self.base, self.chain = to, table.repartition(self.parts, "block").sortWithinPartitions("block").persist(), []
+            else:
+                self.chain = [(table.count(), table, to)]
+
+    def free(self) -> None:
+        if self.base is not None:
+            self.base.unpersist()
+
+
+@contextmanager
+def small_batches(spark: SparkSession, rows: int):
+    """Arrow batches of at most ``rows`` rows inside the context (a runtime setting)."""
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    spark.conf.set(key, min(rows, int(before)) if int(before) > 0 else rows)
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
+def run_hybrid(
+    store: DataFrame,
+    program: HybridProgram,
+    seeds: DataFrame,
+    *,
+    max_steps: int | None = None,
+    checkpoint_to: str | None = None,
+    checkpoint_every: int = 0,
+    resume_from: str | None = None,
+) -> RunResult:
+    """Until no messages are left or ``program.halt`` says so.  ``seeds``: (dst, dst_block, a, b), the messages of step 1.
+
+    ``max_steps`` is for those who want fewer; ``RunResult.finished`` says whether the run got to its end.  With
+    ``checkpoint_every`` states and messages go to ``checkpoint_to``; ``resume_from`` starts there.
+    """
     began = time.time()
-    state = stage(store.select("block", F.transform("ids", lambda _: F.lit(program.first_a).cast("double")).alias("a"), F.transform("ids", lambda _: F.lit(program.first_b).cast("bigint")).alias("b")), "hybrid-state")
-    messages, step, trace = seeds.select("dst", "dst_block", F.col("a").cast("double").alias("a"), F.col("b").cast("bigint").alias("b")), 0, []
-    while step < max_steps:
-        t = time.time()
-        step += 1
-        inbox = stage(combine(messages, program.best), "hybrid-inbox")
-        raw, combined = inbox.agg(F.coalesce(F.sum("raw"), F.lit(0)), F.count("*")).first()
-        if not combined:
-            step -= 1
-            break
-        waiting = inbox.groupBy(F.col("dst_block").alias("block")).agg(F.collect_list(F.struct("dst", "a", "b")).alias("inbox"))
-        woken = store.join(waiting, "block").join(state, "block").select("block", "ids", "arcs", "a", "b", "inbox")
-        done = stage(woken.mapInPandas(_mapped(program), f"block bigint, a array<double>, b array<bigint>, out {OUTBOX}, marked bigint"), "hybrid-step")
-        state = stage(state.join(done.select("block"), "block", "left_anti").unionByName(done.select("block", "a", "b")), "hybrid-state")
-        messages = done.select(F.explode("out").alias("o")).select("o.dst", "o.dst_block", "o.a", "o.b")
-        blocks, marked = done.agg(F.count("*"), F.coalesce(F.sum("marked"), F.lit(0))).first()
-        trace.append({"step": step, "active": blocks, "msgs_raw": raw, "msgs_combined": combined, "seconds": time.time() - t})
-        if marked:
-            break
-    values = store.select("block", "ids").join(state, "block").select("block", F.explode(F.arrays_zip("ids", "a", "b")).alias("z")).select(F.col("z.ids").alias("id"), "block", "z.a", "z.b")
-    return RunResult(values, step, trace, {"compute": time.time() - began})
+    spark = store.sparkSession
+    blocks, arcs = store.agg(F.count("*"), F.coalesce(F.sum(F.size("src")), F.lit(0))).first()
+    parts = arc_partitions(max(arcs, blocks), spark.sparkContext.defaultParallelism)
+    kept = store.repartition(parts, "block").sortWithinPartitions("block").persist()
+    states = _States(spark, parts, blocks)
+    messages = seeds.select("dst", "dst_block", F.col("a").cast("double").alias("a"), F.col("b").cast("bigint").alias("b"))
+    step, total, trace, ended = 0, 0.0, [], False
+    if resume_from is not None:
+        manifest = json.loads(spark.read.text(f"{resume_from}/manifest").first()[0])
+        step, total, ended = manifest["step"], manifest["total"], manifest["ended"]
+        states.base = stage(spark.read.parquet(f"{resume_from}/states"), "resumed").repartition(parts, "block").sortWithinPartitions("block").persist()
+        messages = stage(spark.read.parquet(f"{resume_from}/messages"), "resumed")
+    loaded = time.time()
+    try:
+        with small_batches(spark, BATCH_BLOCKS):
+            while not ended and (max_steps is None or step < max_steps):
+                t = time.time()
+                woken = states.joined(combine(messages, program.best, parts).join(kept, "block"))
+                path = new_path(spark, "hybrid-step")
+                done = stage(woken.mapInArrow(_mapped(program, step + 1, total), f"block bigint, a array<double>, b array<bigint>, out {OUTBOX}, raw bigint, combined bigint, active bigint, partial double"), "hybrid-step", path)
+                got = done.agg(F.count("*").alias("blocks"), *[F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in ("raw", "combined", "active", "partial")], F.coalesce(F.sum(F.size("out")), F.lit(0)).alias("out")).first()
+                if not got["blocks"]:
+                    ended = True
+                    break
+                step, total = step + 1, got["partial"]
+                states.add(got["blocks"], done.select("block", "a", "b"), path)
+                messages = done.select(F.explode("out").alias("o")).select("o.dst", "o.dst_block", "o.a", "o.b")
+                ended = not got["out"] or bool(program.halt and program.halt(total))
+                trace.append({"step": step, "active": got["blocks"], "vertices": got["active"], "msgs_raw": got["raw"], "msgs_combined": got["combined"], "total": total, "seconds": time.time() - t})
+                if checkpoint_every and step % checkpoint_every == 0:
+                    states.latest().write.mode("overwrite").parquet(f"{checkpoint_to}/states")
+                    messages.write.mode("overwrite").parquet(f"{checkpoint_to}/messages")
+                    spark.range(1).select(F.lit(json.dumps({"step": step, "total": total, "ended": ended}))).write.mode("overwrite").text(f"{checkpoint_to}/manifest")
+            values = store.select("block", "ids")
+            last = states.latest()
+            first = F.transform("ids", lambda _: F.struct(F.lit(program.first_a).cast("double").alias("a"), F.lit(program.first_b).cast("bigint").alias("b")))
+            if last is not None:
+                values = values.join(last, "block", "left")
+                values = values.withColumns({c: F.coalesce(c, first[c]) for c in ("a", "b")})
+            else:
+                values = values.withColumns({c: first[c] for c in ("a", "b")})
+            values = stage(values.select("block", F.explode(F.arrays_zip("ids", "a", "b")).alias("z")).select(F.col("z.ids").alias("id"), "block", "z.a", "z.b"), "hybrid-values")
+    finally:
+        states.free()
+        kept.unpersist()
+    return RunResult(values, step, trace, {"load": loaded - began, "compute": time.time() - loaded}, ended)

@@ -49,6 +49,28 @@ def drop_path(spark: SparkSession, path: str) -> None:
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
 
 
+class Scratch:
+    """Staged tables of a loop: of each label the last ``keep`` stay, older folders are deleted as new ones are written."""
+
+    def __init__(self, spark: SparkSession, keep: int = 2):
+        self.spark, self.keep, self.paths = spark, keep, {}
+
+    def stage(self, df: DataFrame, label: str) -> DataFrame:
+        path = new_path(self.spark, label)
+        out = stage(df, label, path)
+        mine = self.paths.setdefault(label, [])
+        mine.append(path)
+        while len(mine) > self.keep:
+            drop_path(self.spark, mine.pop(0))
+        return out
+
+    def drop(self, *labels: str) -> None:
+        """Delete all folders of these labels."""
+        for label in labels:
+            for path in self.paths.pop(label, []):
+                drop_path(self.spark, path)
+
+
 def small_enough(df: DataFrame, rows: int) -> bool:
     """True if ``df`` has at most ``rows`` rows; reads no more than rows + 1 of them."""
     return df.limit(rows + 1).count() <= rows

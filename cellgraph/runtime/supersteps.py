@@ -6,7 +6,11 @@ superstep joins the active frontier with the arcs, combines, joins the inbox wit
 state to the shared folder, so lineage ends there and a lost executor costs one step at most.
 
 The arcs are dealt by source once, in a number of partitions that follows from their count, and kept; steps then
-shuffle messages, not arcs.  Partial aggregation is the sender-side combiner.
+shuffle messages, not arcs.  A source with more arcs than ``HUB_ARCS`` is dealt in slices, and its frontier row is
+copied once for each.  Partial aggregation is the sender-side combiner.
+
+Expressions may use what a step knows of the whole run, as literal columns: ``_step``, ``_n`` (vertices),
+``_active`` (active after the step before) and ``_agg_<name>`` for each aggregate of the step before.
 """
 
 from __future__ import annotations
@@ -14,15 +18,17 @@ from __future__ import annotations
 import json
 import time
 from collections.abc import Callable
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cellgraph.model import Graph
-from cellgraph.runtime.staging import drop_path, new_path, small_enough, stage
+from cellgraph.runtime.staging import Scratch, small_enough, stage
 
 ARCS_IN_PARTITION = 2_000_000
+#: Arcs of one source beyond which they are dealt in slices of so many.
+HUB_ARCS = 250_000
 #: States of more rows are kept as base and overlay.
 REWRITE_ROWS = 1_000_000
 #: Inboxes of at most so many rows are broadcast to the state.
@@ -34,7 +40,8 @@ class VertexProgram:
     """``start`` gives (id, state columns, active); ``emit`` turns frontier rows joined with arcs (columns of both; the
     frontier's id is src) into a dst and payload columns; ``combine`` names aggregates over the payload; ``update``
     names new state columns over the old ones and the combined ones (null where nothing came); ``changed`` says who
-    is active next.  ``alive`` (after the first update) may end the run: a condition on the aggregates of the state.
+    is active next.  ``aggregates`` run over the vertices that a step has written (all of them if ``all_receive``)
+    and are known in the next step; ``finished(now, before)`` may end the run on the trace rows of two steps.
     """
 
     start: Callable[[DataFrame], DataFrame]
@@ -43,55 +50,94 @@ class VertexProgram:
     update: dict[str, Column]
     changed: Column
     aggregates: dict[str, Column] = field(default_factory=dict)
-    finished: Callable[[dict], bool] | None = None
+    finished: Callable[[dict, dict], bool] | None = None
     all_receive: bool = False
 
 
+@dataclass(frozen=True)
+class Mutation:
+    """Changes at the boundary of a step: vertices (id, ...) and arcs (src, dst, ...) to add and to delete.
+
+    Deleted vertices take their arcs with them; added ones start as the program says; both ends of an added arc
+    are active in the next step.  What messages have done before is not undone.
+    """
+
+    add_vertices: DataFrame | None = None
+    delete_vertices: DataFrame | None = None
+    add_arcs: DataFrame | None = None
+    delete_arcs: DataFrame | None = None
+
+
 @dataclass
 class RunResult:
+    """``finished`` is false if the run met the step limit that was asked for while there was still work."""
+
     values: DataFrame
     steps: int
     trace: list[dict]
     seconds: dict[str, float] = field(default_factory=dict)
+    finished: bool = True
 
     @property
     def messages(self) -> dict[str, int]:
         return {k: sum(r[k] for r in self.trace) for k in ("msgs_raw", "msgs_combined")}
 
-    def step_table(self, spark) -> DataFrame:
+    def step_table(self, spark: SparkSession) -> DataFrame:
         rows = [(r["step"], r["active"], r["msgs_raw"], r["msgs_combined"], float(r["seconds"])) for r in self.trace]
         return spark.createDataFrame(rows, "step int, active bigint, msgs_raw bigint, msgs_combined bigint, seconds double")
 
     def write(self, path: str, fmt: str = "parquet", mode: str = "overwrite") -> None:
+        began = time.time()
         self.values.write.format(fmt).mode(mode).save(path)
+        self.seconds["dump"] = time.time() - began
 
 
 def arc_partitions(arcs: int, cores: int) -> int:
     return max(min(cores, -(-arcs // 50_000)), -(-arcs // ARCS_IN_PARTITION), 1)
 
 
-def dealt_arcs(graph: Graph) -> tuple[DataFrame, int]:
-    """Arcs by source in a fixed number of partitions, kept in memory and on disk; the plan above is read again for lost ones."""
-    n = graph.edges.count()
-    parts = arc_partitions(n, graph.edges.sparkSession.sparkContext.defaultParallelism)
-    return graph.edges.repartition(parts, "src").persist(), n
+class DealtArcs:
+    """Arcs by source (and slice, for hubs) in a fixed number of partitions, kept in memory and on disk; the plan above is read again for lost ones."""
+
+    def __init__(self, arcs: DataFrame, hub_arcs: int | None = None):
+        self.spark, most = arcs.sparkSession, hub_arcs or HUB_ARCS
+        degrees = arcs.groupBy("src").agg(F.count("*").alias("_d"))
+        self.count, largest = degrees.agg(F.coalesce(F.sum("_d"), F.lit(0)), F.coalesce(F.max("_d"), F.lit(0))).first()
+        parts = arc_partitions(self.count, self.spark.sparkContext.defaultParallelism)
+        self.hubs: DataFrame | None = None
+        if largest > most:
+            # At most count / most rows: the share of sources with so many arcs.
+            self.hubs = stage(degrees.where(F.col("_d") > most).select("src", F.ceil(F.col("_d") / most).cast("int").alias("_slices")), "hubs")
+            sliced = self._with_slices(arcs).withColumn("_slice", F.pmod(F.xxhash64("dst"), F.col("_slices")).cast("int")).drop("_slices")
+            self.table = sliced.repartition(parts, "src", "_slice").persist()
+        else:
+            self.table = arcs.repartition(parts, "src").persist()
+
+    def _with_slices(self, rows: DataFrame) -> DataFrame:
+        near = F.broadcast(self.hubs) if small_enough(self.hubs, BROADCAST_ROWS) else self.hubs
+        return rows.join(near, "src", "left").withColumn("_slices", F.coalesce("_slices", F.lit(1)))
+
+    def met_by(self, frontier: DataFrame) -> DataFrame:
+        """Rows of ``frontier`` (src, ...) joined with their arcs."""
+        if self.hubs is None:
+            return frontier.join(self.table, "src")
+        copies = self._with_slices(frontier).withColumn("_slice", F.explode(F.sequence(F.lit(0), F.col("_slices") - 1))).drop("_slices")
+        return copies.join(self.table, ["src", "_slice"]).drop("_slice")
+
+    def free(self) -> None:
+        self.table.unpersist()
 
 
 class _Whole:
     """The state as one table that each step writes anew: for states up to REWRITE_ROWS, where a job costs more than the rows."""
 
-    def __init__(self, state: DataFrame, columns: list[str]):
-        self.table, self.columns, self.past = state, columns, []
+    def __init__(self, state: DataFrame, columns: list[str], scratch: Scratch):
+        self.table, self.columns, self.scratch = state, columns, scratch
         self.touched = state
 
-    def step(self, program: VertexProgram, inbox: DataFrame) -> DataFrame:
-        met = self.table.select(*self.columns).join(inbox, F.col("id") == F.col("dst"), "left")
-        path = new_path(self.table.sparkSession, "state")
-        self.table = self.touched = stage(met.select(*_updated(program, self.columns)), "state", path)
-        self.past.append(path)
-        for old in self.past[:-2]:
-            drop_path(self.table.sparkSession, old)
-        del self.past[:-2]
+    def step(self, program: VertexProgram, inbox: DataFrame, known: dict[str, Column]) -> DataFrame:
+        met = self.table.select(*self.columns).join(inbox, F.col("id") == F.col("dst"), "left").withColumns(known)
+        self.table = self.touched = self.scratch.stage(met.select(*_updated(program, self.columns)), "state")
         return self.table
 
     def values(self) -> DataFrame:
@@ -106,8 +152,8 @@ class _Overlaid:
     neither shuffles nor writes the whole state.
     """
 
-    def __init__(self, state: DataFrame, columns: list[str], rows: int):
-        self.base, self.columns, self.rows = state, columns, rows
+    def __init__(self, state: DataFrame, columns: list[str], rows: int, scratch: Scratch):
+        self.base, self.columns, self.rows, self.scratch = state, columns, rows, scratch
         self.overlay: DataFrame | None = None
         self.touched = state
 
@@ -117,8 +163,8 @@ class _Overlaid:
             return base
         return base.join(self.overlay.select("id"), "id", "left_anti").unionByName(self.overlay.select(*self.columns))
 
-    def step(self, program: VertexProgram, inbox: DataFrame) -> DataFrame:
-        inbox = stage(inbox, "inbox")
+    def step(self, program: VertexProgram, inbox: DataFrame, known: dict[str, Column]) -> DataFrame:
+        inbox = self.scratch.stage(inbox, "inbox")
         few = small_enough(inbox, BROADCAST_ROWS)
         near = F.broadcast(inbox) if few else inbox
         rows = self.base.select(*self.columns, F.lit(0).alias("_age")).join(near, F.col("id") == F.col("dst"))
@@ -127,13 +173,13 @@ class _Overlaid:
             rows = rows.unionByName(newer)
             last = rows.groupBy("id").agg(F.max_by(F.struct(*[c for c in rows.columns if c != "id"]), "_age").alias("_r"))
             rows = last.select("id", *[F.col("_r")[c].alias(c) for c in rows.columns if c not in ("id", "_age")])
-        self.touched = stage(rows.select(*_updated(program, self.columns)), "touched")
+        self.touched = self.scratch.stage(rows.withColumns(known).select(*_updated(program, self.columns)), "touched")
         kept = self.touched.select(*self.columns)
         if self.overlay is not None:
             kept = self.overlay.join(self.touched.select("id"), "id", "left_anti").unionByName(kept)
-        self.overlay = stage(kept, "overlay")
+        self.overlay = self.scratch.stage(kept, "overlay")
         if self.overlay.count() * 8 > self.rows:
-            self.base, self.overlay = stage(self._latest(), "base"), None
+            self.base, self.overlay = self.scratch.stage(self._latest(), "base"), None
         return self.touched
 
     def values(self) -> DataFrame:
@@ -146,70 +192,124 @@ def _updated(program: VertexProgram, columns: list[str]) -> list[Column]:
     return [*[program.update.get(c, F.col(c)).alias(c) for c in columns], active.alias("active"), F.coalesce("_raw", F.lit(0)).alias("_raw"), mail.cast("int").alias("_got")]
 
 
+def _mutated(graph: Graph, m: Mutation) -> Graph:
+    """The graph after a mutation; a vertex or arc that is there already is not added again."""
+    vertices, arcs = graph.vertices, graph.edges
+    if m.delete_arcs is not None:
+        arcs = arcs.join(m.delete_arcs.select("src", "dst").distinct(), ["src", "dst"], "left_anti").select(*arcs.columns)
+    if m.add_arcs is not None:
+        new = m.add_arcs.dropDuplicates(["src", "dst"]).join(arcs.select("src", "dst"), ["src", "dst"], "left_anti")
+        arcs = arcs.unionByName(new.select(*arcs.columns))
+    if m.add_vertices is not None:
+        new = m.add_vertices.dropDuplicates(["id"]).join(vertices.select("id"), "id", "left_anti")
+        vertices = vertices.unionByName(new, allowMissingColumns=True)
+    if m.delete_vertices is not None:
+        gone = m.delete_vertices.select("id").distinct()
+        vertices = vertices.join(gone, "id", "left_anti").select(*vertices.columns)
+        for end in ("src", "dst"):
+            arcs = arcs.join(gone.withColumnRenamed("id", end), end, "left_anti").select(*graph.edges.columns)
+    return replace(graph, vertices=stage(vertices, "vertices"), edges=stage(arcs, "arcs"))
+
+
+def _carried(store, program: VertexProgram, graph: Graph, m: Mutation) -> DataFrame:
+    """State rows (with active) of the vertices of the mutated graph; new arcs wake both ends."""
+    awake = store.touched.where("active").select("id")
+    if m.add_arcs is not None:
+        awake = awake.unionAll(m.add_arcs.select(F.col("src").alias("id"))).unionAll(m.add_arcs.select(F.col("dst").alias("id")))
+    old = store.values()
+    new = graph.vertices.join(old.select("id"), "id", "left_anti").select(*graph.vertices.columns)
+    awake = awake.distinct().withColumn("_awake", F.lit(True))
+    kept = old.join(graph.vertices.select("id"), "id", "left_semi").withColumn("active", F.lit(False))
+    rows = kept.unionByName(program.start(new).select(*kept.columns)).join(awake, "id", "left")
+    return stage(rows.select(*old.columns, (F.col("active") | F.coalesce("_awake", F.lit(False))).alias("active")), "mutated")
+
+
 def run_supersteps(
     graph: Graph,
     program: VertexProgram,
     *,
-    max_steps: int = 10_000,
+    max_steps: int | None = None,
     combiner: bool = True,
     pruned: bool = True,
     resume_from: str | None = None,
     checkpoint_to: str | None = None,
     checkpoint_every: int = 0,
-    mutate: Callable[[int, Graph], Graph] | None = None,
+    mutate: Callable[[dict], Mutation | None] | None = None,
     rewrite_rows: int | None = None,
+    arcs: DealtArcs | None = None,
 ) -> RunResult:
-    """Run to silence, to ``program.finished`` or to ``max_steps``.
+    """Run to silence or to ``program.finished``.  ``max_steps`` is for those who want fewer: ``RunResult.finished`` says whether the run got to its end.
 
     ``combiner=False`` sends every message to its target before they are combined; ``pruned=False`` lets all
     vertices send in every step (the plain profile).  With ``checkpoint_every`` the state and its step go to
-    ``checkpoint_to``; ``resume_from`` starts there.  ``mutate`` may replace the graph between steps.  Aggregates
-    of a program run over the vertices that a step has written.
+    ``checkpoint_to``; ``resume_from`` starts there.  ``mutate`` gets the trace row of each step and may return a
+    ``Mutation``.  ``arcs`` are dealt arcs of an earlier run on the same graph; targets that are no vertices of
+    this run get no mail.
     """
     began = time.time()
     spark = graph.vertices.sparkSession
-    arcs, _ = dealt_arcs(graph)
-    held = [arcs]
-    step, trace = 0, []
+    own = arcs is None
+    arcs = DealtArcs(graph.edges) if own else arcs
+    scratch = Scratch(spark)
+    step, trace, done = 0, [], False
+    before: dict = {}
     if resume_from is not None:
         state = spark.read.parquet(f"{resume_from}/state")
-        step = json.loads(spark.read.text(f"{resume_from}/manifest").first()[0])["step"]
+        manifest = json.loads(spark.read.text(f"{resume_from}/manifest").first()[0])
+        step, before, done = manifest["step"], manifest["last"], manifest["done"]
     else:
-        state = stage(program.start(graph.vertices), "state")
+        state = stage(program.start(graph.vertices), "start")
     columns = [c for c in state.columns if c not in ("active", "_raw", "_got")]
     most = REWRITE_ROWS if rewrite_rows is None else rewrite_rows
-    whole = program.all_receive or not pruned or small_enough(state, most)
-    store = _Whole(state, columns) if whole else _Overlaid(state, columns, state.count())
+
+    def kept(rows: DataFrame):
+        nonlocal n
+        n = rows.count()
+        whole = program.all_receive or not pruned or n <= most
+        return _Whole(rows, columns, scratch) if whole else _Overlaid(rows, columns, n, scratch)
+
+    n = 0
+    store = kept(state)
+    if not before:
+        first = state.agg(F.count_if("active").alias("active"), *[c.alias(k) for k, c in program.aggregates.items()]).first()
+        before = {"step": 0, **first.asDict()}
     loaded = time.time()
     try:
-        while step < max_steps:
+        while not done and (max_steps is None or step < max_steps):
             t = time.time()
             step += 1
+            known = {"_step": F.lit(step), "_n": F.lit(n).cast("long"), "_active": F.lit(before["active"]).cast("long"), **{f"_agg_{k}": F.lit(before[k]) for k in program.aggregates}}
             frontier = store.touched.where("active") if pruned else store.values()
-            sent = program.emit(frontier.select(F.col("id").alias("src"), *[c for c in columns if c != "id"]).join(arcs, "src"))
+            sent = program.emit(arcs.met_by(frontier.select(F.col("id").alias("src"), *[c for c in columns if c != "id"])).withColumns(known))
             if not combiner:
                 sent = sent.repartition("dst")
             inbox = sent.groupBy("dst").agg(F.count("*").alias("_raw"), *[c.alias(k) for k, c in program.combine.items()])
-            written = store.step(program, inbox)
+            written = store.step(program, inbox, known)
             got = written.agg(F.count_if("active").alias("active"), F.sum("_raw").alias("raw"), F.sum("_got").alias("got"), *[c.alias(k) for k, c in program.aggregates.items()]).first()
-            trace.append({"step": step, "active": got["active"], "msgs_raw": got["raw"] or 0, "msgs_combined": (got["got"] if combiner else got["raw"]) or 0, "seconds": time.time() - t} | {k: got[k] for k in program.aggregates})
+            now = {"step": step, "active": got["active"], "msgs_raw": got["raw"] or 0, "msgs_combined": (got["got"] if combiner else got["raw"]) or 0} | {k: got[k] for k in program.aggregates}
+            change = mutate(now) if mutate is not None else None
+            if change is not None:
+                graph = _mutated(graph, change)
+                state = _carried(store, program, graph, change)
+                if own:
+                    arcs.free()
+                arcs, own = DealtArcs(graph.edges), True
+                store = kept(state)
+                now["active"] = state.where("active").count()
+            done = program.finished(now, before) if program.finished else not now["active"]
+            trace.append(now | {"n": n, "seconds": time.time() - t})
+            before = now
             if checkpoint_every and step % checkpoint_every == 0:
-                flags = written.where("active").select("id", "active")
-                store.values().join(flags, "id", "left").withColumn("active", F.coalesce("active", F.lit(False))).write.mode("overwrite").parquet(f"{checkpoint_to}/state")
-                spark.range(1).select(F.lit(json.dumps({"step": step}))).write.mode("overwrite").text(f"{checkpoint_to}/manifest")
-            if (program.finished and program.finished(trace[-1])) or (not program.finished and not got["active"]):
-                break
-            if mutate is not None:
-                graph = mutate(step, graph)
-                arcs, _ = dealt_arcs(graph)
-                held.append(arcs)
+                _save(store, checkpoint_to, {"step": step, "last": before, "done": done})
     finally:
-        for a in held:
-            a.unpersist()
-    return RunResult(store.values(), step, trace, {"load": loaded - began, "compute": time.time() - loaded})
-
+        if own:
+            arcs.free()
+    return RunResult(store.values(), step, trace, {"load": loaded - began, "compute": time.time() - loaded}, done)
 
-def run_blocks(block_graph: Graph, program: VertexProgram, **kw) -> RunResult:
-    """Block mode: the same supersteps on the block graph, whose vertices are blocks."""
-    return run_supersteps(block_graph, program, **kw)
 
+def _save(store, path: str, manifest: dict) -> None:
+    """State, then the manifest that makes it count."""
+    flags = store.touched.where("active").select("id", "active")
+    spark = flags.sparkSession
+    store.values().join(flags, "id", "left").withColumn("active", F.coalesce("active", F.lit(False))).write.mode("overwrite").parquet(f"{path}/state")
+    spark.range(1).select(F.lit(json.dumps(manifest))).write.mode("overwrite").text(f"{path}/manifest")

@@ -8,8 +8,9 @@ from pyspark.sql import functions as F
 from cellgraph.model import Blocks, Graph
 from cellgraph.operators import baselines, components, partition, paths, placement, rank
 from cellgraph.operators.partition import CellParams
-from cellgraph.runtime.hybrid import HybridProgram, relax_block
-from cellgraph.runtime.supersteps import run_supersteps
+from cellgraph.runtime import supersteps
+from cellgraph.runtime.hybrid import block_store, bounded_blocks, run_hybrid, shortest_inside
+from cellgraph.runtime.supersteps import DealtArcs, Mutation, run_supersteps
 
 
 def make(spark, arcs, vertices=None, directed=False, weights=None):
@@ -92,7 +93,7 @@ def test_random_graphs_agree(spark):
     want = values(paths.shortest_paths(g, 0).values, "id", "dist")
     assert values(paths.shortest_paths(g, 0, "hybrid", b).values, "id", "dist") == want
     seeds = lambda a: a.where("id = 0").select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.lit(0.0).alias("a"), F.lit(-1).alias("b"))
-    other = baselines.run_partition_centric(g, HybridProgram(relax_block), seeds, 4, "weight").values
+    other = baselines.run_partition_centric(g, shortest_inside(), seeds, 4, "weight").values
     assert {k: (None if v == float("inf") else v) for k, v in values(other, "id", "a").items()} == want
     cc = values(components.components(g).values, "id", "component")
     assert values(components.components(g, "block", b).values, "id", "component") == cc
@@ -175,22 +176,141 @@ def test_competitors(spark):
     cut = lambda b: placement.cut_profile(placement.localize(g, b, b.sizes().withColumn("worker", F.col("block").cast("int")))).first().cut_blocks
     assert cut(baselines.multilevel_partition(g, 2)) == 2
     assert baselines.ldg_partition(g, 2).sizes().agg(F.max("size")).first()[0] <= 4
-    blocks, log = baselines.coarsen_partition(g, 2, target=3)
-    assert log and blocks.assign.count() == 6
+    coarse = baselines.coarsen_partition(g, 2, target=3)
+    assert coarse.log and coarse.blocks.assign.count() == 6 and [k for k, _ in coarse.blocks.seconds] == ["coarsen", "partition", "uncoarsen", "recode"]
+    assert sorted(r.new_id for r in coarse.ids.collect()) == list(range(6))
     with pytest.raises(ValueError):
         baselines.multilevel_partition(g, 2, max_arcs=3)
+    grid = make(spark, [(10 * y + x, 10 * y + x + 1) for y in range(10) for x in range(9)] + [(10 * y + x, 10 * y + 10 + x) for y in range(9) for x in range(10)])
+    parts = baselines.multilevel_partition(grid, 4)
+    assert parts.sizes().agg(F.max("size")).first()[0] <= 30 and cut_arcs(grid, parts) <= 2 * 40 < cut_arcs(grid, Blocks(grid.vertices.selectExpr("id", "id % 4 AS block")))
+
+
+def cut_arcs(g, b):
+    return components.route(g, b.assign).where("src_block <> dst_block").count()
+
+
+def test_unconnected_blocks_are_refused(spark):
+    g, b = make(spark, [(0, 1), (2, 3)]), blocks_of(spark, [{0, 1, 2, 3}])
+    for run in (lambda: components.components(g, "block", b), lambda: paths.shortest_paths(g, 0, "hybrid", b), lambda: paths.reachable(g, 0, 3, "hybrid", b), lambda: rank.delta_pagerank(g, "hybrid", b)):
+        with pytest.raises(ValueError, match="not connected"):
+            run()
+    cut = partition.partition_with(g, lambda h: b)
+    assert values(cut.assign, "id", "block") == {0: 0, 1: 0, 2: 2, 3: 2} and cut.connected
     with pytest.raises(ValueError):
-        partition.require_connected(make(spark, [(0, 1), (2, 3)]), blocks_of(spark, [{0, 1, 2, 3}]))
+        partition.partition_with(g, lambda h: Blocks(b.assign.where("id < 3")))
+
+
+def test_splitting_in_memory_and_by_supersteps_agree(spark):
+    rng = random.Random(5)
+    arcs = [(a, b) for a, b in ((rng.randrange(80), rng.randrange(80)) for _ in range(70)) if a != b]
+    g = make(spark, arcs, range(80))
+    assign = g.vertices.selectExpr("id", "id % 3 AS block")
+    want = values(partition.split_disconnected(g, assign).assign, "id", "block")
+    assert values(partition.split_disconnected(g, assign, most=5).assign, "id", "block") == want
+    assert values(partition.split_disconnected(g, assign, most=0).assign, "id", "block") == want
+
 
+def test_auto_mode(spark):
+    g = make(spark, [(i, i + 1) for i in range(30)])
+    b = partition.cell_partition(g, CellParams(p_samp=0.2, delta_max=4, p_max=0.5))
+    assert set(values(components.components(g, "auto", b).values, "id", "component").values()) == {0}
+    assert values(paths.shortest_paths(g, 0, "auto", b).values, "id", "dist")[30] == 30
 
-def test_checkpoint_and_mutation(spark, tmp_path):
+
+def test_checkpoint_and_limits(spark, tmp_path):
     g = make(spark, [(i, i + 1) for i in range(6)])
-    run_supersteps(g, components.min_label(), max_steps=2, checkpoint_to=str(tmp_path / "c"), checkpoint_every=2)
+    first = run_supersteps(g, components.min_label(), max_steps=2, checkpoint_to=str(tmp_path / "c"), checkpoint_every=2)
+    assert not first.finished
     run = run_supersteps(g, components.min_label(), resume_from=str(tmp_path / "c"))
-    assert set(values(run.values, "id", "label").values()) == {0} and run.trace[0]["step"] == 3
-    cut = lambda step, h: Graph(h.vertices, h.edges.where("least(src, dst) <> 3")) if step == 1 else h
-    got = values(run_supersteps(g, components.min_label(), mutate=cut).values, "id", "label")
-    assert got[3] == 0 and got[4] != 0
+    assert set(values(run.values, "id", "label").values()) == {0} and run.trace[0]["step"] == 3 and run.finished
+    part = rank.pagerank(g, tol=1e-6, max_steps=3, checkpoint_to=str(tmp_path / "r"), checkpoint_every=3)
+    rest = rank.pagerank(g, tol=1e-6, resume_from=str(tmp_path / "r"))
+    whole = rank.pagerank(g, tol=1e-6)
+    assert not part.finished and rest.steps == whole.steps
+    assert values(rest.values, "id", "pr") == pytest.approx(values(whole.values, "id", "pr"))
+
+
+def test_hybrid_resumes_and_reports_its_limit(spark, tmp_path):
+    g = make(spark, [(i, i + 1) for i in range(40)], weights=[1 + i % 4 for i in range(40)])
+    b = blocks_of(spark, [set(range(i, min(i + 3, 41))) for i in range(0, 41, 3)])
+    want = paths.shortest_paths(g, 0, "hybrid", b)
+    part = paths.shortest_paths(g, 0, "hybrid", b, max_steps=7, checkpoint_to=str(tmp_path / "h"), checkpoint_every=7)
+    rest = paths.shortest_paths(g, 0, "hybrid", b, resume_from=str(tmp_path / "h"))
+    assert want.finished and not part.finished and rest.finished and rest.steps == want.steps and rest.trace[0]["step"] == 8
+    assert values(rest.values, "id", "dist") == values(want.values, "id", "dist") == values(paths.shortest_paths(g, 0).values, "id", "dist")
+
+
+def test_cells_resume_behind_the_rounds_that_are_kept(spark, sf, tmp_path):
+    from cellgraph.sources.standins import road_orders
+
+    g, params, path = road_orders(spark, sf), CellParams(p_samp=0.02, delta_max=4, b_max=60, p_max=0.3), str(tmp_path / "cells")
+    want = partition.cell_partition(g, params, checkpoint_to=path)
+    import shutil
+
+    last = max(r["round"] for r in want.rounds)
+    assert last > 1
+    shutil.rmtree(f"{path}/report={last:04d}")  # as if the job had died in its last round
+    got = partition.cell_partition(g, params, checkpoint_to=path)
+    assert got.rounds == want.rounds and values(got.assign, "id", "block") == values(want.assign, "id", "block")
+
+
+def test_mutation_between_steps(spark):
+    g = make(spark, [(i, i + 1) for i in range(7)] + [(20, 21)])
+    rows = lambda pairs: spark.createDataFrame([(a, b, 1.0) for a, b in pairs] + [(b, a, 1.0) for a, b in pairs], "src bigint, dst bigint, weight double")
+    ids = lambda *v: spark.createDataFrame([(x,) for x in v], "id bigint")
+    grow = lambda now: Mutation(add_vertices=ids(30), add_arcs=rows([(1, 20), (7, 30)])) if now["step"] == 3 else None
+    run = run_supersteps(g, components.min_label(), mutate=grow)
+    assert values(run.values, "id", "label") == dict.fromkeys([*range(8), 20, 21, 30], 0)
+    assert [r["n"] for r in run.trace][2:4] == [11, 11] and run.trace[0]["n"] == 10
+    shrink = lambda now: Mutation(delete_vertices=ids(3), delete_arcs=rows([(20, 21)])) if now["step"] == 1 else None
+    got = values(run_supersteps(g, components.min_label(), mutate=shrink).values, "id", "label")
+    assert 3 not in got and got[21] == 20 and got[2] == 0 and got[4] == 3 and got[7] == 3  # label 3 was known before 3 went
+
+
+def test_steps_know_the_run(spark):
+    """Step number, vertices, active vertices and aggregates of the step before are columns."""
+    start = lambda v: v.select("id", F.lit(0).cast("bigint").alias("seen"), F.lit(True).alias("active"))
+    program = supersteps.VertexProgram(
+        start, lambda s: s.select("dst", F.lit(1).alias("m")), {"got": F.sum("m")},
+        {"seen": F.col("_step") * 1000 + F.col("_n") * 100 + F.col("_active") * 10 + F.col("_agg_most")}, F.col("_step") < 3, {"most": F.max(F.col("seen") % 10)}, all_receive=True,
+    )
+    run = run_supersteps(make(spark, [(0, 1), (1, 2)]), program)
+    assert run.steps == 3 and set(values(run.values, "id", "seen").values()) == {3 * 1000 + 300 + 30}
+
+
+def test_hubs_are_dealt_in_slices(spark, monkeypatch):
+    g = make(spark, [(0, i) for i in range(1, 200)] + [(5, 300), (300, 301)])
+    arcs = DealtArcs(g.edges, hub_arcs=20)
+    at = {r[0]: r[1] for r in arcs.table.groupBy("src").agg(F.count_distinct("_slice")).collect()}
+    assert at[0] > 5 and at[5] == 1 and arcs.count == g.edges.count()
+    arcs.free()
+    want = values(components.components(g).values, "id", "component")
+    monkeypatch.setattr(supersteps, "HUB_ARCS", 20)
+    run = components.components(g)
+    assert values(run.values, "id", "component") == want
+    assert run.messages == components.components(g).messages
+
+
+def test_large_blocks_are_cut(spark):
+    g = make(spark, [(i, i + 1) for i in range(60)])
+    one = Blocks(g.vertices.selectExpr("id", "0L AS block"))
+    with pytest.raises(ValueError, match="arcs"):
+        block_store(g, one.assign, "weight", most=10)
+    cut = bounded_blocks(g, one, most=10)
+    assert cut.assign.count() == 61 and cut.sizes().count() > 5
+    seeds = cut.assign.where("id = 0").select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.lit(0.0).alias("a"), F.lit(-1).alias("b"))
+    run = run_hybrid(block_store(g, cut.assign, "weight"), shortest_inside(), seeds)
+    assert values(run.values, "id", "a") == {i: float(i) for i in range(61)}
+
+
+def test_gather_apply_scatter_programs(spark):
+    g = make(spark, [(0, 1), (1, 2), (0, 2), (2, 3), (5, 6)], weights=[1, 1, 5, 2, 1], directed=True)
+    got = baselines.run_gas(g, baselines.gas_distances(0, F.col("weight")))
+    assert values(got.values, "id", "value") == values(paths.shortest_paths(g, 0).values, "id", "dist") and got.finished
+    shares = rank.with_shares(g)
+    got = baselines.run_gas(shares, baselines.gas_rank(6, 1e-7))
+    assert values(got.values, "id", "value") == pytest.approx(values(rank.pagerank(g, "drop", tol=1e-7).values, "id", "pr"), abs=1e-6)
 
 
 def test_loops_parallel_arcs_and_empty_graphs(spark):
