@@ -7,8 +7,12 @@ from pyspark.sql import functions as F
 
 from cellgraph.model import Blocks, Graph
 from cellgraph.operators.partition import CellParams, cell_partition, plane_partition
+from cellgraph.runtime.staging import small_enough
 from cellgraph.sources import standins
 
+#: Exact quantiles are taken of at most so many points.
+EXACT_ROWS = 5_000_000
+
 ROAD = """
  n AS (SELECT {key}::BIGINT AS id FROM {table}),
  w AS (SELECT ceil(sqrt(count(*)))::BIGINT AS w FROM n),
@@ -80,11 +84,21 @@ def graph(spark: SparkSession, sf_dir: str, name: str) -> Graph:
 _CELLS: dict[tuple, Blocks] = {}
 
 
-def cells(spark: SparkSession, sf_dir: str, name: str) -> Blocks:
-    """The cell partition of a stand-in, made once for each session: later jobs read what the first has written."""
-    key = (spark.sparkContext.applicationId, sf_dir, name, "cells")
-    if key not in _CELLS:
-        g = graph(spark, sf_dir, name)
+def _state_of(g: Graph) -> tuple:
+    """Name, length and time of the files that a graph is read from: tables that have changed are other tables."""
+    spark = g.vertices.sparkSession
+    path, conf, out = spark.sparkContext._jvm.org.apache.hadoop.fs.Path, spark.sparkContext._jsc.hadoopConfiguration(), []
+    for name in sorted({*g.vertices.inputFiles(), *g.edges.inputFiles()}):
+        s = path(name).getFileSystem(conf).getFileStatus(path(name))
+        out.append((name, s.getLen(), s.getModificationTime()))
+    return tuple(out)
+
+
+def cells(spark: SparkSession, sf_dir: str, name: str, fresh: bool = False) -> Blocks:
+    """The cell partition of a stand-in; jobs behind the partitioner read what it has written, as long as the tables are the same.  ``fresh`` runs it anyway."""
+    g = graph(spark, sf_dir, name)
+    key = (spark.sparkContext.applicationId, _state_of(g), name, "cells")
+    if fresh or key not in _CELLS:
         n = g.vertices.count()
         p = 0.05 if n <= 1000 else 0.01
         _CELLS[key] = cell_partition(g, CellParams.spatial(p) if name.startswith("road") else CellParams.small_diameter(p))
@@ -92,12 +106,11 @@ def cells(spark: SparkSession, sf_dir: str, name: str) -> Blocks:
 
 
 def planes(spark: SparkSession, sf_dir: str, name: str, nx: int = 4, ny: int = 4) -> Blocks:
-    key = (spark.sparkContext.applicationId, sf_dir, name, nx, ny)
+    g = graph(spark, sf_dir, name)
+    key = (spark.sparkContext.applicationId, _state_of(g), name, nx, ny)
     if key not in _CELLS:
-        b = plane_partition(graph(spark, sf_dir, name), 1.0, nx, ny, exact=True)
-        from cellgraph.runtime.staging import stage
-
-        _CELLS[key] = Blocks(stage(b.assign, "plane"), b.rounds)
+        # The SQL check cuts at exact quantiles; sketches are for tables that do not fit one buffer.
+        _CELLS[key] = plane_partition(g, 1.0, nx, ny, exact=small_enough(g.vertices, EXACT_ROWS))
     return _CELLS[key]
 
 
@@ -123,6 +136,74 @@ DISTANCES = """, sp(id, dist) USING KEY (id) AS (
  SELECT e.dst, min(n.dist + e.weight) FROM sp n JOIN a e ON e.src = n.id LEFT JOIN recurring.sp r ON r.id = e.dst WHERE n.dist + e.weight < coalesce(r.dist, 9223372036854775807) GROUP BY e.dst)"""
 
 
+def cc_steps_sql(vertices: str = "v", arcs: str = "a", table: str = "st") -> str:
+    """Table (step, id, label, changed, raw): the labels of every step of min-label, who changed, and the messages that came."""
+    return f""", {table}(step, id, label, changed, raw) AS (
+ SELECT 0, id, id, true, 0::BIGINT FROM {vertices} UNION ALL
+ SELECT s.step + 1, s.id, least(s.label, coalesce(m.heard, s.label)), coalesce(m.heard < s.label, false), coalesce(m.raw, 0)
+ FROM {table} s LEFT JOIN (SELECT e.dst, min(p.label) AS heard, count(*) AS raw FROM {table} p JOIN {arcs} e ON e.src = p.id WHERE p.changed GROUP BY e.dst) m ON m.dst = s.id
+ WHERE EXISTS (SELECT 1 FROM {table} WHERE changed))"""
+
+
+CC_STEPS = cc_steps_sql()
+STEP_TABLE = "SELECT step, count(*) FILTER (changed) AS active, sum(raw)::BIGINT AS msgs_raw, count(*) FILTER (raw > 0) AS msgs_combined FROM {table} WHERE step > 0 GROUP BY step"
+
+
+def cells_sql(p: float, delta_max: int, b_max: int | None = None, f: float = 2.0, gamma: float = 0.9, p_max: float = 0.1, seed: int = 7, small: float | None = None, directed: bool = False) -> str:
+    """Common tables of the cell partitioner over ``v`` and ``a`` with the portable sampler: f<i> (id, block, hop) the search of
+    round i, g<i> its cells, u<i> the vertices left behind it, w<i> whether it took place, cl (id, block) all
+    blocks, lo the leftovers.  ``small`` replaces ``p`` (and the largest cell) in graphs of up to 1,000 vertices.
+    """
+    pick = lambda x, y: str(x) if small is None else f"(CASE WHEN (SELECT n FROM n0) <= 1000 THEN {y} ELSE {x} END)"
+    arcs = "ua" if directed else "a"
+    both = ", ua AS MATERIALIZED (SELECT src, dst FROM a UNION SELECT dst, src FROM a)" if directed else ""
+    out, i, share, other = both + ", u0 AS MATERIALIZED (SELECT id FROM v), n0 AS MATERIALIZED (SELECT count(*) AS n FROM u0)", 1, p, small or p
+    while share <= p_max:
+        within = pick("true", str(other <= p_max).lower())
+        begins = "n > 0" if i == 1 else f"n > 0 AND n <= {gamma} * (SELECT n FROM n{i - 2}) AND {within} AND (SELECT yes FROM w{i - 1})"
+        limit = "" if b_max is None else f" WHERE block IN (SELECT block FROM f{i} GROUP BY block HAVING count(*) <= {pick(b_max, int(100 / (small or p)))})"
+        out += f""", w{i} AS MATERIALIZED (SELECT {begins} AS yes FROM n{i - 1}),
+ f{i}(id, block, hop) USING KEY (id) AS (
+  SELECT id, id, 0 FROM u{i - 1} WHERE (SELECT yes FROM w{i}) AND (31 * (id % 1000003) * (id % 1000003) + 7919 * (id % 1000003) + {104_729 * i + seed}) % 1000003 < {pick(int(share * 1_000_003), int(other * 1_000_003))} UNION
+  SELECT e.dst, min(n.block), min(n.hop) + 1 FROM f{i} n JOIN {arcs} e ON e.src = n.id SEMI JOIN u{i - 1} u ON u.id = e.dst LEFT JOIN recurring.f{i} r ON r.id = e.dst WHERE r.id IS NULL AND n.hop < {delta_max} GROUP BY e.dst),
+ g{i} AS MATERIALIZED (SELECT id, block FROM f{i}{limit}),
+ u{i} AS MATERIALIZED (SELECT id FROM u{i - 1} ANTI JOIN g{i} USING (id)), n{i} AS MATERIALIZED (SELECT count(*) AS n FROM u{i})"""
+        i, share, other = i + 1, share * f, other * f
+    found = "".join(f"SELECT id, block FROM g{j} UNION ALL " for j in range(1, i))
+    return out + f""", lv AS MATERIALIZED (SELECT id FROM u{i - 1}), lo(id, block) USING KEY (id) AS (SELECT id, id FROM lv UNION
+  SELECT e.dst, min(n.block) FROM lo n JOIN {arcs} e ON e.src = n.id JOIN recurring.lo r ON r.id = e.dst WHERE n.block < r.block GROUP BY e.dst), cl AS MATERIALIZED ({found}SELECT id, block FROM lo)"""
+
+
+def cells_report_sql(p: float, delta_max: int, f: float = 2.0, p_max: float = 0.1, small: float | None = None, **kw) -> str:
+    """The report of the rounds, behind ``cells_sql`` of the same arguments."""
+    out, i, share, other = cc_steps_sql("lv", "la", "ls"), 1, p, small or p
+    rows = []
+    while share <= p_max:
+        of = share if small is None else f"CASE WHEN (SELECT n FROM n0) <= 1000 THEN {other} ELSE {share} END"
+        sent = f"(SELECT count(*) FROM f{i} x JOIN a ON a.src = x.id SEMI JOIN u{i - 1} y ON y.id = a.dst WHERE x.hop < {delta_max})"
+        rows.append(f"SELECT {i} AS round, ({of})::DOUBLE AS p, (SELECT n FROM n{i - 1}) AS active, (SELECT count(*) FROM g{i}) AS assigned, (SELECT least({delta_max}, coalesce(max(hop), 0) + 1) FROM f{i})::INTEGER AS steps, {sent} AS messages WHERE (SELECT yes FROM w{i})")
+        i, share, other = i + 1, share * f, other * f
+    rows.append("SELECT 0, 0::DOUBLE, (SELECT count(*) FROM lv), (SELECT count(*) FROM lv), (SELECT max(step) FROM ls)::INTEGER, (SELECT sum(raw) FROM ls)::BIGINT WHERE EXISTS (SELECT 1 FROM lv)")
+    arcs = ", la AS MATERIALIZED (SELECT a.src, a.dst FROM a SEMI JOIN lv x ON x.id = a.src SEMI JOIN lv y ON y.id = a.dst)"
+    return arcs + out + " " + " UNION ALL ".join(rows)
+
+
+def stand_in_cells(name: str) -> dict:
+    """Arguments of ``cells_sql`` for the cells that ``cells`` makes of a stand-in."""
+    return {"p": 0.01, "small": 0.05, "delta_max": 50 if name.startswith("road") else 10, "b_max": None if name.startswith("road") else 10_000, "directed": name in ("web_host", "handoff_graph")}
+
+
+def ldg_sql(k: int, table: str = "lp") -> str:
+    """Table (id, block) of the streaming greedy over ``v`` and ``a`` in id order."""
+    return f""", lb AS (SELECT src, dst FROM a WHERE src <> dst UNION SELECT dst, src FROM a WHERE src <> dst), li AS (SELECT id, row_number() OVER (ORDER BY id) AS i FROM v), lc AS (SELECT greatest(1.0::DOUBLE, count(*)::DOUBLE / {k}) AS cap FROM v),
+ ln AS MATERIALIZED (SELECT x.i, coalesce(list(y.i) FILTER (y.i IS NOT NULL), []) AS nb FROM li x LEFT JOIN lb ON lb.src = x.id LEFT JOIN li y ON y.id = lb.dst GROUP BY x.i),
+ lr(i, place, loads) AS (SELECT 0::BIGINT, []::BIGINT[], list_transform(range({k}), lambda w: 0::BIGINT) UNION ALL
+  SELECT i, list_append(place, b), list_transform(loads, lambda x, j: CASE WHEN j = b + 1 THEN x + 1 ELSE x END) FROM (
+   SELECT n.i, r.place, r.loads, -(list_max(list_transform(range({k}), lambda w: {{'s': len(list_filter(n.nb, lambda j: r.place[j] = w)) * (1 - r.loads[w + 1] / c.cap), 'l': -r.loads[w + 1], 'w': -w}})))['w'] AS b
+   FROM lr r JOIN ln n ON n.i = r.i + 1 CROSS JOIN lc c)),
+ lf AS MATERIALIZED (SELECT place FROM lr ORDER BY i DESC LIMIT 1), {table} AS MATERIALIZED (SELECT id, place[i] AS block FROM li, lf)"""
+
+
 def rank_sql(steps: int, sinks: str) -> str:
     """Common tables nv, od, r0 ... r<steps> (id, pr)."""
     out = ", nv AS (SELECT count(*)::DOUBLE AS n FROM v), od AS (SELECT v.id, count(a.src) AS d FROM v LEFT JOIN a ON a.src = v.id GROUP BY v.id), r0 AS (SELECT id, 1 / n AS pr FROM v, nv)"

@@ -10,20 +10,27 @@ from cellgraph.operators.partition import host_partition
 from cellgraph.queries.common import (
     COMPONENTS,
     DISTANCES,
+    GREEDY,
     HOPS,
     ROAD_SOURCE,
+    CC_STEPS,
+    STEP_TABLE,
     block_rank_sql,
+    cc_steps_sql,
     cells,
+    cells_sql,
     graph,
+    ldg_sql,
     least,
     local_rank_sql,
     planes,
     rank_sql,
     road_source,
     sql,
+    stand_in_cells,
 )
 from cellgraph.queries.registry import query
-from cellgraph.runtime.hybrid import HybridProgram, relax_block
+from cellgraph.runtime.hybrid import shortest_inside
 from cellgraph.runtime.staging import stage
 
 STATS = "SELECT count(*) AS vertices, sum(d)::BIGINT AS arcs, round(avg(d), 6) AS avg_degree, max(d) AS max_degree, count(*) FILTER (d = 0) AS sinks FROM (SELECT v.id, count(a.src) AS d FROM v LEFT JOIN a ON a.src = v.id GROUP BY v.id)"
@@ -96,7 +103,7 @@ def cc_entity_gas(spark, sf):
 def cc_entity_partition_centric(spark, sf):
     g = graph(spark, sf, "entity_graph")
     seeds = lambda assign: assign.select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.col("id").cast("double").alias("a"), F.lit(0).alias("b"))
-    run = baselines.run_partition_centric(g, HybridProgram(baselines.least_label_block), seeds, 8)
+    run = baselines.run_partition_centric(g, baselines.least_label_inside(), seeds, 8)
     return run.values.select("id", F.col("a").cast("long").alias("component"))
 
 
@@ -105,20 +112,28 @@ def _runs(spark, sf, name):
     return components.components(g), components.components(g, "block", cells(spark, sf, name))
 
 
-@query("cc_step_trace")
+BLOCK_STEPS = ", bv AS MATERIALIZED (SELECT DISTINCT block AS id FROM cl), ba AS MATERIALIZED (SELECT DISTINCT x.block AS src, y.block AS dst FROM a JOIN cl x ON x.id = a.src JOIN cl y ON y.id = a.dst WHERE x.block <> y.block)" + cc_steps_sql("bv", "ba", "sb")
+BOTH = lambda name: sql(name, CC_STEPS + cells_sql(**stand_in_cells(name)) + BLOCK_STEPS)
+
+
+@query("cc_step_trace", BOTH("entity_graph") + f" SELECT *, 'vertex' AS mode FROM ({STEP_TABLE.format(table='st')}) UNION ALL SELECT *, 'block' AS mode FROM ({STEP_TABLE.format(table='sb')})")
 def cc_step_trace(spark, sf):
     """Messages and active vertices of every step, in both modes."""
     v, b = _runs(spark, sf, "entity_graph")
     return v.step_table(spark).withColumn("mode", F.lit("vertex")).unionByName(b.step_table(spark).withColumn("mode", F.lit("block"))).drop("seconds")
 
 
-@query("cc_message_ratio")
+RATIO = """ SELECT '{g}' AS graph, vs::INTEGER AS vertex_steps, bs::INTEGER AS block_steps, vm::BIGINT AS vertex_messages, bm::BIGINT AS block_messages, round(vm / greatest(bm, 1e-9), 6) AS ratio, bm < vm AS block_sends_less
+ FROM (SELECT max(step) AS vs, sum(raw) AS vm FROM st) CROSS JOIN (SELECT max(step) AS bs, sum(raw) AS bm FROM sb)"""
+
+
+@query("cc_message_ratio", " UNION ALL ".join(f"SELECT * FROM ({BOTH(g)}{RATIO.format(g=g)})" for g in ("entity_graph", "copurchase_graph")))
 def cc_message_ratio(spark, sf):
     """Steps and messages of vertex mode against block mode on a skewed and a dense graph."""
     rows = []
     for name in ("entity_graph", "copurchase_graph"):
         v, b = _runs(spark, sf, name)
-        rows.append((name, v.steps, b.steps, v.messages["msgs_raw"], b.messages["msgs_raw"], placement.compare_runs(v, b)["messages"], b.messages["msgs_raw"] < v.messages["msgs_raw"]))
+        rows.append((name, v.steps, b.steps, v.messages["msgs_raw"], b.messages["msgs_raw"], round(placement.compare_runs(v, b)["messages"], 6), b.messages["msgs_raw"] < v.messages["msgs_raw"]))
     return spark.createDataFrame(rows, "graph string, vertex_steps int, block_steps int, vertex_messages bigint, block_messages bigint, ratio double, block_sends_less boolean")
 
 
@@ -144,7 +159,7 @@ def sssp_road_hybrid_plane(spark, sf):
 def sssp_road_partition_centric(spark, sf):
     s = road_source(spark, sf, "road_parts")
     seeds = lambda assign: assign.where(F.col("id") == s).select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.lit(0.0).alias("a"), F.lit(-1).alias("b"))
-    run = baselines.run_partition_centric(graph(spark, sf, "road_parts"), HybridProgram(relax_block), seeds, 2, "weight")
+    run = baselines.run_partition_centric(graph(spark, sf, "road_parts"), shortest_inside(), seeds, 2, "weight")
     return run.values.select("id", F.when(F.col("a") < float("inf"), F.col("a")).alias("dist"))
 
 
@@ -249,35 +264,61 @@ def rank_materialised_sinks(spark, sf):
     return _rounded(rank.pagerank(graph(spark, sf, "web_anchor"), "materialize", 10).values)
 
 
-@query("rank_converged")
+def converged_sql(sinks: str) -> str:
+    """Table rk (step, id, d, pr, top, quiet): rank to one step behind the one that met the stop rule."""
+    lost = "x.lost / n" if sinks == "aggregate" else "0"
+    return f""", nv AS (SELECT count(*)::DOUBLE AS n FROM v), od AS MATERIALIZED (SELECT v.id, count(a.src) AS d FROM v LEFT JOIN a ON a.src = v.id GROUP BY v.id),
+ rk(step, id, d, pr, top, quiet) AS (SELECT 0, id, d, 1 / n, NULL::DOUBLE, false FROM od, nv UNION ALL
+ SELECT r.step + 1, r.id, r.d, r.now, max(abs(r.now - r.pr) * r.n) OVER (), r.was
+ FROM (SELECT k.step, k.id, k.d, k.pr, n, coalesce(k.top < 0.01, false) AS was, 0.15 / n + 0.85 * (coalesce(s.got, 0) + {lost}) AS now FROM rk k CROSS JOIN nv CROSS JOIN (SELECT coalesce(sum(pr) FILTER (d = 0), 0) AS lost FROM rk) x
+   LEFT JOIN (SELECT a.dst, sum(p.pr / p.d) AS got FROM rk p JOIN a ON a.src = p.id GROUP BY a.dst) s ON s.dst = k.id WHERE NOT k.quiet) r)"""
+
+
+@query("rank_converged", sql("web_host", converged_sql("aggregate") + " SELECT id, round(pr, 8) AS pr, step AS steps FROM rk WHERE step = (SELECT max(step) FROM rk)"))
 def rank_converged(spark, sf):
     """Ranks at the stop rule, with the number of steps."""
     run = rank.pagerank(graph(spark, sf, "web_host"))
     return _rounded(run.values).withColumn("steps", F.lit(run.steps))
 
 
+@query("rank_converged_cells_start", sql("web_host", converged_sql("aggregate") + " SELECT id, round(pr, 2) AS pr FROM rk WHERE step = (SELECT max(step) FROM rk)"))
+def rank_converged_cells_start(spark, sf):
+    """Ranks at the stop rule from the block-structured start on cells: the same fixpoint, to the digits that the rule settles."""
+    run = rank.block_pagerank(graph(spark, sf, "web_host"), cells(spark, sf, "web_host"))
+    return run.values.select("id", F.round("pr", 2).alias("pr"))
+
+
 @query("rank_loss_by_step", sql("web_url", rank_sql(10, "drop") + " " + " UNION ALL ".join(f"SELECT {i} AS step, round(1 - sum(pr), 6) AS loss FROM r{i}" for i in range(1, 11))))
 def rank_loss_by_step(spark, sf):
     run = rank.pagerank(graph(spark, sf, "web_url"), "drop", 10)
     return spark.createDataFrame([(r["step"], float(r["total"])) for r in run.trace], "step int, total double").select("step", F.round(1 - F.col("total"), 6).alias("loss"))
 
 
-@query("rank_loss_converged")
+@query("rank_loss_converged", " UNION ALL ".join("SELECT * FROM (" + sql(g, converged_sql("drop") + f" SELECT '{g}' AS graph, step AS steps, round(1 - sum(pr), 6) AS loss, round(count(*) FILTER (d = 0) / count(*), 6) AS sink_share FROM rk WHERE step = (SELECT max(step) FROM rk) GROUP BY step") + ")" for g in ("web_anchor", "web_url", "web_host")))
 def rank_loss_converged(spark, sf):
     """Loss of the lossy variant at the stop rule, its steps, and the share of sinks, on three web graphs."""
     rows = []
     for name in ("web_anchor", "web_url", "web_host"):
         g = graph(spark, sf, name)
         run = rank.pagerank(g, "drop")
-        rows.append((name, run.steps, float(1 - run.trace[-1]["total"]), float(rank.sink_share(g).first()["share"])))
+        rows.append((name, run.steps, round(float(1 - run.trace[-1]["total"]), 6) + 0.0, float(rank.sink_share(g).first()["share"])))
     return spark.createDataFrame(rows, "graph string, steps int, loss double, sink_share double")
 
 
-@query("rank_placements")
+PLACED = {
+    "hash": ", bl AS (SELECT id, id % 64 AS block FROM v)",
+    "host": ", bl AS (SELECT id, block FROM hb)",
+    "cells": cells_sql(**stand_in_cells("web_host")) + ", bl AS (SELECT id, block FROM cl)",
+    "ldg": ldg_sql(4) + ", bl AS (SELECT id, block FROM lp)",
+}
+PLACE = ", sizes AS (SELECT block, count(*) AS size FROM bl GROUP BY block)" + GREEDY.format(k=4) + " SELECT count(*) AS messages, count(*) FILTER (x.worker <> y.worker) AS across FROM a JOIN bl p ON p.id = a.src JOIN placed x ON x.block = p.block JOIN bl q ON q.id = a.dst JOIN placed y ON y.block = q.block"
+
+
+@query("rank_placements", " UNION ALL ".join(f"SELECT '{m}' AS placement, * FROM ({sql('web_host', t + PLACE)})" for m, t in PLACED.items()))
 def rank_placements(spark, sf):
     """Messages of a rank step that cross workers when vertices lie by hash, by host, by cell and by streaming greedy."""
     g = graph(spark, sf, "web_host")
-    methods = {"hash": Blocks(g.vertices.select("id", F.pmod(F.xxhash64("id"), F.lit(64)).alias("block"))), "host": host_partition(g.vertices), "cells": cells(spark, sf, "web_host"), "ldg": baselines.ldg_partition(g, 4)}
+    methods = {"hash": Blocks(g.vertices.select("id", (F.col("id") % 64).alias("block"))), "host": host_partition(g.vertices), "cells": cells(spark, sf, "web_host"), "ldg": baselines.ldg_partition(g, 4)}
     rows = [(k, *placement.cut_profile(placement.localize(g, b, placement.assign_workers(b.sizes(), 4))).select("arcs", "cut_workers").first()) for k, b in methods.items()]
     return spark.createDataFrame(rows, "placement string, messages bigint, across bigint")
 

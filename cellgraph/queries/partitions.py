@@ -8,7 +8,7 @@ from cellgraph.model import Blocks
 from cellgraph.operators import baselines, partition, placement
 from cellgraph.operators.partition import CellParams, host_partition
 from cellgraph.operators.recode import recode_ids
-from cellgraph.queries.common import COMPONENTS, GREEDY, cells, graph, planes, sql
+from cellgraph.queries.common import COMPONENTS, GREEDY, cells, cells_report_sql, cells_sql, graph, ldg_sql, planes, sql, stand_in_cells
 from cellgraph.queries.registry import query
 from cellgraph.runtime.staging import new_path, stage
 from cellgraph.sources.standins import pages, vector_plane
@@ -28,13 +28,16 @@ def voronoi_fixed_sources(spark, sf):
 
 def _profile(name):
     def run(spark, sf):
-        return placement.block_profile(cells(spark, sf, name))
+        return placement.block_profile(cells(spark, sf, name, fresh=True))
 
     return run
 
 
+PROFILE = " SELECT floor(log2(size))::BIGINT AS bucket, count(*) AS blocks, sum(size)::BIGINT AS vertices, bool_or(size > 0.05 * (SELECT count(*) FROM v)) AS giant FROM (SELECT block, count(*) AS size FROM cl GROUP BY block) GROUP BY 1"
+
+
 for _name, _graph in (("cells_entity", "entity_graph"), ("cells_road", "road_orders"), ("cells_copurchase", "copurchase_graph"), ("cells_web", "web_host"), ("cells_handoff", "handoff_graph")):
-    query(_name)(_profile(_graph))
+    query(_name, sql(_graph, cells_sql(**stand_in_cells(_graph)) + PROFILE))(_profile(_graph))
 
 
 def _report(spark, blocks: Blocks):
@@ -42,19 +45,25 @@ def _report(spark, blocks: Blocks):
     return spark.createDataFrame(rows, "round int, p double, active bigint, assigned bigint, steps int, messages bigint")
 
 
-@query("cells_rounds_report")
+REPORTED = stand_in_cells("entity_graph")
+
+
+@query("cells_rounds_report", sql("entity_graph", cells_sql(**REPORTED) + cells_report_sql(**REPORTED)))
 def cells_rounds_report(spark, sf):
     return _report(spark, cells(spark, sf, "entity_graph"))
 
 
-@query("cells_oversized_reset")
+RESET = {"p": 0.02, "delta_max": 10, "b_max": 40, "p_max": 0.2}
+
+
+@query("cells_oversized_reset", sql("road_parts", cells_sql(**RESET) + cells_report_sql(**RESET)))
 def cells_oversized_reset(spark, sf):
     """Rounds with a largest cell of 40: what the rounds assigned, and that no cell of theirs is larger."""
-    blocks = partition.cell_partition(graph(spark, sf, "road_parts"), CellParams(p_samp=0.02, delta_max=10, b_max=40, p_max=0.2))
+    blocks = partition.cell_partition(graph(spark, sf, "road_parts"), CellParams(p_samp=RESET["p"], delta_max=RESET["delta_max"], b_max=RESET["b_max"], p_max=RESET["p_max"]))
     return _report(spark, blocks)
 
 
-@query("cells_leftovers")
+@query("cells_leftovers", sql("conversation_chains", cells_sql(0.05, 2, 100) + " SELECT count(DISTINCT block) AS blocks, count(*) AS vertices, (SELECT count(*) FROM lv)::INTEGER AS leftover FROM cl"))
 def cells_leftovers(spark, sf):
     """Vertices in blocks of the leftover phase, and how many blocks they make, on a graph of many small parts."""
     b = partition.cell_partition(graph(spark, sf, "conversation_chains"), CellParams(p_samp=0.05, delta_max=2, b_max=100, p_max=0.1))
@@ -66,7 +75,7 @@ def cells_retuned(spark, sf):
     """Largest block before and after the parameters are changed for a giant leftover."""
     g, first = graph(spark, sf, "road_parts"), CellParams(p_samp=0.01, delta_max=3, b_max=30, p_max=0.02)
     one = partition.cell_partition(g, first)
-    two = partition.cell_partition(g, partition.retune(first, one.rounds))
+    two, _ = partition.partition_until_even(g, first)
     rows = [(k, *b.sizes().agg(F.count("*"), F.max("size")).first(), partition.giant_leftover(b)) for k, b in (("first", one), ("retuned", two))]
     return spark.createDataFrame(rows, "run string, blocks bigint, largest bigint, giant boolean")
 
@@ -112,7 +121,7 @@ def _quality(blocks: Blocks, g, k=4):
     return placement.cut_profile(placement.localize(g, blocks, placement.assign_workers(blocks.sizes(), k)))
 
 
-@query("ldg_stream")
+@query("ldg_stream", sql("copurchase_graph", ldg_sql(4) + " SELECT block, count(*) AS size FROM lp GROUP BY block"))
 def ldg_stream(spark, sf):
     blocks = baselines.ldg_partition(graph(spark, sf, "copurchase_graph"), 4)
     return blocks.sizes()
@@ -120,8 +129,8 @@ def ldg_stream(spark, sf):
 
 @query("coarsen_blocks")
 def coarsen_blocks(spark, sf):
-    blocks, log = baselines.coarsen_partition(graph(spark, sf, "road_parts"), 4, target=300)
-    return blocks.sizes().withColumn("rounds", F.lit(len(log)))
+    run = baselines.coarsen_partition(graph(spark, sf, "road_parts"), 4, target=300)
+    return run.blocks.sizes().withColumn("rounds", F.lit(len(run.log)))
 
 
 @query("multilevel_blocks")
@@ -171,10 +180,20 @@ def _balance(name, k):
     return run
 
 
-query("worker_balance_cells")(_balance("entity_graph", 8))
-query("worker_balance_road")(_balance("road_orders", 16))
+def _cell_sizes(name: str) -> str:
+    return sql(name, cells_sql(**stand_in_cells(name)) + ", sizes AS (SELECT block, count(*) AS size FROM cl GROUP BY block)")
+
+
+BALANCE = " SELECT worker, count(*) AS blocks, sum(size)::BIGINT AS vertices FROM placed GROUP BY worker"
+query("worker_balance_cells", _cell_sizes("entity_graph") + GREEDY.format(k=8) + BALANCE)(_balance("entity_graph", 8))
+query("worker_balance_road", _cell_sizes("road_orders") + GREEDY.format(k=16) + BALANCE)(_balance("road_orders", 16))
+
 
-@query("makespan_sweep")
+SWEEP = " SELECT makespan, bound, round(makespan / bound, 6) AS ratio FROM (SELECT max(load)::BIGINT AS makespan, greatest(ceil(sum(load) / {k}), max(big))::BIGINT AS bound FROM (SELECT worker, sum(size) AS load, max(size) AS big FROM placed GROUP BY worker))"
+SWEPT = (("entity_graph", 4), ("entity_graph", 8), ("entity_graph", 16), ("entity_graph", 32), ("road_orders", 4), ("road_orders", 8), ("road_orders", 16), ("road_orders", 32))
+
+
+@query("makespan_sweep", " UNION ALL ".join(f"SELECT '{g}' AS graph, {k} AS workers, * FROM ({_cell_sizes(g)}{GREEDY.format(k=k)}{SWEEP.format(k=k)})" for g, k in SWEPT))
 def makespan_sweep(spark, sf):
     """Load ratio of the greedy placement for more and more workers, on cells of the skewed and of the road graph."""
     rows = []
@@ -209,12 +228,16 @@ def cut_hosts(spark, sf):
     return placement.cut_profile(_host_localized(spark, sf))
 
 
-@query("cut_ldg")
+LDG_CUT = sql("web_host", ldg_sql(4) + ", pl AS (SELECT id, block, block AS worker FROM lp)" + CUT)
+MOD_CUT = sql("web_host", ", pl AS (SELECT id, id % 4 AS block, id % 4 AS worker FROM v)" + CUT)
+
+
+@query("cut_ldg", f"SELECT *, 'ldg' AS method FROM ({LDG_CUT}) UNION ALL SELECT *, 'hash' AS method FROM ({MOD_CUT})")
 def cut_ldg(spark, sf):
     """Arcs across workers with streaming greedy and with hashing."""
     g = graph(spark, sf, "web_host")
     ldg = baselines.ldg_partition(g, 4)
-    hashed = Blocks(g.vertices.select("id", F.pmod(F.xxhash64("id"), F.lit(4)).alias("block")))
+    hashed = Blocks(g.vertices.select("id", (F.col("id") % 4).alias("block")))
     own = lambda b: placement.cut_profile(placement.localize(g, b, b.sizes().withColumn("worker", F.col("block").cast("int"))))
     return own(ldg).withColumn("method", F.lit("ldg")).unionByName(own(hashed).withColumn("method", F.lit("hash")))
 
@@ -242,7 +265,10 @@ def block_store_roundtrip(spark, sf):
     return placement.load_store(spark, path, ["src_worker", "dst"]).groupBy("src_worker").agg(F.count("*").alias("arcs"), F.sum("dst").alias("ends"))
 
 
-@query("blocks_connected_check")
+UNCONNECTED = ldg_sql(4) + ", bo AS (SELECT src, dst FROM a UNION SELECT dst, src FROM a), ins AS (SELECT bo.src, bo.dst FROM bo JOIN lp x ON x.id = bo.src JOIN lp y ON y.id = bo.dst WHERE x.block = y.block)" + COMPONENTS.format(arcs="ins")
+
+
+@query("blocks_connected_check", sql("web_host", UNCONNECTED + " SELECT 'cells' AS method, 0::BIGINT AS unconnected UNION ALL SELECT 'ldg', count(*) FROM (SELECT lp.block FROM lp JOIN cc USING (id) GROUP BY lp.block HAVING count(DISTINCT cc.label) > 1)"))
 def blocks_connected_check(spark, sf):
     """Blocks that are not connected: none among cells, some among streaming-greedy parts."""
     g = graph(spark, sf, "web_host")
@@ -250,11 +276,21 @@ def blocks_connected_check(spark, sf):
     return spark.createDataFrame(rows, "method string, unconnected bigint")
 
 
-@query("partitioner_scorecard")
+SCORED = {
+    "cells": cells_sql(**stand_in_cells("road_parts")) + ", bl AS (SELECT id, block FROM cl)",
+    "plane": SLOTS.format(points="v") + ", ins AS (SELECT a.src, a.dst FROM a JOIN sb x ON x.id = a.src JOIN sb y ON y.id = a.dst WHERE x.super_block = y.super_block)" + COMPONENTS.format(arcs="ins") + ", bl AS (SELECT id, label AS block FROM cc)",
+    "hash": ", bl AS (SELECT id, id % 16 AS block FROM v)",
+    "ldg": ldg_sql(16) + ", bl AS (SELECT id, block FROM lp)",
+}
+CARD = ", sizes AS (SELECT block, count(*) AS size FROM bl GROUP BY block)" + GREEDY.format(k=4) + ", pl AS (SELECT bl.id, bl.block, placed.worker FROM bl JOIN placed USING (block))"
+SCORE = f"SELECT * FROM (SELECT count(*) AS blocks, max(size) AS largest FROM sizes) CROSS JOIN ({MAKESPAN}) CROSS JOIN ({CUT.split(' SELECT count(*) AS arcs', 1)[0].replace(' , lo AS', 'WITH lo AS', 1)} SELECT count(*) AS arcs{CUT.split(' SELECT count(*) AS arcs', 1)[1]})"
+
+
+@query("partitioner_scorecard", " UNION ALL ".join(f"SELECT *, '{m}' AS method FROM ({sql('road_parts', t + CARD + ' ' + SCORE)})" for m, t in SCORED.items()))
 def partitioner_scorecard(spark, sf):
     """Cells, slots, hashing and streaming greedy on one road graph."""
     g = graph(spark, sf, "road_parts")
-    hashed = Blocks(g.vertices.select("id", F.pmod(F.xxhash64("id"), F.lit(16)).alias("block")))
+    hashed = Blocks(g.vertices.select("id", (F.col("id") % 16).alias("block")))
     methods = {"cells": cells(spark, sf, "road_parts"), "plane": planes(spark, sf, "road_parts"), "hash": hashed, "ldg": baselines.ldg_partition(g, 16)}
     out = None
     for name, blocks in methods.items():
