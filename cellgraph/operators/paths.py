@@ -21,7 +21,7 @@ def relaxation(source: int, weight: Column) -> VertexProgram:
     better = F.col("offer").isNotNull() & (F.col("dist").isNull() | (F.col("offer.d") < F.col("dist")))
     return VertexProgram(
         start=lambda v: v.select("id", F.when(at, 0.0).alias("dist"), F.lit(None).cast("bigint").alias("prev"), at.alias("active")),
-        emit=lambda s: s.select("dst", F.struct((F.col("dist") + weight).alias("d"), F.col("src").alias("p")).alias("o")),
+        emit=lambda s: s.where("dist IS NOT NULL").select("dst", F.struct((F.col("dist") + weight).alias("d"), F.col("src").alias("p")).alias("o")),
         combine={"offer": F.min("o")},
         update={"dist": F.when(better, F.col("offer.d")).otherwise(F.col("dist")), "prev": F.when(better, F.col("offer.p")).otherwise(F.col("prev"))},
         changed=better,
@@ -111,12 +111,12 @@ def reachable(graph: Graph, s: int, t: int, mode: str = "vertex", blocks: Blocks
     return not run.values.where("tag = 3").isEmpty(), run
 
 
-def eccentricity(graph: Graph, source: int) -> int:
+def eccentricity(graph: Graph, source: int, mode: str = "vertex", blocks: Blocks | None = None) -> int:
     """Largest hop count from the source, a lower bound of the diameter."""
-    return bfs(graph, source).values.agg(F.max("hop")).first()[0]
+    return bfs(graph, source, mode, blocks).values.agg(F.max("hop")).first()[0]
 
 
-def diameter_estimate(graph: Graph, source: int) -> int:
+def diameter_estimate(graph: Graph, source: int, mode: str = "vertex", blocks: Blocks | None = None) -> int:
     """Two sweeps: the eccentricity of a vertex farthest from the source."""
-    far = bfs(graph, source).values.agg(F.max_by("id", F.struct("hop", -F.col("id")))).first()[0]
-    return eccentricity(graph, far)
+    far = bfs(graph, source, mode, blocks).values.agg(F.max_by("id", F.struct("hop", -F.col("id")))).first()[0]
+    return eccentricity(graph, far, mode, blocks)

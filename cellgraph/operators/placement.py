@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import heapq
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -93,6 +94,12 @@ def localize(graph: Graph, blocks: Blocks, placed: DataFrame) -> DataFrame:
     return routed.join(a, "src_block").join(b, "dst_block").select(*graph.edges.columns, "src_block", "dst_block", "src_worker", "dst_worker")
 
 
+def placed_graph(graph: Graph, blocks: Blocks, placed: DataFrame) -> Graph:
+    """The graph with the workers of both ends on its arcs: vertex mode over a placement, whose runs count what crosses workers."""
+    arcs = localize(graph, blocks, placed).drop("src_block", "dst_block")
+    return replace(graph, edges=stage(arcs, "placed-arcs"))
+
+
 def neighbour_triplets(localized: DataFrame) -> DataFrame:
     """(id, neighbours): the localised adjacency of each vertex, (id, block, worker) of each neighbour."""
     return localized.groupBy(F.col("src").alias("id")).agg(F.array_sort(F.collect_list(F.struct(F.col("dst").alias("id"), F.col("dst_block").alias("block"), F.col("dst_worker").alias("worker")))).alias("neighbours"))

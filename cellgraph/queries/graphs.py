@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import functions as F
 
 from cellgraph.model import Blocks
 from cellgraph.operators import baselines, components, paths, placement, rank
-from cellgraph.operators.partition import host_partition
+from cellgraph.operators.partition import host_partition, partition_with
 from cellgraph.queries.common import (
     COMPONENTS,
     DISTANCES,
@@ -31,7 +33,8 @@ from cellgraph.queries.common import (
 )
 from cellgraph.queries.registry import query
 from cellgraph.runtime.hybrid import shortest_inside
-from cellgraph.runtime.staging import stage
+from cellgraph.runtime.staging import new_path, stage
+from cellgraph.runtime.supersteps import run_supersteps
 
 STATS = "SELECT count(*) AS vertices, sum(d)::BIGINT AS arcs, round(avg(d), 6) AS avg_degree, max(d) AS max_degree, count(*) FILTER (d = 0) AS sinks FROM (SELECT v.id, count(a.src) AS d FROM v LEFT JOIN a ON a.src = v.id GROUP BY v.id)"
 for _name, _graph in (("stats_entity", "entity_graph"), ("stats_copurchase", "copurchase_graph"), ("stats_handoff", "handoff_graph"), ("stats_road", "road_orders"), ("stats_web", "web_host"), ("stats_web_url", "web_url"), ("stats_chains", "conversation_chains"), ("stats_dup_docs", "dup_docs")):
@@ -318,8 +321,7 @@ PLACE = ", sizes AS (SELECT block, count(*) AS size FROM bl GROUP BY block)" + G
 def rank_placements(spark, sf):
     """Messages of a rank step that cross workers when vertices lie by hash, by host, by cell and by streaming greedy."""
     g = graph(spark, sf, "web_host")
-    methods = {"hash": Blocks(g.vertices.select("id", (F.col("id") % 64).alias("block"))), "host": host_partition(g.vertices), "cells": cells(spark, sf, "web_host"), "ldg": baselines.ldg_partition(g, 4)}
-    rows = [(k, *placement.cut_profile(placement.localize(g, b, placement.assign_workers(b.sizes(), 4))).select("arcs", "cut_workers").first()) for k, b in methods.items()]
+    rows = [(k, *placement.cut_profile(placement.localize(g, b, placement.assign_workers(b.sizes(), 4))).select("arcs", "cut_workers").first()) for k, b in _placements(spark, sf, g).items()]
     return spark.createDataFrame(rows, "placement string, messages bigint, across bigint")
 
 
@@ -407,3 +409,164 @@ def delta_rank_hybrid(spark, sf):
     run = rank.delta_pagerank(g, "hybrid", host_partition(g.vertices), tol=0.001)
     return run.values.select("id", F.round("pr", 4).alias("pr")).withColumn("steps", F.lit(run.steps))
 
+
+
+@query("sssp_road_gas", SSSP("road_parts"))
+def sssp_road_gas(spark, sf):
+    """Shortest paths by gather, apply and scatter."""
+    run = baselines.run_gas(graph(spark, sf, "road_parts"), baselines.gas_distances(road_source(spark, sf, "road_parts"), F.col("weight").cast("double")))
+    return run.values.select("id", F.col("value").alias("dist"))
+
+
+@query("sssp_handoff_plain_profile", sql("handoff_graph", DISTANCES.format(source="(SELECT min(id) FROM v)") + " SELECT v.id, sp.dist::DOUBLE AS dist FROM v LEFT JOIN sp USING (id)"))
+def sssp_handoff_plain_profile(spark, sf):
+    """Shortest paths without combiner, every vertex sending in every step."""
+    g = graph(spark, sf, "handoff_graph")
+    return paths.shortest_paths(g, least(g), combiner=False, pruned=False).values.select("id", "dist")
+
+
+@query("bfs_handoff_plain_profile", BFS("handoff_graph", "(SELECT min(id) FROM v)"))
+def bfs_handoff_plain_profile(spark, sf):
+    g = graph(spark, sf, "handoff_graph")
+    return paths.bfs(g, least(g), combiner=False, pruned=False).values
+
+
+@query("bfs_handoff_gas", BFS("handoff_graph", "(SELECT min(id) FROM v)"))
+def bfs_handoff_gas(spark, sf):
+    g = graph(spark, sf, "handoff_graph")
+    run = baselines.run_gas(g, baselines.gas_distances(least(g), F.lit(1.0)))
+    return run.values.where("value IS NOT NULL").select("id", F.col("value").cast("long").alias("hop"))
+
+
+@query("bfs_road_partition_centric", BFS("road_parts", ROAD_SOURCE))
+def bfs_road_partition_centric(spark, sf):
+    """Search inside whole hash partitions, vertex messages between them."""
+    s = road_source(spark, sf, "road_parts")
+    seeds = lambda assign: assign.where(F.col("id") == s).select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.lit(0.0).alias("a"), F.lit(-1).alias("b"))
+    run = baselines.run_partition_centric(graph(spark, sf, "road_parts"), shortest_inside(), seeds, 2)
+    return run.values.where("a < double('inf')").select("id", F.col("a").cast("long").alias("hop"))
+
+
+@query("rank_plain_profile", sql("web_host", rank_sql(10, "aggregate") + " SELECT id, round(pr, 8) AS pr FROM r10"))
+def rank_plain_profile(spark, sf):
+    """Rank without a combiner: every share travels to its target."""
+    return _rounded(rank.pagerank(graph(spark, sf, "web_host"), "aggregate", 10, combiner=False).values)
+
+
+@query("rank_gas", sql("web_host", rank_sql(60, "drop") + " SELECT id, round(pr, 4) AS pr FROM r60"))
+def rank_gas(spark, sf):
+    """Rank by gather, apply and scatter until no vertex moves by its share of the tolerance."""
+    g = graph(spark, sf, "web_host")
+    run = baselines.run_gas(rank.with_shares(g), baselines.gas_rank(g.vertices.count(), 1e-4))
+    return run.values.select("id", F.round("value", 4).alias("pr"))
+
+
+@query("delta_rank_partition_centric", sql("web_host", rank_sql(60, "drop") + " SELECT id, round(pr, 3) AS pr FROM r60"))
+def delta_rank_partition_centric(spark, sf):
+    """Accumulative rank inside whole hash partitions."""
+    g = graph(spark, sf, "web_host")
+    n = g.vertices.count()
+    hashed = Blocks(g.vertices.select("id", (F.col("id") % 4).alias("block")))
+    run = rank.delta_inside(replace(rank.with_shares(g), vertices=g.vertices.select("id")), hashed, 1e-4 / n, n)
+    return run.values.select("id", F.round("pr", 3).alias("pr"))
+
+
+ON_CELLS = cells_sql(**stand_in_cells("web_host"))
+
+
+@query("local_rank_cells", sql("web_host", ON_CELLS + local_rank_sql(10, "cl") + " SELECT id, block, round(pr, 8) AS lpr FROM l10"))
+def local_rank_cells(spark, sf):
+    """Local ranks with cells as blocks."""
+    return rank.local_rank(graph(spark, sf, "web_host"), cells(spark, sf, "web_host"), steps=10).select("id", "block", F.round("lpr", 8).alias("lpr"))
+
+
+@query("block_rank_cells", sql("web_host", ON_CELLS + local_rank_sql(10, "cl") + block_rank_sql(10, "l10", "cl") + " SELECT block, round(br, 8) AS br FROM b10"))
+def block_rank_cells(spark, sf):
+    g = graph(spark, sf, "web_host")
+    local = stage(rank.local_rank(g, cells(spark, sf, "web_host"), steps=10), "lpr")
+    return rank.block_rank(g, local, steps=10).select("block", F.round("br", 8).alias("br"))
+
+
+@query("rank_block_start_cells", sql("web_host", ON_CELLS + local_rank_sql(10, "cl") + block_rank_sql(10, "l10", "cl") + " SELECT l.id, round(l.pr * b.br, 8) AS pr FROM l10 l JOIN b10 b USING (block)"))
+def rank_block_start_cells(spark, sf):
+    g = graph(spark, sf, "web_host")
+    local = stage(rank.local_rank(g, cells(spark, sf, "web_host"), steps=10), "lpr")
+    return _rounded(rank.block_start(local, rank.block_rank(g, local, steps=10)))
+
+
+def _placements(spark, sf, g):
+    hashed = Blocks(g.vertices.select("id", (F.col("id") % 64).alias("block")))
+    return {"hash": hashed, "host": host_partition(g.vertices), "cells": cells(spark, sf, "web_host"), "ldg": baselines.ldg_partition(g, 4)}
+
+
+CROSSED = ", sizes AS (SELECT block, count(*) AS size FROM bl GROUP BY block)" + GREEDY.format(k=4) + ", wk AS (SELECT bl.id, placed.worker FROM bl JOIN placed USING (block)) SELECT 10 * count(*) AS messages, 10 * count(*) FILTER (x.worker <> y.worker) AS across, 10 * count(DISTINCT CASE WHEN x.worker <> y.worker THEN (x.worker, a.dst) END) AS across_combined FROM a JOIN wk x ON x.id = a.src JOIN wk y ON y.id = a.dst"
+
+
+@query("rank_run_over_workers", " UNION ALL ".join(f"SELECT '{m}' AS placement, * FROM ({sql('web_host', t + CROSSED)})" for m, t in PLACED.items()))
+def rank_run_over_workers(spark, sf):
+    """Ten steps of rank over four placements: messages, those between workers, and those left when the sending worker combines."""
+    g, rows = graph(spark, sf, "web_host"), []
+    for name, blocks in _placements(spark, sf, g).items():
+        on = placement.placed_graph(g, blocks, placement.assign_workers(blocks.sizes(), 4))
+        run = run_supersteps(replace(on, vertices=g.with_out_degree().select("id", "out_degree", F.lit(1.0 / g.vertices.count()).alias("pr"))), rank.rank_program("aggregate", 10, rank.EPSILON))
+        rows.append((name, run.messages["msgs_raw"], sum(r["across_raw"] for r in run.trace), sum(r["across_combined"] for r in run.trace)))
+    return spark.createDataFrame(rows, "placement string, messages bigint, across bigint, across_combined bigint")
+
+
+WORKERS = (4, 8, 12, 16)
+
+
+def _swept(k: int) -> str:
+    placed = ", sizes AS (SELECT block, count(*) AS size FROM cl GROUP BY block)" + GREEDY.format(k=k) + ", wk AS (SELECT cl.id, placed.worker FROM cl JOIN placed USING (block))"
+    raw = "SELECT st.step, a.dst, x.worker AS sw, y.worker AS dw FROM st JOIN a ON a.src = st.id JOIN wk x ON x.id = a.src JOIN wk y ON y.id = a.dst WHERE st.changed"
+    return sql("entity_graph", CC_STEPS + cells_sql(**stand_in_cells("entity_graph")) + placed + f" SELECT {k} AS workers, count(*) AS messages, count(*) FILTER (sw <> dw) AS across, count(DISTINCT CASE WHEN sw <> dw THEN (step, sw, dst) END) AS across_combined FROM ({raw})")
+
+
+@query("cc_worker_sweep", " UNION ALL ".join(f"SELECT * FROM ({_swept(k)})" for k in WORKERS))
+def cc_worker_sweep(spark, sf):
+    """Components of the skewed graph in vertex mode over more and more workers: what crosses between them."""
+    g, blocks, rows = graph(spark, sf, "entity_graph"), cells(spark, sf, "entity_graph"), []
+    for k in WORKERS:
+        run = components.components(placement.placed_graph(g, blocks, placement.assign_workers(blocks.sizes(), k)))
+        rows.append((k, run.messages["msgs_raw"], sum(r["across_raw"] for r in run.trace), sum(r["across_combined"] for r in run.trace)))
+    return spark.createDataFrame(rows, "workers int, messages bigint, across bigint, across_combined bigint")
+
+
+def _kendall_converged_sql(name: str) -> str:
+    last = lambda sinks: sql(name, converged_sql(sinks) + " SELECT id, row_number() OVER (ORDER BY -round(pr, 9), id) AS p FROM rk WHERE step = (SELECT max(step) FROM rk)")
+    return f"WITH pp AS (SELECT x.p AS p, y.p AS q FROM ({last('drop')}) x JOIN ({last('aggregate')}) y USING (id)), nn AS (SELECT count(*)::DOUBLE AS n FROM pp), ct AS (SELECT count(*) AS pairs FROM pp x JOIN pp y ON x.p < y.p AND x.q > y.q) SELECT pairs, round(pairs / (n * (n - 1) / 2), 6) AS share FROM ct, nn"
+
+
+def _kendall_converged(name: str):
+    def run(spark, sf):
+        g = graph(spark, sf, name)
+        n = g.vertices.count()
+        a, b = (rank.rank_positions(rank.pagerank(g, sinks).values) for sinks in ("drop", "aggregate"))
+        return rank.kendall_distance(a, b).select("pairs", F.round(rank.normalised_kendall(F.col("pairs"), F.lit(float(n))), 6).alias("share"))
+
+    return run
+
+
+for _name in ("web_anchor", "web_url", "web_host", "handoff_graph"):
+    query(f"kendall_converged_{_name.split('_graph')[0]}", _kendall_converged_sql(_name))(_kendall_converged(_name))
+
+
+@query("diameter_road", sql("road_parts", HOPS.format(source=ROAD_SOURCE) + ", fa AS (SELECT max_by(id, (hop, -id)) AS far FROM bf)" + HOPS.format(source="(SELECT far FROM fa)").replace("bf", "b2") + " SELECT max(hop) AS diameter FROM b2"))
+def diameter_road(spark, sf):
+    """Hops between two ends found by two searches, a lower bound of the diameter."""
+    return spark.createDataFrame([(paths.diameter_estimate(graph(spark, sf, "road_parts"), road_source(spark, sf, "road_parts"), "hybrid", cells(spark, sf, "road_parts")),)], "diameter bigint")
+
+
+@query("resume_hybrid", SSSP("road_parts"))
+def resume_hybrid(spark, sf):
+    """Shortest paths in hybrid mode: a few steps, a checkpoint, and the rest from it."""
+    g, s, blocks, path = graph(spark, sf, "road_parts"), road_source(spark, sf, "road_parts"), cells(spark, sf, "road_parts"), new_path(spark, "checkpoint")
+    paths.shortest_paths(g, s, "hybrid", blocks, max_steps=3, checkpoint_to=path, checkpoint_every=3)
+    return paths.shortest_paths(g, s, "hybrid", blocks, resume_from=path).values.select("id", "dist")
+
+
+@query("user_partitioner", sql("road_parts", ", ps AS (SELECT id, floor(x / 8)::BIGINT * 1000 + floor(y / 8)::BIGINT AS block FROM v), ins AS (SELECT a.src, a.dst FROM a JOIN ps x ON x.id = a.src JOIN ps y ON y.id = a.dst WHERE x.block = y.block)" + COMPONENTS.format(arcs="ins") + " SELECT id, label AS block FROM cc"))
+def user_partitioner(spark, sf):
+    """Blocks by a partitioner of the user's (tiles of eight by eight), cut into connected parts."""
+    tiles = lambda g: Blocks(g.vertices.select("id", (F.floor(F.col("x") / 8) * 1000 + F.floor(F.col("y") / 8)).alias("block")))
+    return partition_with(graph(spark, sf, "road_parts"), tiles).assign

@@ -89,3 +89,16 @@ def stream_online_ldg(spark, sf):
     arcs = ev.stream_events(spark, sf).join(nxt, "event_id").select(F.col("user_id").alias("src"), "dst")
     ev.run_available(arcs, each=state.place)
     return state.placed.groupBy("worker").agg(F.count("*").alias("vertices"))
+
+
+@query("stream_mutation_log", """WITH RECURSIVE l AS (SELECT x.event_id AS no, x.user_id AS src, y.user_id AS dst, CASE WHEN x.event_type IN ('error', 'signup') THEN 'delete' ELSE 'add' END AS op FROM events x JOIN events y ON y.event_id = x.event_id + 1 WHERE x.user_id <> y.user_id AND (x.event_id % 7 = 0 OR x.event_type = 'error')),
+ e AS (SELECT src, dst FROM (SELECT src, dst, max_by(op, no) AS op FROM l GROUP BY src, dst) WHERE op = 'add'), a AS (SELECT src, dst FROM e UNION SELECT dst, src FROM e), v AS (SELECT DISTINCT src AS id FROM a)""" + COMPONENTS.format(arcs="a") + " SELECT id, label AS component FROM cc")
+def stream_mutation_log(spark, sf):
+    """Hand-offs that add arcs and errors that delete them, applied batch by batch: components of the users that still have arcs."""
+    log = ev.MutationLog(spark)
+    nxt = table(spark, sf, "events").select((F.col("event_id") - 1).alias("event_id"), F.col("user_id").alias("dst"))
+    rows = ev.stream_events(spark, sf).join(nxt, "event_id").where("user_id <> dst AND (event_id % 7 = 0 OR event_type = 'error')")
+    entries = rows.select(F.col("event_id").alias("at"), F.when(F.col("event_type").isin("error", "signup"), "delete").otherwise("add").alias("op"), F.col("user_id").alias("src"), "dst")
+    ev.run_available(entries, each=log.apply)
+    alive = log.arcs.select(F.col("src").alias("id")).unionAll(log.arcs.select(F.col("dst").alias("id"))).distinct()
+    return log.labels.labels.join(alive, "id", "left_semi").select("id", F.col("label").alias("component"))

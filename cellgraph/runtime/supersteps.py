@@ -31,6 +31,8 @@ ARCS_IN_PARTITION = 2_000_000
 HUB_ARCS = 250_000
 #: States of more rows are kept as base and overlay.
 REWRITE_ROWS = 1_000_000
+#: Counts of an inbox over placed arcs: messages from other workers, and other workers that sent some.
+ACROSS = ("_across", "_senders")
 #: Inboxes of at most so many rows are broadcast to the state.
 BROADCAST_ROWS = 200_000
 
@@ -101,6 +103,7 @@ class DealtArcs:
 
     def __init__(self, arcs: DataFrame, hub_arcs: int | None = None):
         self.spark, most = arcs.sparkSession, hub_arcs or HUB_ARCS
+        self.placed = {"src_worker", "dst_worker"} <= set(arcs.columns)
         degrees = arcs.groupBy("src").agg(F.count("*").alias("_d"))
         self.count, largest = degrees.agg(F.coalesce(F.sum("_d"), F.lit(0)), F.coalesce(F.max("_d"), F.lit(0))).first()
         parts = arc_partitions(self.count, self.spark.sparkContext.defaultParallelism)
@@ -137,7 +140,7 @@ class _Whole:
 
     def step(self, program: VertexProgram, inbox: DataFrame, known: dict[str, Column]) -> DataFrame:
         met = self.table.select(*self.columns).join(inbox, F.col("id") == F.col("dst"), "left").withColumns(known)
-        self.table = self.touched = self.scratch.stage(met.select(*_updated(program, self.columns)), "state")
+        self.table = self.touched = self.scratch.stage(met.select(*_updated(program, self.columns, [c for c in inbox.columns if c in ACROSS])), "state")
         return self.table
 
     def values(self) -> DataFrame:
@@ -173,7 +176,7 @@ class _Overlaid:
             rows = rows.unionByName(newer)
             last = rows.groupBy("id").agg(F.max_by(F.struct(*[c for c in rows.columns if c != "id"]), "_age").alias("_r"))
             rows = last.select("id", *[F.col("_r")[c].alias(c) for c in rows.columns if c not in ("id", "_age")])
-        self.touched = self.scratch.stage(rows.withColumns(known).select(*_updated(program, self.columns)), "touched")
+        self.touched = self.scratch.stage(rows.withColumns(known).select(*_updated(program, self.columns, [c for c in inbox.columns if c in ACROSS])), "touched")
         kept = self.touched.select(*self.columns)
         if self.overlay is not None:
             kept = self.overlay.join(self.touched.select("id"), "id", "left_anti").unionByName(kept)
@@ -186,10 +189,10 @@ class _Overlaid:
         return self._latest()
 
 
-def _updated(program: VertexProgram, columns: list[str]) -> list[Column]:
+def _updated(program: VertexProgram, columns: list[str], more: list[str]) -> list[Column]:
     mail = F.col("dst").isNotNull()
     active = F.coalesce(program.changed & (mail | F.lit(program.all_receive)), F.lit(False))
-    return [*[program.update.get(c, F.col(c)).alias(c) for c in columns], active.alias("active"), F.coalesce("_raw", F.lit(0)).alias("_raw"), mail.cast("int").alias("_got")]
+    return [*[program.update.get(c, F.col(c)).alias(c) for c in columns], active.alias("active"), F.coalesce("_raw", F.lit(0)).alias("_raw"), mail.cast("int").alias("_got"), *map(F.col, more)]
 
 
 def _mutated(graph: Graph, m: Mutation) -> Graph:
@@ -243,7 +246,8 @@ def run_supersteps(
     ``combiner=False`` sends every message to its target before they are combined; ``pruned=False`` lets all
     vertices send in every step (the plain profile).  With ``checkpoint_every`` the state and its step go to
     ``checkpoint_to``; ``resume_from`` starts there.  ``mutate`` gets the trace row of each step and may return a
-    ``Mutation``.  ``arcs`` are dealt arcs of an earlier run on the same graph; targets that are no vertices of
+    ``Mutation``.  Arcs with src_worker and dst_worker (``placement.placed_graph``) make the trace count the messages
+    between workers, as sent and as combined by the sending worker.  ``arcs`` are dealt arcs of an earlier run on the same graph; targets that are no vertices of
     this run get no mail.
     """
     began = time.time()
@@ -259,7 +263,7 @@ def run_supersteps(
         step, before, done = manifest["step"], manifest["last"], manifest["done"]
     else:
         state = stage(program.start(graph.vertices), "start")
-    columns = [c for c in state.columns if c not in ("active", "_raw", "_got")]
+    columns = [c for c in state.columns if c not in ("active", "_raw", "_got", *ACROSS)]
     most = REWRITE_ROWS if rewrite_rows is None else rewrite_rows
 
     def kept(rows: DataFrame):
@@ -280,13 +284,22 @@ def run_supersteps(
             step += 1
             known = {"_step": F.lit(step), "_n": F.lit(n).cast("long"), "_active": F.lit(before["active"]).cast("long"), **{f"_agg_{k}": F.lit(before[k]) for k in program.aggregates}}
             frontier = store.touched.where("active") if pruned else store.values()
-            sent = program.emit(arcs.met_by(frontier.select(F.col("id").alias("src"), *[c for c in columns if c != "id"])).withColumns(known))
+            met = arcs.met_by(frontier.select(F.col("id").alias("src"), *[c for c in columns if c != "id"])).withColumns(known)
+            if arcs.placed:  # the workers of both ends travel with the target, and programs pass that on as it is
+                sent = program.emit(met.withColumn("dst", F.struct("dst", "src_worker", "dst_worker")))
+                sent = sent.withColumns({"_from": F.when(F.col("dst.src_worker") != F.col("dst.dst_worker"), F.col("dst.src_worker")), "dst": F.col("dst.dst")})
+            else:
+                sent = program.emit(met)
             if not combiner:
                 sent = sent.repartition("dst")
-            inbox = sent.groupBy("dst").agg(F.count("*").alias("_raw"), *[c.alias(k) for k, c in program.combine.items()])
+            across = {"_across": F.count("_from"), "_senders": F.count_distinct("_from")} if arcs.placed else {}
+            inbox = sent.groupBy("dst").agg(F.count("*").alias("_raw"), *[c.alias(k) for k, c in (program.combine | across).items()])
             written = store.step(program, inbox, known)
-            got = written.agg(F.count_if("active").alias("active"), F.sum("_raw").alias("raw"), F.sum("_got").alias("got"), *[c.alias(k) for k, c in program.aggregates.items()]).first()
+            crossed = [F.coalesce(F.sum(c), F.lit(0)).alias(c) for c in across]
+            got = written.agg(F.count_if("active").alias("active"), F.sum("_raw").alias("raw"), F.sum("_got").alias("got"), *crossed, *[c.alias(k) for k, c in program.aggregates.items()]).first()
             now = {"step": step, "active": got["active"], "msgs_raw": got["raw"] or 0, "msgs_combined": (got["got"] if combiner else got["raw"]) or 0} | {k: got[k] for k in program.aggregates}
+            if across:
+                now |= {"across_raw": got["_across"], "across_combined": got["_senders"]}
             change = mutate(now) if mutate is not None else None
             if change is not None:
                 graph = _mutated(graph, change)

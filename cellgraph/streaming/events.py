@@ -107,3 +107,34 @@ class OnlineGreedy:
         best = near.groupBy("id").agg(F.max_by("worker", F.struct(F.col("n") * F.get(weights, F.col("worker")), -F.col("worker"))).alias("worker"))
         new = fresh.join(best, "id", "left").select("id", F.coalesce("worker", F.pmod(F.xxhash64("id"), F.lit(self.k)).cast("int")).cast("int").alias("worker"))
         self.placed = stage(old.select("id", F.col("worker").cast("int").alias("worker")).unionAll(new), "placed")
+
+
+class MutationLog:
+    """A graph that follows a log of arcs added and deleted, and its components after every batch.
+
+    Of several entries for one arc in a batch the last one (by ``at``) counts.  Arcs added are folded into the labels;
+    a batch that deletes labels the vertices of the components that it touched anew, and no others.
+    """
+
+    def __init__(self, spark: SparkSession):
+        self.spark, self.arcs, self.labels = spark, None, IncrementalComponents(spark)
+
+    def apply(self, log: DataFrame, _: int = 0) -> None:
+        """``log``: at, op ('add' or 'delete'), src, dst."""
+        from cellgraph.model import Graph
+        from cellgraph.operators.components import components
+
+        last = stage(log.groupBy("src", "dst").agg(F.max_by("op", "at").alias("op")), "log")
+        added, gone = last.where("op = 'add'").select("src", "dst"), last.where("op = 'delete'").select("src", "dst")
+        old = self.arcs if self.arcs is not None else added.limit(0)
+        lost = stage(old.join(gone, ["src", "dst"], "left_semi"), "lost-arcs")
+        self.arcs = stage(old.join(last.select("src", "dst"), ["src", "dst"], "left_anti").unionAll(added), "live-arcs")
+        if not lost.isEmpty():
+            labels = self.labels.labels
+            torn = labels.join(lost.select(F.col("src").alias("id")), "id", "left_semi").select("label").distinct()
+            members = stage(labels.join(torn, "label", "left_semi").select("id"), "torn")
+            inside = old.join(gone, ["src", "dst"], "left_anti").join(members.withColumnRenamed("id", "src"), "src", "left_semi").select("src", "dst")
+            anew = components(Graph(members, inside, directed=True)).values.select("id", F.col("component").alias("label"))
+            self.labels.labels = stage(labels.join(members, "id", "left_anti").select("id", "label").unionAll(anew), "labels")
+        if not added.isEmpty():
+            self.labels.fold(added)
