@@ -155,7 +155,7 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, text_col: str = "text")
     """``docs`` without the documents that hold a benchmark passage."""
     found = stage(find_overlaps(docs, benchmark, text_col).select(F.col("doc_id").alias("_found")).distinct(), "bench-found", narrow=True)
     near = F.broadcast(found) if small_enough(found, BROADCAST_ROWS) else found
-    return docs.join(near, F.col("doc_id").eqNullSafe(F.col("_found")), "left_anti")
+    return docs.alias("d").join(near.alias("f"), F.col("d.doc_id").eqNullSafe(F.col("f._found")), "left_anti")
 
 
 def op7_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:

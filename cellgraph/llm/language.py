@@ -7,7 +7,10 @@ penalties, which leave most weights at zero; a temperature is fitted on rows of
 the training.
 
 Defined results: a null text or one without a letter is ``und`` with score 0; without a row that may teach every
-text is ``und``; null languages teach nothing; languages are whatever values the table holds.
+text is ``und``; null languages teach nothing; languages are whatever values the table holds; of languages that
+score the same the first in alphabetical order is given; repeated rows teach once and are each predicted; texts
+are read whole whatever their length, but those above SAMPLE_CHARS are not in the sample; an empty table gives an
+empty result; other columns are kept, and columns named lang_pred or score are replaced.
 """
 
 from __future__ import annotations
@@ -22,10 +25,10 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cellgraph.llm.arrow import bounded_batches
-from cellgraph.llm.sampling import about, held_out
+from cellgraph.llm.sampling import SAMPLE_CHARS, about, collected, held_out
 
 BUCKETS = 1 << 14
-#: Documents of each language from which the weights are trained, about.
+#: Documents of each language from which the weights are trained, about (see sampling.py for the bounds of all).
 SAMPLE = 400
 ALPHA, BETA, L1, L2, EPOCHS = 1.0, 1.0, 0.02, 0.01, 3
 UNKNOWN = "und"
@@ -164,7 +167,8 @@ def fit_language(docs: DataFrame, sample: int = SAMPLE) -> LanguageModel:
     teach = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & ~held_out()).select("doc_id", "text", "lang")
     df, total = document_frequencies(teach)
     idf = np.log((1 + total) / (1 + df)) + 1
-    rows = sorted({(r.lang, r.text) for r in about(teach, "lang", sample, 23).select("lang", "text").collect()})
+    fit = teach.where(F.length("text") <= SAMPLE_CHARS)
+    rows = sorted((r.lang, r.text) for r in collected(about(fit, "lang", sample, 23, ("doc_id", "text")).select("lang", "text")))
     languages = tuple(sorted({lang for lang, _ in rows}))
     data = [(*tf_idf(g, idf), languages.index(lang)) for lang, text in rows if len(g := grams(text))]
     held = data[::5] if len(data) >= 20 else []

@@ -192,12 +192,13 @@ def keep_one(docs: DataFrame, text_col: str = "text", **kw) -> DataFrame:
     twins = stage(found.where("unit IS NOT NULL").select(at.alias("at")).join(kept, "at", "left_semi").groupBy("at").count().where("count > 1").select("at"), "ngram-twins", narrow=True)
     alone = found.where("unit IS NULL").select(at.alias("at"))
     stay = stage(kept.join(twins, "at", "left_anti").unionAll(alone).distinct(), "ngram-kept", narrow=True)
-    keyed = docs.withColumn("_row", F.struct(F.coalesce("doc_id", F.lit(0)).alias("id"), F.col("doc_id").isNull().alias("none"), text_key(text_col)))
+    key = F.struct(F.coalesce("doc_id", F.lit(0)).alias("id"), F.col("doc_id").isNull().alias("none"), text_key(text_col))
+    keyed = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), key.alias("key"))
     near = F.broadcast(stay) if small_enough(stay, BROADCAST_ROWS) else stay
-    out = keyed.join(near, keyed["_row"] == near["at"], "left_semi")
+    out = keyed.join(near, keyed["key"] == near["at"], "left_semi")
     if not twins.isEmpty():
-        out = out.unionAll(keyed.join(twins, keyed["_row"] == twins["at"], "left_semi").dropDuplicates(["_row"]))
-    return out.drop("_row")
+        out = out.unionAll(keyed.join(twins, keyed["key"] == twins["at"], "left_semi").dropDuplicates(["key"]))
+    return out.select(*[F.col("doc").getField(c).alias(c) for c in docs.columns])
 
 
 def op1_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -26,7 +26,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cellgraph.llm.spans import cut_out, joined, located, tagged
+from cellgraph.llm.spans import cut_out, joined, located, outside, paged, stretch, tagged
 
 # Patterns.  A run that cannot begin a match is entered at its first character only, and what is
 # repeated never steps back, so long runs cost what they are long; the matches are those of the plain patterns.
@@ -114,8 +114,9 @@ def _is_card(s: Column) -> Column:
 
 
 def with_candidates(docs: DataFrame, text_col: str) -> DataFrame:
-    """``docs`` with _text and, for each kind, _<kind>: array of (start, end, match)."""
-    text = F.coalesce(F.col(text_col), F.lit(""))
+    """``row`` (all columns of ``docs``), ``text``, its ``pages`` and, for each kind, c_<kind>: array of (start, end, match)."""
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    text = F.col("text")
     none = F.lit([]).cast("array<string>")
     every = lambda pattern, test=None: (F.regexp_extract_all(text, F.lit(pattern), F.lit(0)) if test is None else F.when(test, F.regexp_extract_all(text, F.lit(pattern), F.lit(0))).otherwise(none))
     digit, has = text.rlike("[0-9]{2}"), lambda c: F.contains(text, F.lit(c))
@@ -125,21 +126,22 @@ def with_candidates(docs: DataFrame, text_col: str) -> DataFrame:
         "spelled": text.rlike(r"(?i)[(\[\x20]at[)\]\x20]") & text.rlike(r"(?i)[(\[\x20]dot[)\]\x20]"),
         "name": text.rlike(r"(?i)my name is|name:|je m'appelle|ich heiße|me llamo") | text.rlike(r"\b(?:Mr|Mrs|Ms|Dr)\."),
     }
-    found = docs.select("*", text.alias("_pd_text"), *[every(patterns[k], tests[k]).alias(f"_pm_{k}") for k in KINDS])
+    found = rows.select("row", "text", *[every(patterns[k], tests[k]).alias(f"m_{k}") for k in KINDS])
     good = {"ip": lambda s: s.match.rlike(OCTETS), "card": lambda s: _is_card(s.match), "phone": lambda s: F.length(_digits(s.match)).between(10, 15)}
-    spans = {k: located(F.col("_pd_text"), patterns[k], F.col(f"_pm_{k}")) for k in KINDS}
-    kept = found.select(*docs.columns, "_pd_text", *[(F.filter(s, good[k]) if k in good else s).alias(f"_pd_{k}") for k, s in spans.items()])
+    spans = {k: located(text, patterns[k], F.col(f"m_{k}")) for k in KINDS}
+    kept = found.select("row", "text", *[(F.filter(s, good[k]) if k in good else s).alias(f"c_{k}") for k, s in spans.items()])
     # A wider candidate that touches a base span is no candidate.
-    taken = F.concat(*[F.col(f"_pd_{k}") for k in BASE])
-    free = lambda k: F.filter(f"_pd_{k}", lambda s: ~F.exists(taken, lambda b: (b.start < s.end) & (s.start < b.end)))
-    return kept.select(*docs.columns, "_pd_text", *[F.col(f"_pd_{k}") for k in BASE], *[free(k).alias(f"_pd_{k}") for k in KINDS[len(BASE) :]])
+    taken = F.concat(*[F.col(f"c_{k}") for k in BASE])
+    some = sum((F.size(f"c_{k}") for k in KINDS[1:]), F.size(f"c_{KINDS[0]}")) > 0
+    pages = F.when(some, paged(text)).otherwise(F.lit([]).cast("array<string>")).alias("pages")
+    return kept.select("row", "text", pages, *[F.col(f"c_{k}") for k in BASE], *[outside(F.col(f"c_{k}"), taken, touching=True).alias(f"c_{k}") for k in KINDS[len(BASE) :]])
 
 
-def _features(kind: str, text: Column, s: Column) -> Column:
+def _features(kind: str, pages: Column, s: Column) -> Column:
     """Kind number, votes (0 no, 1 none, 2 yes), length class, edges of a candidate."""
     vote = lambda yes, no: F.when(no, 0).when(yes, 2).otherwise(1)
-    before = F.lower(F.substring(text, F.greatest(s.start - BEFORE, F.lit(0)) + 1, F.least(s.start, F.lit(BEFORE))))
-    after = F.substring(text, s.end + 1, F.lit(1))
+    before = F.lower(stretch(pages, F.greatest(s.start - BEFORE, F.lit(0)), s.start))
+    after = stretch(pages, s.end, s.end + 1)
     size = F.length(s.match)
     return F.struct(
         F.lit(KINDS.index(kind)).alias("kind"),
@@ -203,12 +205,12 @@ def posteriors(patterns: list[tuple[tuple[int, ...], int]], rounds: int = 50) ->
 
 def fit_span_model(docs: DataFrame, text_col: str = "text", steps: int = 200) -> SpanModel:
     """Count patterns over all of ``docs``, estimate reliabilities, train the span classifier."""
-    t = F.col("_pd_text")
+    pages = F.col("pages")
     found = with_candidates(docs.select(text_col), text_col)
     # Each part of the list is made from one kind's own array; the table that is counted has a row for each candidate.
-    of_kind = lambda k: F.transform(f"_pd_{k}", lambda s: _features(k, t, s))
+    of_kind = lambda k: F.transform(f"c_{k}", lambda s: _features(k, pages, s))
     features = F.concat(*map(of_kind, KINDS))
-    counted = found.where(F.size(F.concat(*[F.transform(f"_pd_{k}", lambda s: s.start) for k in KINDS])) > 0).select(F.explode(features).alias("f")).groupBy(*[F.col("f")[c].alias(c) for c in FEATURES]).count()
+    counted = found.where(F.size(F.concat(*[F.transform(f"c_{k}", lambda s: s.start) for k in KINDS])) > 0).select(F.explode(features).alias("f")).groupBy(*[F.col("f")[c].alias(c) for c in FEATURES]).count()
     patterns = sorted((tuple(r[:-1]), r[-1]) for r in counted.collect())  # at most the product of LEVELS
     post, rates = posteriors(patterns)
     total = sum(n for _, n in patterns) or 1
@@ -233,21 +235,21 @@ def fit_span_model(docs: DataFrame, text_col: str = "text", steps: int = 200) ->
 def find_personal_data(docs: DataFrame, model: SpanModel, text_col: str = "text", least: float = 0.5, prefix: str = "") -> DataFrame:
     """``docs`` with an array of (start, end, match) for each of ``KINDS``, named prefix + kind; columns of these names are replaced."""
     names = {k: f"{prefix}{k}" for k in KINDS}
-    keep = [c for c in docs.columns if c not in names.values()]
-    t, found = F.col("_pd_text"), with_candidates(docs.select(*{*keep, text_col}), text_col)
-    likely = lambda k: F.filter(f"_pd_{k}", lambda s: F.transform(F.array(_features(k, t, s)), model.score)[0] >= least)
+    keep = [c for c in docs.columns if c.lower() not in names.values()]
+    found = with_candidates(docs, text_col)
+    likely = lambda k: F.filter(f"c_{k}", lambda s: F.transform(F.array(_features(k, F.col("pages"), s)), model.score)[0] >= least)
     added = {k: likely(k) for k in KINDS[len(BASE) :]}
-    return found.select(*keep, *[F.col(f"_pd_{k}").alias(names[k]) for k in BASE], *[F.when(F.size(f"_pd_{k}") > 0, added[k]).otherwise(F.col(f"_pd_{k}")).alias(names[k]) for k in added])
+    return found.select(*[F.col("row").getField(c).alias(c) for c in keep], *[F.col(f"c_{k}").alias(names[k]) for k in BASE], *[F.when(F.size(f"c_{k}") > 0, added[k]).otherwise(F.col(f"c_{k}")).alias(names[k]) for k in added])
 
 
 def mask(docs: DataFrame, model: SpanModel | None = None, text_col: str = "text") -> DataFrame:
     """``docs`` with every span replaced by its kind in brackets; null texts stay null."""
     model = model or fit_span_model(docs, text_col)
-    found = find_personal_data(docs, model, text_col, prefix="_pii_")
-    marked = lambda k: F.transform(f"_pii_{k}", lambda s: F.struct(s.start.alias("start"), s.end.alias("end"), F.lit(f"[{k.upper()}]").alias("mark")))
-    spans = F.concat(*map(marked, KINDS))
-    whole = F.when(F.col(text_col).isNotNull(), cut_out(F.col(text_col), spans)).alias(text_col)
-    return found.select(*[whole if c == text_col else F.col(c) for c in docs.columns])
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), F.col(text_col).alias("text"))
+    found = find_personal_data(rows, model)
+    marked = lambda k: F.transform(k, lambda s: F.struct(s.start.alias("start"), s.end.alias("end"), F.lit(f"[{k.upper()}]").alias("mark")))
+    whole = F.when(F.col("text").isNotNull(), cut_out(F.col("text"), F.concat(*map(marked, KINDS))))
+    return found.select(*[whole.alias(c) if c == text_col else F.col("doc").getField(c).alias(c) for c in docs.columns])
 
 
 def op8_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -3,11 +3,12 @@
 A candidate is a run of key characters.  Its class (hex, alnum, base64) gives window and threshold; the window
 moves by one character, the counts of the character that leaves and of the one that enters change, and the
 entropy follows from the running sum of c * log2(c).  A candidate whose largest window entropy reaches the
-threshold becomes a span of kind ``entropy`` unless an allow-list pattern takes it or a base span overlaps it.
+threshold becomes a span of kind ``entropy`` unless an allow-list pattern is all of it or a base span holds it.
 Everything is built-in functions; each row is scanned on its own, so no key can be hot.
 
 Defined results: null and empty texts have no spans; spans are in code points, end exclusive; further columns
-of the input are ignored by ``op4_secret_scan`` and kept by ``find_secrets``.
+of the input are ignored by ``op4_secret_scan`` and kept by ``find_secrets``, whatever their names; repeated rows are
+each scanned; an empty table gives an empty result; long texts cost about what they are long.
 """
 
 from __future__ import annotations
@@ -15,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cellgraph.llm.spans import cut_out, joined, located, tagged
+from cellgraph.llm.spans import SPAN, cut_out, joined, located, outside, tagged
 
 # The base patterns with the length that a match (or its group) must have.
 ASSIGN = r"""(?i:password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"""
@@ -30,13 +31,13 @@ CANDIDATE = r"[A-Za-z0-9+/_=-]{20,}"
 #: A candidate with both a digit and a letter; words and plain numbers are no keys.
 MIXED = r"^(?=[^0-9]*[0-9])(?=[^A-Za-z]*[A-Za-z])"
 
-# What looks random and is no secret.
+# Whole values that look random and are no secret.
 ALLOW = (
     r"(?i)^[0-9a-f]{8}-[0-9a-f]{4}-[0-9a-f]{4}-[0-9a-f]{4}-[0-9a-f]{12}$",
-    r"(?i)example|placeholder|changeme|your[_-]|dummy|sample|xxxx|0000|1234567|abcdefg",
+    r"(?i)^(?:example|placeholder|changeme|your|my|dummy|sample|test|key|token|secret|password|value|here|x{2,}|0+|1234567(?:890?)?|abcdefg[h-z]*|[_/+=-])+$",
     r"^(.{1,4})\1+.{0,3}$",
     r"^[a-z]+([_/-][a-z0-9]{1,12}){2,}$",
-    r"^[0-9]{4}-?[0-9]{2}-?[0-9]{2}[T_-][0-9]+",
+    r"^[0-9]{4}-?[0-9]{2}-?[0-9]{2}[T_-][0-9]+$",
 )
 
 
@@ -81,43 +82,39 @@ def allowed(s: Column) -> Column:
 
 def find_secrets(docs: DataFrame, text_col: str = "text") -> DataFrame:
     """``docs`` with assign, access, hex, entropy: arrays of (start, end, match); columns of these names are replaced."""
-    docs = docs.drop(*KINDS)
-    text = F.coalesce(F.col(text_col), F.lit(""))
-    found = docs.select(
-        "*",
-        text.alias("_sc_text"),
-        F.regexp_extract_all(text, F.lit(ASSIGN), F.lit(0)).alias("_sc_assign"),
-        F.when(F.contains(text, F.lit("AKIA")), F.regexp_extract_all(text, F.lit(ACCESS), F.lit(0))).otherwise(F.lit([]).cast("array<string>")).alias("_sc_access"),
-        F.regexp_extract_all(text, F.lit(HEX), F.lit(0)).alias("_sc_hex"),
-        F.regexp_extract_all(text, F.lit(CANDIDATE), F.lit(0)).alias("_sc_cand"),
+    none = F.lit([]).cast("array<string>")
+    kept = [c for c in docs.columns if c.lower() not in KINDS]
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    text = F.col("text")
+    found = rows.select(
+        "row",
+        "text",
+        F.regexp_extract_all(text, F.lit(ASSIGN), F.lit(0)).alias("m_assign"),
+        F.when(F.contains(text, F.lit("AKIA")), F.regexp_extract_all(text, F.lit(ACCESS), F.lit(0))).otherwise(none).alias("m_access"),
+        F.regexp_extract_all(text, F.lit(HEX), F.lit(0)).alias("m_hex"),
+        F.regexp_extract_all(text, F.lit(CANDIDATE), F.lit(0)).alias("m_cand"),
     )
     # Where no candidate can pass, its positions are not needed.
-    found = found.withColumn("_sc_hit", F.exists("_sc_cand", lambda s: s.rlike(MIXED)))
-    t = F.col("_sc_text")
+    found = found.withColumn("hit", F.exists("m_cand", lambda s: s.rlike(MIXED)))
     base = found.select(
-        *docs.columns, "_sc_text", "_sc_cand", "_sc_hit",
-        F.filter(located(t, ASSIGN, F.col("_sc_assign")), lambda s: F.length(F.regexp_extract(s.match, ASSIGN_VALUE, 1)) >= 12).alias("assign"),
-        located(t, ACCESS, F.col("_sc_access")).alias("access"),
-        located(t, HEX, F.col("_sc_hex")).alias("hex"),
+        "row", "text", "m_cand", "hit",
+        F.filter(located(text, ASSIGN, F.col("m_assign")), lambda s: F.length(F.regexp_extract(s.match, ASSIGN_VALUE, 1)) >= 12).alias("assign"),
+        located(text, ACCESS, F.col("m_access")).alias("access"),
+        located(text, HEX, F.col("m_hex")).alias("hex"),
     )
-    taken = F.concat("assign", "access", "hex")
-    extra = F.when(
-        F.col("_sc_hit"),
-        F.filter(
-            F.filter(located(t, CANDIDATE, F.col("_sc_cand")), lambda s: s.match.rlike(MIXED) & ~allowed(s.match)),
-            lambda s: ~F.exists(taken, lambda b: (b.start < s.end) & (s.start < b.end)) & is_random(s.match),
-        ),
-    ).otherwise(F.lit([]).cast("array<struct<start:int,end:int,match:string>>"))
-    return base.select(*docs.columns, "assign", "access", "hex", extra.alias("entropy"))
+    # A candidate inside a base span is that span; one that only overlaps some stays, as the rest of it is a secret too.
+    likely = F.filter(located(text, CANDIDATE, F.col("m_cand")), lambda s: s.match.rlike(MIXED) & ~allowed(s.match) & is_random(s.match))
+    base = base.withColumn("likely", F.when(F.col("hit"), likely).otherwise(F.lit([]).cast(SPAN)))
+    extra = outside(F.col("likely"), F.concat("assign", "access", "hex"), touching=False)
+    return base.select(*[F.col("row").getField(c).alias(c) for c in kept], "assign", "access", "hex", extra.alias("entropy"))
 
 
 def redact(docs: DataFrame, text_col: str = "text", mark: str = "[SECRET]") -> DataFrame:
-    """``docs`` with every found secret replaced, whole texts rebuilt from the pieces between spans."""
-    rest = [c for c in docs.columns if c != text_col]
-    found = find_secrets(docs.select(F.struct(*docs.columns).alias("_row"), F.col(text_col).alias("_redact")), "_redact")
+    """``docs`` with every found secret replaced, whole texts rebuilt from the pieces between spans; null texts stay null."""
+    rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), F.col(text_col).alias("text"))
     spans = F.concat(*[F.transform(k, lambda s: F.struct(s.start.alias("start"), s.end.alias("end"), F.lit(mark).alias("mark"))) for k in KINDS])
-    whole = F.when(F.col("_redact").isNotNull(), cut_out(F.col("_redact"), spans))
-    return found.select(*[F.col("_row")[c].alias(c) if c in rest else whole.alias(c) for c in docs.columns])
+    whole = F.when(F.col("text").isNotNull(), cut_out(F.col("text"), spans, cover=True))
+    return find_secrets(rows).select(*[whole.alias(c) if c == text_col else F.col("doc").getField(c).alias(c) for c in docs.columns])
 
 
 def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -13,7 +13,9 @@ logistic calibration whose threshold is a probability of one half.
 
 Defined results: null and empty texts, and texts without a word, have no windows and get the score that the
 calibration gives to no evidence; without labels of both kinds every score is 0; null labels teach nothing; of
-several labels of one document each counts once.
+several labels of one document each counts once; repeated rows teach once and are each scored; equal texts have
+equal scores; texts are scored whole whatever their length, but those above SAMPLE_CHARS are not in the sample; an
+empty table gives an empty result; other columns are kept, and one named like the score is replaced.
 """
 
 from __future__ import annotations
@@ -27,7 +29,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from cellgraph.llm.arrow import bounded_batches
-from cellgraph.llm.sampling import about, held_out
+from cellgraph.llm.sampling import SAMPLE_CHARS, about, collected, held_out
 
 #: Labelled documents of each class from which the model is fitted, about.
 SAMPLE = 1500
@@ -173,7 +175,8 @@ def fit_toxicity(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> To
     """Fit on about ``sample`` documents of each label, none of them held out.  Both sides of the join are read whole; the chosen labels are bounded by ``sample`` and broadcast."""
     known = labels.where(F.col("toxic").isin(0, 1) & ~held_out()).select("doc_id", F.col("toxic").alias("_toxic")).distinct()
     chosen = about(known, "_toxic", sample, 11)
-    rows = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("text", "_toxic").distinct().collect()
+    texts = docs.select("doc_id", "text").where(F.coalesce(F.length("text"), F.lit(0)) <= SAMPLE_CHARS)
+    rows = collected(texts.join(F.broadcast(chosen), "doc_id").select("text", "_toxic"))
     return fit_texts([(r[0], int(r[1])) for r in rows])
 
 
