@@ -2,6 +2,11 @@
 
 toxicity and decontamination drop the documents that they reject, the n-gram join keeps one document of each
 group, personal data is masked in the texts (n_chars follows), and the last stage adds the tokens.
+
+Defined results: a null or empty text is not toxic, has no copies, no passages, no personal data and no tokens, so
+it stays; a null doc_id is an id like others; repeated rows are copies of each other, of which one stays; of a
+group the smallest doc_id stays, a null one only if there is no other; further columns, whatever their names, are
+carried along, but n_tokens and ids of the last stage replace columns of these names; an empty table stays empty.
 """
 
 from __future__ import annotations
@@ -16,7 +21,10 @@ from cellgraph.runtime.staging import in_files, stage
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose toxicity score is below one half."""
     model = toxicity.fit_toxicity(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
-    return in_files(toxicity.score_toxicity(docs, model, out="_toxicity").where("_toxicity < 0.5").drop("_toxicity"), docs)
+    out = "toxicity"
+    while out in map(str.lower, docs.columns):  # no column of the documents is touched
+        out += "_"
+    return in_files(toxicity.score_toxicity(docs, model, out=out).where(F.col(out) < 0.5).drop(out), docs)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
