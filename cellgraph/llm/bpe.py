@@ -10,7 +10,8 @@ whatever the text's length.
 Decoding joins the bytes of tokens and turns them into text with an incremental UTF-8 machine, block by block.
 
 Defined results: a null text is empty and has no tokens; a special token's string in a text becomes its id, as
-the library does by default; rows, repeated or not, are handled each on its own.
+the library does by default; rows, repeated or not, are handled each on its own; an empty table gives an empty
+result; other columns are kept, and columns named n_tokens and ids (or like the decoded text) are replaced.
 """
 
 from __future__ import annotations
@@ -35,6 +36,8 @@ from cellgraph.llm.arrow import bounded_batches
 CACHE_WORDS = 150_000
 #: Pairs of tokens kept with whether their seam holds.
 SEAMS = 150_000
+#: Characters of a text that go through the transducer at a time.
+CHUNK = 1 << 15
 #: Bytes of a piece that are encoded in one go, besides the lookahead.
 WINDOW = 4096
 NEVER = 1 << 60
@@ -103,7 +106,9 @@ class MergeList:
             a, b = pair.split(" ") if isinstance(pair, str) else pair
             x, y, z = vocab[a], vocab[b], vocab[a + b]
             self.rank[x, y] = r
-            self.parts.setdefault(z, (x, y, r))
+            if z in self.parts:
+                raise ValueError(f"two merges make the token {a + b}; trained merge lists have one for each")
+            self.parts[z] = (x, y, r)
         #: Length of the longest token that begins with these (up to three) bytes.
         self.most: dict[bytes, int] = {}
         for token in self.ids:
@@ -258,6 +263,10 @@ def pack(ids: Iterable[int]) -> bytes:
     return out.tobytes()
 
 
+def parts(data: bytes, size: int = 1 << 14) -> Iterator[bytes]:
+    return (data[i : i + size] for i in range(0, len(data), size))
+
+
 def unpack(data: bytes) -> array:
     ids = array("I")
     ids.frombytes(data)
@@ -290,10 +299,10 @@ class Transducer:
             at = m.end()
         return b"".join([*out, *map(known, find(text[at:]))])
 
-    def encode_stream(self, chunks: Iterable[str]) -> Iterator[int]:
-        """Ids of a text that comes in chunks; what is kept is bounded by a chunk, the window and the lookahead.
+    def encode_stream(self, chunks: Iterable[str]) -> Iterator[bytes]:
+        """Packed ids of a text that comes in chunks; what is kept is bounded by a chunk, the window and the lookahead.
 
-        A piece is emitted once the text goes on beyond it by more characters than contractions, the rule for
+        Pieces are emitted once the text goes on beyond them by more characters than contractions, the rule for
         trailing space or the start of a special token can need.  A run longer than the window is encoded in
         part: its tokens beyond the lookahead are stable.
         """
@@ -312,23 +321,37 @@ class Transducer:
                     take = stop if at_end else max(0, min(stop, firm) - (run is run_patterns()[0]))
                     tail, buffer = tail + buffer[:take].encode(), buffer[take:]
                     tokens, tail = self._part(tail, ended := at_end or stop < firm)
-                    yield from tokens
+                    yield pack(tokens)
                     if not ended:
                         break
                     run = None
                 elif closed:
                     end = s.end() if s else limit
-                    yield from self.encode(buffer[:end])
+                    yield self.encode_packed(buffer[:end])
                     buffer = buffer[end:]
-                elif (m := piece_pattern().match(buffer)).end() <= firm:
-                    yield from unpack(self.words[m[0]])
-                    buffer = buffer[m.end() :]
-                elif len(m[0]) > WINDOW:
-                    run = next(p for p in run_patterns() if p.match(m[0], 1))
-                    take = min(m.end(), firm) - 1
-                    tail, buffer = buffer[:take].encode(), buffer[take:]
                 else:
-                    break
+                    words, done, last = [], 0, None
+                    for m in (ASCII_PATTERN if buffer.isascii() else piece_pattern()).finditer(buffer):
+                        if m.end() > firm:
+                            last = m
+                            break
+                        words.append(m[0])
+                        done = m.end()
+                    if words:
+                        yield b"".join(map(self.words.__getitem__, words))
+                    if last is not None and last.end() - done > WINDOW:
+                        run = next(p for p in run_patterns() if p.match(last[0], 1))
+                        take = min(last.end(), firm) - 1
+                        tail, done = buffer[done:take].encode(), take
+                    buffer = buffer[done:]
+                    if run is None:
+                        break
+
+    def encode_text(self, text: str) -> Iterator[bytes]:
+        """Packed ids of a text, chunk by chunk."""
+        if len(text) <= CHUNK:
+            return iter((self.encode_packed(text),))
+        return self.encode_stream(text[i : i + CHUNK] for i in range(0, len(text), CHUNK))
 
     def _part(self, piece: bytes, ended: bool) -> tuple[list[int], bytes]:
         tokens = self.merges.encode_piece(piece)
@@ -342,12 +365,11 @@ class Transducer:
             done += len(self.merges.bytes[t])
         return kept, piece[done:]
 
-    def decode_stream(self, ids: Iterable[int], block: int = 4096) -> Iterator[str]:
-        """Text of ids, in pieces; bytes that are no UTF-8 become replacement characters."""
+    def decode_stream(self, packed: Iterable[bytes]) -> Iterator[str]:
+        """Text of packed ids, piece by piece; bytes that are no UTF-8 become replacement characters."""
         machine, table = codecs.getincrementaldecoder("utf-8")("replace"), self.merges.bytes
-        ids = ids if isinstance(ids, array) else array("I", ids)
-        for i in range(0, len(ids), block):
-            yield machine.decode(b"".join(map(table.__getitem__, ids[i : i + block])))
+        for part in packed:
+            yield machine.decode(b"".join(map(table.__getitem__, unpack(part))))
         yield machine.decode(b"", True)
 
 
@@ -388,7 +410,7 @@ def encode_texts(df: DataFrame, text_col: str = "text", path: str | None = None)
     df = df.drop("n_tokens", "ids")
 
     def work(t: Transducer, batch):
-        ids = [t.encode_packed(x or "") for x in batch.column(text_col).to_pylist()]
+        ids = [b"".join(t.encode_text(x or "")) for x in batch.column(text_col).to_pylist()]
         return pa.RecordBatch.from_arrays([*batch.columns, pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary())], [*batch.schema.names, "n_tokens", "ids"])
 
     return _mapped(df, path, f"{_ddl(df)}, n_tokens bigint, ids binary", work)
@@ -398,17 +420,17 @@ def decode_ids(df: DataFrame, ids_col: str = "ids", text_col: str = "text", path
     """``df`` with the text of its ids; null ids give an empty text."""
     import pyarrow as pa
 
-    df = df.drop(*({text_col} - {ids_col}))
+    df = df.drop(*({text_col} - {ids_col}))  # a column named like the text is replaced
 
     def work(t: Transducer, batch):
-        text = ["".join(t.decode_stream(unpack(x or b""))) for x in batch.column(ids_col).to_pylist()]
+        text = ["".join(t.decode_stream(parts(x or b""))) for x in batch.column(ids_col).to_pylist()]
         return pa.RecordBatch.from_arrays([*batch.columns, pa.array(text, pa.string())], [*batch.schema.names, text_col])
 
     return _mapped(df, path, f"{_ddl(df)}, `{text_col}` string", work)
 
 
 def round_trip(df: DataFrame, key: str, text_col: str = "text", path: str | None = None) -> DataFrame:
-    """Key, n_tokens and digests of ids and of the decoded text, without the ids leaving the worker."""
+    """Key, n_tokens and digests of ids and of the decoded text; ids go from the encoder through the decoder chunk by chunk, so no list of them is held."""
     import pyarrow as pa
 
     df = df.select(key, text_col)
@@ -417,12 +439,19 @@ def round_trip(df: DataFrame, key: str, text_col: str = "text", path: str | None
     def work(t: Transducer, batch):
         n, coded, decoded = [], [], []
         for x in batch.column(1).to_pylist():
-            packed = t.encode_packed(x or "")
-            n.append(len(packed) // 4)
-            coded.append(hashlib.sha256(packed).hexdigest())
-            whole = hashlib.sha256()
-            for piece in t.decode_stream(unpack(packed)):
+            ids, whole, size = hashlib.sha256(), hashlib.sha256(), 0
+
+            def seen(chunks, ids=ids):
+                nonlocal size
+                for packed in chunks:
+                    size += len(packed) // 4
+                    ids.update(packed)
+                    yield packed
+
+            for piece in t.decode_stream(seen(t.encode_text(x or ""))):
                 whole.update(piece.encode())
+            n.append(size)
+            coded.append(ids.hexdigest())
             decoded.append(whole.hexdigest())
         return pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(coded, pa.string()), pa.array(decoded, pa.string())], [key, "n_tokens", "ids_sha256", "decoded_sha256"])
 

@@ -41,7 +41,68 @@ def test_stream_in_chunks_gives_the_same_ids(machine):
             n = rng.choice([1, 2, 7, 50, 999])
             chunks.append(text[at : at + n])
             at += n
-        assert list(machine.encode_stream(chunks)) == list(machine.encode(text)), text[:80]
+        assert list(bpe.unpack(b"".join(machine.encode_stream(chunks)))) == list(machine.encode(text)), text[:80]
+
+
+def test_long_texts_pass_in_chunks(machine, library, monkeypatch):
+    """Query and pipeline take texts chunk by chunk: the same ids, and never more at once than a chunk's."""
+    monkeypatch.setattr(bpe, "CHUNK", 64)
+    for text in texts():
+        got = list(machine.encode_text(text))
+        assert list(bpe.unpack(b"".join(got))) == library.encode(text, add_special_tokens=False).ids, text[:80]
+        assert len(text) <= 64 or max(map(len, got)) <= 4 * (bpe.WINDOW + 1000)
+    prose = "Some words of a text that goes on. " * 20_000
+    monkeypatch.setattr(bpe, "CHUNK", 1000)
+    assert max(len(g) for g in machine.encode_text(prose)) < 4 * 1100
+
+
+def merged(word, ranks):
+    """BPE as it is defined: the earliest merge first, leftmost first."""
+    parts = list(word)
+    while True:
+        pairs = [(ranks[a, b], i) for i, (a, b) in enumerate(zip(parts, parts[1:])) if (a, b) in ranks]
+        if not pairs:
+            return parts
+        i = min(pairs)[1]
+        parts[i : i + 2] = [parts[i] + parts[i + 1]]
+
+
+def test_two_merges_to_one_token_are_refused():
+    import json
+
+    spec = {"model": {"vocab": {"a": 0, "aa": 1, "aaa": 2}, "merges": ["a a", "aa a", "a aa"]}}
+    with pytest.raises(ValueError, match="merge"):
+        bpe.MergeList(json.dumps(spec))
+
+
+def test_lookahead_suffices_for_every_string_over_small_merge_lists():
+    """All strings of up to ten letters over two letters: the encoder gives what the definition gives, and a token that ends
+    the lookahead or more before the end of a beginning is a token of the whole.
+    """
+    import itertools
+    import json
+
+    rng, tested = random.Random(11), 0
+    for _ in range(25):
+        tokens, ranks = ["a", "b"], {}
+        for _ in range(200):
+            x, y = rng.choice(tokens), rng.choice(tokens)
+            if x + y not in tokens and len(x + y) <= 4 and len(ranks) < 6:
+                ranks[x, y] = len(ranks)
+                tokens.append(x + y)
+        vocab = {t: i for i, t in enumerate(tokens)}
+        m = bpe.MergeList(json.dumps({"model": {"vocab": vocab, "merges": [f"{a} {b}" for a, b in ranks]}}))
+        ends = {}
+        for n in range(1, 11):
+            for word in map("".join, itertools.product("ab", repeat=n)):
+                parts = merged(word, ranks)
+                assert m.encode_bytes(word.encode()) == [vocab[t] for t in parts], (word, ranks)
+                ends[word] = list(itertools.accumulate(map(len, parts)))
+                for cut in range(m.lookahead + 1, n):
+                    stable = [e for e in ends[word[:cut]] if e <= cut - m.lookahead]
+                    assert ends[word][: len(stable)] == stable, (word, cut, ranks)
+                    tested += len(stable)
+    assert tested > 1000
 
 
 def test_windows_agree_with_one_go(machine):
@@ -54,9 +115,9 @@ def test_windows_agree_with_one_go(machine):
 def test_decoding(machine, library):
     for text in texts():
         ids = machine.encode(text)
-        assert "".join(machine.decode_stream(ids)) == library.decode(list(ids), skip_special_tokens=False)
+        assert "".join(machine.decode_stream(bpe.parts(bpe.pack(ids), 40))) == library.decode(list(ids), skip_special_tokens=False)
     broken = [machine.merges.ids[bytes([b])] for b in (0xE6, 0x97, 0x41, 0xFF)]
-    assert "".join(machine.decode_stream(broken, 1)) == library.decode(broken, skip_special_tokens=False)
+    assert "".join(machine.decode_stream(bpe.parts(bpe.pack(broken), 4))) == library.decode(broken, skip_special_tokens=False)
 
 
 def test_operator(spark, library):
