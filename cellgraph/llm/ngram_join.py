@@ -14,7 +14,8 @@ Bands and rows follow from the target recall: 6 rows and as many bands as make 0
 
 Defined results: a null text or one without words has no n-grams, no links, and is a class of its own; texts of
 fewer words than n are one n-gram; class_id is the smallest doc_id of the class (null if it has none); repeated
-rows are copies of each other.
+rows are copies of each other; texts are read whole whatever their length; an empty table gives an empty result;
+further columns are ignored by ``classes`` and kept by ``keep_one``, whatever their names.
 """
 
 from __future__ import annotations
@@ -28,6 +29,8 @@ from cellgraph.runtime.staging import in_files, small_enough, stage
 
 N, THRESHOLD, RECALL, ROWS = 5, 0.8, 0.9995, 6
 BLOCK = 256
+#: Links of one node beyond which they are dealt in slices.
+HUB_LINKS = 256
 #: A table of at most so many narrow rows may be broadcast.
 BROADCAST_ROWS = 500_000
 
@@ -131,27 +134,37 @@ def _verify(threshold: float):
     return run
 
 
-def components(edges: DataFrame, a: str, b: str, most: int = 60) -> DataFrame:
+def _with_least(rows: DataFrame, key: str, value: str) -> DataFrame:
+    """``rows`` with m, the least value of their key.  A key of more than HUB_LINKS rows (the centre of a star) is dealt in slices of about so many."""
+    least = stage(rows.groupBy(key).agg(F.min(value).alias("m"), F.count("*").alias("n")), "star-least", narrow=True)
+    slices = F.ceil(F.col("n") / HUB_LINKS).cast("int")
+    hubs = least.where(F.col("n") > HUB_LINKS).select(key, slices.alias("slices"))
+    if hubs.isEmpty():
+        return rows.join(least.drop("n"), key)
+    near = F.broadcast(hubs) if small_enough(hubs, BROADCAST_ROWS) else hubs
+    cut = rows.join(near, key, "left").withColumn("slice", F.pmod(F.xxhash64(value), F.coalesce("slices", F.lit(1))).cast("int")).drop("slices")
+    copies = least.select(key, "m", F.explode(F.sequence(F.lit(0), slices - 1)).alias("slice"))
+    return cut.join(copies, [key, "slice"]).drop("slice")
+
+
+def components(edges: DataFrame, a: str, b: str) -> DataFrame:
     """(node, root) for every node of the edges; root is the smallest node of its component.
 
-    Alternates the large and the small star: neighbours larger than a node are linked to its smallest
-    neighbour, then the smaller ones; a hub's row count never grows, and rows are kept distinct.
+    Alternates the large and the small star until nothing changes: neighbours larger than a node are linked to its
+    smallest neighbour, then the smaller ones; a hub's row count never grows, and rows are kept distinct.
     """
     now = stage(edges.select(F.least(a, b).alias("lo"), F.greatest(a, b).alias("hi")).where("lo <> hi").distinct(), "star", narrow=True)
     seen = None
-    for _ in range(most):
+    while True:
         both = now.select(F.col("lo").alias("u"), F.col("hi").alias("v")).unionAll(now.select(F.col("hi").alias("u"), F.col("lo").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).withColumn("m", F.least("m", "u"))
-        large = both.join(least, "u").where("v > u").select(F.col("m").alias("lo"), F.col("v").alias("hi")).where("lo <> hi").distinct()
-        down = large.groupBy("hi").agg(F.min("lo").alias("m"))
-        small = large.join(down, "hi").select(F.explode(F.array(F.struct(F.col("m").alias("lo"), F.col("hi")), F.struct(F.col("m").alias("lo"), F.col("lo").alias("hi")))).alias("e")).select("e.lo", "e.hi").where("lo <> hi").distinct()
+        large = _with_least(both, "u", "v").where("v > u").select(F.least("m", "u").alias("lo"), F.col("v").alias("hi")).where("lo <> hi").distinct()
+        large = stage(large, "star-large", narrow=True)
+        small = _with_least(large, "hi", "lo").select(F.explode(F.array(F.struct(F.col("m").alias("lo"), F.col("hi")), F.struct(F.col("m").alias("lo"), F.col("lo").alias("hi")))).alias("e")).select("e.lo", "e.hi").where("lo <> hi").distinct()
         now = stage(small, "star", narrow=True)
         state = now.agg(F.count("*"), F.sum(F.xxhash64("lo", "hi").cast("decimal(38,0)"))).first()
         if state == seen:
             break
         seen = state
-    else:
-        raise RuntimeError("components did not settle")
     return now.select(F.col("hi").alias("node"), F.col("lo").alias("root")).unionAll(now.select(F.col("lo").alias("node"), F.col("lo").alias("root")).distinct())
 
 
