@@ -28,9 +28,9 @@ from functools import lru_cache
 from itertools import chain
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
+from pyspark.sql.types import BinaryType, LongType, StringType, StructField
 
-from cellgraph.llm.arrow import bounded_batches
+from cellgraph.llm.arrow import with_made
 
 #: Words kept with their tokens in each of two generations; older ones are forgotten.
 CACHE_WORDS = 150_000
@@ -384,61 +384,46 @@ def default_path() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
-def _mapped(df: DataFrame, path: str | None, schema: str, work) -> DataFrame:
-    """``work(transducer, batch) -> batch`` over Arrow batches.  The file is read on the driver and broadcast: its size is that of one vocabulary."""
-    bounded_batches(df.sparkSession)
+def _made(df: DataFrame, column: str, path: str | None, fields: list[StructField], work, keep: list[str] | None = None) -> DataFrame:
+    """Columns that ``work(transducer, values)`` makes.  The file is read on the driver and broadcast: its size is that of one vocabulary."""
     with open(path or default_path(), encoding="utf-8") as f:
         shared = df.sparkSession.sparkContext.broadcast(f.read())
 
-    def run(batches):
+    def setup():
         t = transducer(shared.value)
-        for batch in batches:
-            for i in range(0, batch.num_rows, 256):
-                yield work(t, batch.slice(i, 256))
+        return lambda values: work(t, values)
 
-    return df.mapInArrow(run, schema)
-
-
-def _ddl(df: DataFrame) -> str:
-    return ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in df.schema)
+    return with_made(df, column, fields, setup, keep)
 
 
 def encode_texts(df: DataFrame, text_col: str = "text", path: str | None = None) -> DataFrame:
     """``df`` with n_tokens and ids (little-endian unsigned 32-bit integers); columns of these names are replaced."""
     import pyarrow as pa
 
-    df = df.drop("n_tokens", "ids")
-
-    def work(t: Transducer, batch):
-        ids = [b"".join(t.encode_text(x or "")) for x in batch.column(text_col).to_pylist()]
-        return pa.RecordBatch.from_arrays([*batch.columns, pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary())], [*batch.schema.names, "n_tokens", "ids"])
+    def work(t: Transducer, texts: list) -> list:
+        ids = [b"".join(t.encode_text(x or "")) for x in texts]
+        return [pa.array([len(x) // 4 for x in ids], pa.int64()), pa.array(ids, pa.binary())]
 
-    return _mapped(df, path, f"{_ddl(df)}, n_tokens bigint, ids binary", work)
+    return _made(df, text_col, path, [StructField("n_tokens", LongType()), StructField("ids", BinaryType())], work)
 
 
 def decode_ids(df: DataFrame, ids_col: str = "ids", text_col: str = "text", path: str | None = None) -> DataFrame:
-    """``df`` with the text of its ids; null ids give an empty text."""
+    """``df`` with the text of its ids (a column of its name is replaced); null ids give an empty text."""
     import pyarrow as pa
 
-    df = df.drop(*({text_col} - {ids_col}))  # a column named like the text is replaced
+    def work(t: Transducer, ids: list) -> list:
+        return [pa.array(["".join(t.decode_stream(parts(x or b""))) for x in ids], pa.string())]
 
-    def work(t: Transducer, batch):
-        text = ["".join(t.decode_stream(parts(x or b""))) for x in batch.column(ids_col).to_pylist()]
-        return pa.RecordBatch.from_arrays([*batch.columns, pa.array(text, pa.string())], [*batch.schema.names, text_col])
-
-    return _mapped(df, path, f"{_ddl(df)}, `{text_col}` string", work)
+    return _made(df, ids_col, path, [StructField(text_col, StringType())], work)
 
 
 def round_trip(df: DataFrame, key: str, text_col: str = "text", path: str | None = None) -> DataFrame:
     """Key, n_tokens and digests of ids and of the decoded text; ids go from the encoder through the decoder chunk by chunk, so no list of them is held."""
     import pyarrow as pa
 
-    df = df.select(key, text_col)
-    kind = df.schema[key].dataType.simpleString()
-
-    def work(t: Transducer, batch):
+    def work(t: Transducer, texts: list) -> list:
         n, coded, decoded = [], [], []
-        for x in batch.column(1).to_pylist():
+        for x in texts:
             ids, whole, size = hashlib.sha256(), hashlib.sha256(), 0
 
             def seen(chunks, ids=ids):
@@ -453,9 +438,10 @@ def round_trip(df: DataFrame, key: str, text_col: str = "text", path: str | None
             n.append(size)
             coded.append(ids.hexdigest())
             decoded.append(whole.hexdigest())
-        return pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(coded, pa.string()), pa.array(decoded, pa.string())], [key, "n_tokens", "ids_sha256", "decoded_sha256"])
+        return [pa.array(n, pa.int64()), pa.array(coded, pa.string()), pa.array(decoded, pa.string())]
 
-    return _mapped(df, path, f"`{key}` {kind}, n_tokens bigint, ids_sha256 string, decoded_sha256 string", work)
+    fields = [StructField("n_tokens", LongType()), StructField("ids_sha256", StringType()), StructField("decoded_sha256", StringType())]
+    return _made(df, text_col, path, fields, work, [key])
 
 
 def op10_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -23,8 +23,9 @@ from functools import lru_cache
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType, StructField
 
-from cellgraph.llm.arrow import bounded_batches
+from cellgraph.llm.arrow import bounded_batches, with_made
 from cellgraph.llm.sampling import SAMPLE_CHARS, about, collected, held_out
 
 BUCKETS = 1 << 14
@@ -183,19 +184,18 @@ def predict_language(docs: DataFrame, model: LanguageModel, text_col: str = "tex
     """``docs`` with lang_pred and score; columns of these names are replaced."""
     import pyarrow as pa
 
-    bounded_batches(docs.sparkSession)
-    docs = docs.drop("lang_pred", "score")
-    place = docs.columns.index(text_col)
     shared = docs.sparkSession.sparkContext.broadcast(model)  # BUCKETS numbers for each language
 
-    def run(batches):
+    def setup():
         m = shared.value
-        for part, texts in _each(batches, place):
+
+        def make(texts: list) -> list:
             got = [m.predict(t) for t in texts]
-            yield pa.RecordBatch.from_arrays([*part.columns, pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], [*part.schema.names, "lang_pred", "score"])
+            return [pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())]
+
+        return make
 
-    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-    return docs.mapInArrow(run, f"{kinds}, lang_pred string, score double")
+    return with_made(docs, text_col, [StructField("lang_pred", StringType()), StructField("score", DoubleType())], setup)
 
 
 def op6_language(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -12,7 +12,7 @@ rows, whatever the keys hold; only the columns given travel.  Random keys are ha
 seed, so a retried task makes the same rows.
 
 Defined results: an empty table gives an empty result; nulls, repeated rows and any columns are carried as they
-are (columns named shard or slot are replaced).
+are, long texts too (columns named shard or slot are replaced).
 """
 
 from __future__ import annotations
@@ -86,7 +86,7 @@ def communication_matrix(group_rows: list[int], shards: int, seed: int) -> list[
 def shard_rows(df: DataFrame, shards: int = 8, seed: int = 17, group_rows: int = GROUP_ROWS) -> DataFrame:
     """All rows and columns of ``df`` with shard (0 to shards - 1) and slot (gapless from 0 in each shard)."""
     spark, names = df.sparkSession, [c for c in df.columns if c.lower() not in ("shard", "slot")]
-    rows = stage(df.select(F.monotonically_increasing_id().alias("_n"), F.struct(*names).alias("_row")), "shard-rows")
+    rows = stage(df.select(F.monotonically_increasing_id().alias("_n"), F.struct(*[F.col(f"`{c}`") for c in names]).alias("_row")), "shard-rows")
     total = rows.count()
     groups = max(LEAST_GROUPS, math.ceil(total / group_rows))
     rows = rows.withColumn("_g", F.pmod(F.xxhash64("_n", F.lit(seed)), F.lit(groups)).cast("int"))

@@ -27,8 +27,9 @@ from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StructField
 
-from cellgraph.llm.arrow import bounded_batches
+from cellgraph.llm.arrow import with_made
 from cellgraph.llm.sampling import SAMPLE_CHARS, about, collected, held_out
 
 #: Labelled documents of each class from which the model is fitted, about.
@@ -188,23 +189,15 @@ def score_text(text: str | None, model: ToxicityModel, pair) -> float:
 
 def score_toxicity(docs: DataFrame, model: ToxicityModel | None, text_col: str = "text", out: str = "score") -> DataFrame:
     """``docs`` with a score from 0 to 1; a column of its name is replaced."""
-    docs = docs.drop(out)
     if model is None:
-        return docs.withColumn(out, F.lit(0.0))
+        return docs.drop(out).withColumn(out, F.lit(0.0))
     import pyarrow as pa
 
-    bounded_batches(docs.sparkSession)
-
-    def run(batches):
+    def setup():
         pair = compressors(model)
-        for batch in batches:
-            for i in range(0, batch.num_rows, 512):
-                part = batch.slice(i, 512)
-                got = [score_text(t, model, pair) for t in part.column(text_col).to_pylist()]
-                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(got, pa.float64())], [*part.schema.names, out])
-
-    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
-    return docs.mapInArrow(run, f"{kinds}, `{out}` double")
+        return lambda texts: [pa.array([score_text(t, model, pair) for t in texts], pa.float64())]
+
+    return with_made(docs, text_col, [StructField(out, DoubleType())], setup)
 
 
 def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
