@@ -24,7 +24,8 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     out = "toxicity"
     while out in map(str.lower, docs.columns):  # no column of the documents is touched
         out += "_"
-    return in_files(toxicity.score_toxicity(docs, model, out=out).where(F.col(out) < 0.5).drop(out), docs)
+    kept = toxicity.score_toxicity(docs, model, out=out).where(F.col(out) < 0.5).drop(out)
+    return in_files(kept, docs)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
