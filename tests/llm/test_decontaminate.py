@@ -59,3 +59,20 @@ def test_short_items_with_a_word_replaced_or_missing(spark):
     scores = {(d, n): score(w, words(t)) for d, t in rows for n, w in items.items()}
     assert got == {(*k, s) for k, s in scores.items() if s >= dc.LEAST_SHARE * k[1]}
     assert scores[next(d for d, t in rows if "w10x4 other w10x6" in t), 10] == 6
+
+
+def test_recall_of_seeds_on_passages_with_replaced_words():
+    """Share of accepted alignments that have a seed: all masks are tried on random passages with words replaced."""
+    rng = random.Random(6)
+    found = accepted = 0
+    for _ in range(20_000):
+        n = rng.randrange(dc.SPAN, 60)
+        same = [rng.random() > rng.choice([0.0, 0.05, 0.1, 0.15]) for _ in range(n)]
+        now = best = 0
+        for s in same:
+            now = max(now, 0) + (1 if s else -dc.PENALTY)
+            best = max(best, now)
+        if best >= min(dc.ENOUGH, dc.LEAST_SHARE * n):
+            accepted += 1
+            found += any(all(same[i + k] for k in mask) for mask in dc.MASKS for i in range(n - max(mask)))
+    assert accepted > 5000 and found >= 0.999 * accepted

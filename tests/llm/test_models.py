@@ -59,3 +59,78 @@ def test_frequencies_cover_every_row(spark):
     docs = spark.createDataFrame([(i, "abc") for i in range(25)] + [(99, None)], "doc_id long, text string")
     df, total = language.document_frequencies(docs)
     assert total == 25 and df.max() == 25 and pytest.approx(df[df > 0].min()) == 25
+
+
+def plain_score(text, model):
+    """Toxicity of a text, written from its description alone: windows, two dictionaries, evidence, calibration."""
+    import math
+    import re
+
+    import zstandard
+
+    words = re.findall(r"[^\W_]+", (text or "").lower())
+    starts = range(0, len(words), toxicity.STRIDE) if words else []
+    total, n = 0.0, 0
+    for i in starts:
+        if i and i + toxicity.WINDOW - toxicity.STRIDE >= len(words):
+            break  # the window before reaches the end
+        window = b"".join(b"\x01\x02\x03" + w.encode() for w in words[i : i + toxicity.WINDOW])
+        size = []
+        for content in (model.ordinary, model.toxic):
+            c = zstandard.ZstdCompressor(level=toxicity.LEVEL, dict_data=zstandard.ZstdCompressionDict(content, dict_type=zstandard.DICT_TYPE_RAWCONTENT), write_content_size=False, write_checksum=False, write_dict_id=False)
+            size.append(len(c.compress(window)))
+        total += model.evidence[min(max(size[0] - size[1], -1), toxicity.MOST_SAVED) + 1]
+        n += 1
+    a, b, c = model.calibration
+    return 1 / (1 + math.exp(-(a * min(max(total, -20), 20) / 5 + b * total / max(n, 1) + c)))
+
+
+def test_toxicity_scores_against_a_plain_version(spark):
+    small = "/root/testdata/sf0.01"
+    docs = spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text")
+    model = toxicity.fit_toxicity(docs, spark.read.parquet(f"{small}/labels.parquet"))
+    got = {r.doc_id: r.score for r in toxicity.op3_toxicity(spark, small).collect()}
+    rows = docs.collect()
+    assert len(rows) == len(got)
+    for r in rows[::8]:
+        assert got[r.doc_id] == pytest.approx(plain_score(r.text, model), abs=1e-9)
+
+
+def plain_language(text, model):
+    """Language of a text by dictionaries of n-grams, from the description of the features alone."""
+    import math
+
+    import numpy as np
+
+    kept, space = [" "], False
+    for c in (text or "").lower():
+        if c.isalpha() or not space:
+            kept.append(c if c.isalpha() else " ")
+        space = not c.isalpha()
+    if not any(c != " " for c in kept):
+        return "und", 0.0
+    kept = "".join(kept) + " "
+    mask, counts = 0xFFFFFFFF, {}
+    one = lambda c: ord(c) * 2654435761 & mask
+    two = lambda s: ((one(s[0]) ^ 0x9E3779B9) * 2246822519 + one(s[1])) & mask
+    three = lambda s: ((two(s[:2]) ^ 0x85EBCA6B) * 3266489917 + one(s[2])) & mask
+    for n, f in ((1, one), (2, two), (3, three)):
+        for i in range(len(kept) - n + 1):
+            h = f(kept[i : i + n])
+            at = ((h ^ (h >> 15)) * 2246822507 & mask) >> 18
+            counts[at] = counts.get(at, 0) + 1
+    x = {at: (1 + math.log(k)) * model.idf[at] for at, k in counts.items()}
+    length = math.sqrt(sum(v * v for v in x.values()))
+    z = sum((v / length * model.weights[at] for at, v in x.items()), np.zeros(len(model.languages))) + model.bias
+    p = np.exp((z - z.max()) / model.temperature)
+    return model.languages[int(p.argmax())], float(p.max() / p.sum())
+
+
+def test_languages_against_a_plain_version(spark):
+    small = "/root/testdata/sf0.01"
+    docs = spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text", "lang")
+    model = language.fit_language(docs)
+    got = {r.doc_id: r for r in language.op6_language(spark, small).collect()}
+    for r in docs.collect()[::8]:
+        name, score = plain_language(r.text, model)
+        assert got[r.doc_id].lang_pred == name and got[r.doc_id].score == pytest.approx(score, abs=1e-6)

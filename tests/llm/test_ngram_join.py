@@ -103,3 +103,27 @@ def test_gram_sets_tell_texts_apart():
         assert len(mine) == len(grams(t))
         for g, h in zip(sorted(grams(t)), [int(ngrams.gram_set(" ".join(g))[0]) for g in sorted(grams(t))]):
             assert seen.setdefault(h, g) == g and np.uint64(h) in mine
+
+
+def test_recall_of_the_bands_is_what_they_were_chosen_for():
+    """Pairs of sets at and above the threshold meet in a band as often as the arithmetic says."""
+    rng = np.random.default_rng(8)
+    bands = ngrams.bands_for(ngram_join.THRESHOLD, ngram_join.RECALL, ngram_join.ROWS)
+    met = total = 0
+    for share in (0.8, 0.82, 0.9):
+        for _ in range(700):
+            n = int(rng.integers(40, 200))
+            common = int(np.ceil(share * n))
+            grams = rng.integers(0, 2**63, 2 * n - common, dtype=np.uint64)
+            a, b = np.unique(grams[:n]), np.unique(np.concatenate([grams[:common], grams[n:]]))
+            if len(np.intersect1d(a, b)) >= 0.8 * len(np.union1d(a, b)):
+                total += 1
+                met += bool((ngrams.band_hashes(a, bands, ngram_join.ROWS) == ngrams.band_hashes(b, bands, ngram_join.ROWS)).any())
+    assert total > 600 and met >= 0.997 * total
+
+
+def test_star_centres_in_slices(spark, monkeypatch):
+    monkeypatch.setattr(ngram_join, "HUB_LINKS", 5)
+    pairs = [(0, i) for i in range(1, 60)] + [(i, i + 1) for i in range(100, 140)] + [(200, 300), (300, 59)]
+    got = {r.node: r.root for r in ngram_join.components(spark.createDataFrame(pairs, "a long, b long"), "a", "b").collect()}
+    assert got == {**dict.fromkeys([*range(60), 200, 300], 0), **dict.fromkeys(range(100, 141), 100)}
