@@ -39,7 +39,7 @@ def main() -> None:
     cpus = os.environ.get("BENCH_CPUS", "8")
     spark = SparkSession.builder.master(f"local[{cpus}]").appName("bench").config("spark.driver.memory", "8g").config("spark.sql.shuffle.partitions", cpus).config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
-    from cellgraph.operators import components, partition, paths, rank
+    from cellgraph.operators import baselines, components, partition, paths, placement, rank
     from cellgraph.operators.partition import CellParams
     from cellgraph.runtime.hybrid import block_store
     from cellgraph.runtime.staging import stage
@@ -55,20 +55,24 @@ def main() -> None:
 
     def note(name, run):
         if run is not None:
-            facts[name] = {"steps": run.steps, "messages": run.messages["msgs_raw"]}
+            facts[name] = {"steps": run.steps, "messages": run.messages["msgs_raw"], **{k: round(v, 2) for k, v in run.seconds.items()}}
+
+    def phases(name, blocks):
+        if blocks is not None:
+            facts[name] = {k: round(v, 2) for k, v in blocks.seconds}
 
     entity, road = held(standins.entity_graph(spark, sf)), held(standins.road_orders(spark, sf))
     cells = timed(seconds, "cells_entity", lambda: partition.cell_partition(entity, CellParams.small_diameter(0.01)))
+    phases("cells_entity", cells)
     note("cc_entity_vertex", timed(seconds, "cc_entity_vertex", lambda: components.components(entity)))
     note("cc_entity_block", timed(seconds, "cc_entity_block", lambda: _run(components.components(entity, "block", cells))))
     road_cells = timed(seconds, "cells_road", lambda: partition.cell_partition(road, CellParams.spatial(0.01)))
-    plane = timed(seconds, "plane_road", lambda: partition.plane_partition(road, 0.1, 20, 20))
+    plane = timed(seconds, "plane_road", lambda: partition.plane_partition(road, 0.01, 20, 20))
+    phases("cells_road", road_cells)
+    phases("plane_road", plane)
     note(f"cc_road_vertex_{CAP}_steps", timed(seconds, f"cc_road_vertex_{CAP}_steps", lambda: components.components(road, max_steps=CAP)))
     note("cc_road_block_cells", timed(seconds, "cc_road_block_cells", lambda: _run(components.components(road, "block", road_cells))))
     if plane is not None:
-        from cellgraph.model import Blocks
-
-        plane = Blocks(stage(plane.assign, "plane"))
         note("cc_road_block_plane", timed(seconds, "cc_road_block_plane", lambda: _run(components.components(road, "block", plane))))
     source = standins.lattice_width(road.vertices.count()) + 2
     store = timed(seconds, "store_road", lambda: block_store(road, road_cells.assign, "weight"))
@@ -78,7 +82,18 @@ def main() -> None:
     note("pagerank_10", timed(seconds, "pagerank_10", lambda: rank.pagerank(web, steps=10)))
     hosts = partition.host_partition(standins.pages(spark, sf))
     timed(seconds, "local_and_block_rank", lambda: _count(rank.block_rank(web, stage(rank.local_rank(web, hosts), "lpr"))))
-    for n in (25_000, 50_000, 100_000):
+    dense = held(standins.copurchase_graph(spark, sf))
+    coarse = timed(seconds, "coarsen_road", lambda: baselines.coarsen_partition(road, 8))
+    phases("coarsen_road", coarse and coarse.blocks)
+    timed(seconds, "ldg_web", lambda: baselines.ldg_partition(web, 8))
+    note("cc_dense_vertex", timed(seconds, "cc_dense_vertex", lambda: components.components(dense)))
+    note("cc_entity_gas", timed(seconds, "cc_entity_gas", lambda: baselines.run_gas(entity, baselines.gas_components())))
+    placed = {k: placement.assign_workers(cells.sizes(), k) for k in (6, 9, 12, 15)} if cells is not None else {}
+    for k, workers in placed.items():  # what crosses workers, and how even they are, as their number grows
+        m = placement.makespan(workers, k).first()
+        cut = placement.cut_profile(placement.localize(entity, cells, workers)).first()
+        facts[f"workers_{k}"] = {"load_ratio": m.ratio, "arcs_across": cut.cut_workers}
+    for n in (50_000, 200_000, 500_000):
         g = held(standins.random_graph(spark, n))
         timed(seconds, f"cells_random_{n // 1000}k", lambda: partition.cell_partition(g, CellParams.small_diameter(0.01)))
     total = round(sum(s or 0 for s in seconds.values()), 2)

@@ -6,6 +6,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
+from cellgraph.runtime.staging import small_enough
+
 
 def range_slots(points: DataFrame, column: str, cuts: list[float]) -> DataFrame:
     """(id, slot): how many cuts are not above the value.  The cuts are a short literal list, so nothing is joined."""
@@ -31,3 +33,10 @@ def asof_last(points: DataFrame, history: DataFrame, by: str, time: str, key: st
     b = history.select(F.col(key), F.col(by), F.col(time), F.col(key).alias("_h"), F.lit(False).alias("_p"))
     before = Window.partitionBy(by).orderBy(time, key).rowsBetween(Window.unboundedPreceding, -1)
     return a.unionByName(b).withColumn("last_id", F.last("_h", ignorenulls=True).over(before)).where("_p").select(key, by, "last_id")
+
+
+def within_bands(rows: DataFrame, value: str, bands: DataFrame, most: int = 10_000) -> DataFrame:
+    """Rows with the bands (lo, hi, ...) that hold their value; bands may overlap.  A nested loop against a side of a checked size."""
+    if not small_enough(bands, most):
+        raise ValueError(f"more than {most} bands; range_slots() takes sorted cuts")
+    return rows.join(F.broadcast(bands), (F.col(value) >= F.col("lo")) & (F.col(value) < F.col("hi")))

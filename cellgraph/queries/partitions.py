@@ -95,6 +95,19 @@ def plane_blocks(spark, sf):
     return planes(spark, sf, "road_orders").assign
 
 
+TWENTY = [i / 20 for i in range(1, 20)]
+SAMPLED = f""", sp AS (SELECT id, x, y FROM v WHERE (31 * (id % 1000003) * (id % 1000003) + 7919 * (id % 1000003) + {104_729 + 7}) % 1000003 < {int(0.01 * 1_000_003)}), xs AS (SELECT quantile_cont(x, {TWENTY}) AS c FROM sp),
+ sx AS (SELECT v.id, v.x, v.y, len(list_filter(c, lambda q: q <= v.x)) AS s FROM v, xs), ys AS (SELECT s, quantile_cont(sp.y, {TWENTY}) AS c FROM sp JOIN sx USING (id) GROUP BY s)
+ SELECT sx.id, (sx.s * 20 + len(list_filter(coalesce(ys.c, []), lambda q: q <= sx.y)))::BIGINT AS super_block FROM sx LEFT JOIN ys USING (s)"""
+
+
+@query("plane_sampled", sql("road_orders", SAMPLED))
+def plane_sampled(spark, sf):
+    """Slots of twenty by twenty from one vertex in a hundred."""
+    points = graph(spark, sf, "road_orders").vertices
+    return partition.assign_slots(points, *partition.plane_slots(points, 20, 20, partition.portable_sample(F.col("id"), 0.01, 1), exact=True))
+
+
 @query("plane_vectors", "WITH v AS (SELECT vec_id AS id, embedding[1]::DOUBLE AS x, embedding[2]::DOUBLE AS y FROM embeddings)" + SLOTS.format(points="v") + " SELECT id, super_block FROM sb")
 def plane_vectors(spark, sf):
     points = vector_plane(spark, sf)

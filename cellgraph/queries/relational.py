@@ -8,7 +8,7 @@ from pyspark.sql.window import Window
 from cellgraph.functions import udfs
 from cellgraph.model import Graph
 from cellgraph.operators import baselines, components, rank
-from cellgraph.operators.joins import asof_last, interval_pairs, range_slots
+from cellgraph.operators.joins import asof_last, interval_pairs, range_slots, within_bands
 from cellgraph.operators.partition import portable_sample
 from cellgraph.operators.recode import prefix_sums
 from cellgraph.queries.common import COMPONENTS, graph, rank_sql, sql
@@ -122,10 +122,13 @@ def join_anti_unassigned(spark, sf):
     return table(spark, sf, "part").select(F.col("p_partkey").alias("id")).join(table(spark, sf, "lineitem").where("l_quantity > 45").select(F.col("l_partkey").alias("id")), "id", "left_anti")
 
 
-@query("join_full_rank_diff", sql("web_anchor", rank_sql(3, "drop") + " SELECT coalesce(x.id, y.id) AS id, round(coalesce(y.pr, 0) - coalesce(x.pr, 0), 8) AS diff FROM (SELECT * FROM r1 WHERE id % 3 <> 0) x FULL JOIN (SELECT * FROM r3 WHERE id % 3 <> 1) y ON x.id = y.id"))
+@query("join_full_rank_diff", sql("web_anchor", rank_sql(3, "drop") + " SELECT coalesce(x.id, y.id) AS id, round(coalesce(y.pr, 0) - coalesce(x.pr, 0), 8) AS diff FROM (SELECT * FROM r1 WHERE id IN (SELECT src FROM a)) x FULL JOIN (SELECT * FROM r3 WHERE id IN (SELECT dst FROM a)) y ON x.id = y.id"))
 def join_full_rank_diff(spark, sf):
+    """Ranks of pages that link after one step beside those of pages that are linked to after three."""
     g = graph(spark, sf, "web_anchor")
-    a, b = rank.pagerank(g, "drop", 1).values.where("id % 3 <> 0"), rank.pagerank(g, "drop", 3).values.where("id % 3 <> 1").withColumnRenamed("pr", "pr3")
+    ends = lambda c: g.edges.select(F.col(c).alias("id")).distinct()
+    a = rank.pagerank(g, "drop", 1).values.join(ends("src"), "id", "left_semi")
+    b = rank.pagerank(g, "drop", 3).values.join(ends("dst"), "id", "left_semi").withColumnRenamed("pr", "pr3")
     return a.join(b, "id", "full_outer").select("id", F.round(F.coalesce("pr3", F.lit(0.0)) - F.coalesce("pr", F.lit(0.0)), 8).alias("diff"))
 
 
@@ -155,13 +158,21 @@ def join_asof_last_event(spark, sf):
     return asof_last(e.where("event_type = 'purchase'"), e.where("event_type = 'view'"), "user_id", "ts", "event_id").withColumnRenamed("last_id", "last_view")
 
 
-@query("join_theta_pairs", "SELECT x.p_partkey AS a, y.p_partkey AS b FROM part x JOIN part y ON x.p_brand = y.p_brand AND x.p_partkey < y.p_partkey AND x.p_retailprice > y.p_retailprice WHERE x.p_size = 1 AND y.p_size = 1")
+@query("join_theta_pairs", "SELECT x.p_partkey AS a, y.p_partkey AS b FROM part x JOIN part y ON x.p_brand = y.p_brand AND x.p_partkey < y.p_partkey AND x.p_retailprice > y.p_retailprice")
 def join_theta_pairs(spark, sf):
-    p = table(spark, sf, "part").where("p_size = 1").select("p_partkey", "p_brand", "p_retailprice")
+    """Pairs of parts of a brand whose order by price is the reverse of that by key."""
+    p = table(spark, sf, "part").select("p_partkey", "p_brand", "p_retailprice")
     a, b = p.alias("a"), p.alias("b")
     return a.join(b, (F.col("a.p_brand") == F.col("b.p_brand")) & (F.col("a.p_partkey") < F.col("b.p_partkey")) & (F.col("a.p_retailprice") > F.col("b.p_retailprice"))).select(F.col("a.p_partkey").alias("a"), F.col("b.p_partkey").alias("b"))
 
 
+@query("join_nested_loop_bands", "SELECT b.band, count(*) AS parts FROM part JOIN (VALUES ('low', 0.0, 1200.0), ('middle', 1000.0, 1600.0), ('high', 1500.0, 1e9)) b(band, lo, hi) ON p_retailprice >= lo AND p_retailprice < hi GROUP BY 1")
+def join_nested_loop_bands(spark, sf):
+    """Parts in price bands that overlap."""
+    bands = spark.createDataFrame([("low", 0.0, 1200.0), ("middle", 1000.0, 1600.0), ("high", 1500.0, 1e9)], "band string, lo double, hi double")
+    return within_bands(table(spark, sf, "part").select("p_retailprice"), "p_retailprice", bands).groupBy("band").agg(F.count("*").alias("parts"))
+
+
 @query("join_cross_guarded", sql("web_anchor", ", si AS (SELECT id FROM v WHERE id NOT IN (SELECT src FROM a)) SELECT src, dst FROM a UNION ALL SELECT si.id, v.id FROM si, v"))
 def join_cross_guarded(spark, sf):
     return rank.materialise_sinks(graph(spark, sf, "web_anchor")).edges
@@ -335,9 +346,9 @@ def topk_per_block(spark, sf):
     return baselines.ranked(table(spark, sf, "part"), "p_brand", 3, F.desc("p_retailprice"), F.col("p_partkey")).select("p_brand", "p_partkey", "rank")
 
 
-@query("sort_multi_key", "SELECT o_orderkey, strftime(o_orderdate, '%Y-%m-%d') AS day FROM orders ORDER BY o_orderpriority, o_totalprice DESC, o_orderkey LIMIT 100")
+@query("sort_multi_key", "SELECT o_orderkey, strftime(o_orderdate, '%Y-%m-%d') AS day FROM orders ORDER BY o_orderpriority, o_totalprice DESC, o_orderkey")
 def sort_multi_key(spark, sf):
-    return table(spark, sf, "orders").orderBy("o_orderpriority", F.desc("o_totalprice"), "o_orderkey").limit(100).select("o_orderkey", F.date_format("o_orderdate", "yyyy-MM-dd").alias("day"))
+    return table(spark, sf, "orders").orderBy("o_orderpriority", F.desc("o_totalprice"), "o_orderkey").select("o_orderkey", F.date_format("o_orderdate", "yyyy-MM-dd").alias("day"))
 
 
 @query("limit_offset", "SELECT o_orderkey FROM orders ORDER BY o_orderkey LIMIT 20 OFFSET 50")

@@ -102,3 +102,9 @@ def stream_mutation_log(spark, sf):
     ev.run_available(entries, each=log.apply)
     alive = log.arcs.select(F.col("src").alias("id")).unionAll(log.arcs.select(F.col("dst").alias("id"))).distinct()
     return log.labels.labels.join(alive, "id", "left_semi").select("id", F.col("label").alias("component"))
+
+
+@query("stream_memory_sink", "SELECT event_type, count(*) AS n FROM events GROUP BY 1")
+def stream_memory_sink(spark, sf):
+    """Counts of a stream in complete mode, kept by the memory sink: for results that fit the driver."""
+    return ev.run_in_memory(ev.stream_events(spark, sf).groupBy("event_type").agg(F.count("*").alias("n")), "complete")

@@ -51,6 +51,15 @@ def run_available(stream: DataFrame, mode: str = "append", label: str = "stream"
     return spark.read.schema(stream.schema).parquet(path) if each is None else None
 
 
+def run_in_memory(stream: DataFrame, mode: str = "append") -> DataFrame:
+    """As ``run_available`` with the memory sink, which holds the result on the driver: for small results and for looking at them."""
+    spark = stream.sparkSession
+    name = new_path(spark, "memory").rsplit("-", 1)[1]
+    q = stream.writeStream.outputMode(mode).format("memory").queryName(f"stream_{name}").option("checkpointLocation", new_path(spark, "memory-checkpoint")).trigger(availableNow=True).start()
+    q.awaitTermination()
+    return spark.table(f"stream_{name}")
+
+
 def tumbling_counts(events: DataFrame, width: str = "1 day") -> DataFrame:
     """(start, user_id, n) by windows of event time."""
     return events.withWatermark("ts", "1 hour").groupBy(F.window("ts", width).alias("w"), "user_id").agg(F.count("*").alias("n")).select(F.col("w.start").alias("start"), "user_id", "n")
