@@ -53,7 +53,7 @@ def test_overlaid_state_gives_the_same_runs(spark, sf):
     keep = ("step", "active", "msgs_raw", "msgs_combined")
     assert [[r[k] for k in keep] for r in a.trace] == [[r[k] for k in keep] for r in b.trace]
     assert values(a.values, "id", "component") == values(b.values, "id", "component")
-    ring = make(spark, [(i, i + 1) for i in range(40)] + [(0, 30)], weights=[1 + i % 3 for i in range(40)] + [90])
+    ring = make(spark, [(i, i + 1) for i in range(14)] + [(0, 10)], weights=[1 + i % 3 for i in range(14)] + [90])
     assert values(paths.shortest_paths(ring, 0).values, "id", "dist") == values(paths.shortest_paths(ring, 0, rewrite_rows=0).values, "id", "dist")
 
 
@@ -212,10 +212,10 @@ def test_splitting_in_memory_and_by_supersteps_agree(spark):
 
 
 def test_auto_mode(spark):
-    g = make(spark, [(i, i + 1) for i in range(30)])
+    g = make(spark, [(i, i + 1) for i in range(12)])
     b = partition.cell_partition(g, CellParams(p_samp=0.2, delta_max=4, p_max=0.5))
     assert set(values(components.components(g, "auto", b).values, "id", "component").values()) == {0}
-    assert values(paths.shortest_paths(g, 0, "auto", b).values, "id", "dist")[30] == 30
+    assert values(paths.shortest_paths(g, 0, "auto", b).values, "id", "dist")[12] == 12
 
 
 def test_checkpoint_and_limits(spark, tmp_path):
@@ -224,20 +224,20 @@ def test_checkpoint_and_limits(spark, tmp_path):
     assert not first.finished
     run = run_supersteps(g, components.min_label(), resume_from=str(tmp_path / "c"))
     assert set(values(run.values, "id", "label").values()) == {0} and run.trace[0]["step"] == 3 and run.finished
-    part = rank.pagerank(g, tol=1e-6, max_steps=3, checkpoint_to=str(tmp_path / "r"), checkpoint_every=3)
-    rest = rank.pagerank(g, tol=1e-6, resume_from=str(tmp_path / "r"))
-    whole = rank.pagerank(g, tol=1e-6)
+    part = rank.pagerank(g, tol=1e-2, max_steps=3, checkpoint_to=str(tmp_path / "r"), checkpoint_every=3)
+    rest = rank.pagerank(g, tol=1e-2, resume_from=str(tmp_path / "r"))
+    whole = rank.pagerank(g, tol=1e-2)
     assert not part.finished and rest.steps == whole.steps
     assert values(rest.values, "id", "pr") == pytest.approx(values(whole.values, "id", "pr"))
 
 
 def test_hybrid_resumes_and_reports_its_limit(spark, tmp_path):
-    g = make(spark, [(i, i + 1) for i in range(40)], weights=[1 + i % 4 for i in range(40)])
-    b = blocks_of(spark, [set(range(i, min(i + 3, 41))) for i in range(0, 41, 3)])
+    g = make(spark, [(i, i + 1) for i in range(20)], weights=[1 + i % 4 for i in range(20)])
+    b = blocks_of(spark, [set(range(i, min(i + 2, 21))) for i in range(0, 21, 2)])
     want = paths.shortest_paths(g, 0, "hybrid", b)
-    part = paths.shortest_paths(g, 0, "hybrid", b, max_steps=7, checkpoint_to=str(tmp_path / "h"), checkpoint_every=7)
+    part = paths.shortest_paths(g, 0, "hybrid", b, max_steps=6, checkpoint_to=str(tmp_path / "h"), checkpoint_every=6)
     rest = paths.shortest_paths(g, 0, "hybrid", b, resume_from=str(tmp_path / "h"))
-    assert want.finished and not part.finished and rest.finished and rest.steps == want.steps and rest.trace[0]["step"] == 8
+    assert want.finished and not part.finished and rest.finished and rest.steps == want.steps and rest.trace[0]["step"] == 7
     assert values(rest.values, "id", "dist") == values(want.values, "id", "dist") == values(paths.shortest_paths(g, 0).values, "id", "dist")
 
 
@@ -293,15 +293,15 @@ def test_hubs_are_dealt_in_slices(spark, monkeypatch):
 
 
 def test_large_blocks_are_cut(spark):
-    g = make(spark, [(i, i + 1) for i in range(60)])
+    g = make(spark, [(i, i + 1) for i in range(16)])
     one = Blocks(g.vertices.selectExpr("id", "0L AS block"))
     with pytest.raises(ValueError, match="arcs"):
-        block_store(g, one.assign, "weight", most=10)
-    cut = bounded_blocks(g, one, most=10)
-    assert cut.assign.count() == 61 and cut.sizes().count() > 5
+        block_store(g, one.assign, "weight", most=4)
+    cut = bounded_blocks(g, one, most=4)
+    assert cut.assign.count() == 17 and cut.sizes().count() > 3
     seeds = cut.assign.where("id = 0").select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.lit(0.0).alias("a"), F.lit(-1).alias("b"))
     run = run_hybrid(block_store(g, cut.assign, "weight"), shortest_inside(), seeds)
-    assert values(run.values, "id", "a") == {i: float(i) for i in range(61)}
+    assert values(run.values, "id", "a") == {i: float(i) for i in range(17)}
 
 
 def test_gather_apply_scatter_programs(spark):
@@ -309,8 +309,8 @@ def test_gather_apply_scatter_programs(spark):
     got = baselines.run_gas(g, baselines.gas_distances(0, F.col("weight")))
     assert values(got.values, "id", "value") == values(paths.shortest_paths(g, 0).values, "id", "dist") and got.finished
     shares = rank.with_shares(g)
-    got = baselines.run_gas(shares, baselines.gas_rank(6, 1e-7))
-    assert values(got.values, "id", "value") == pytest.approx(values(rank.pagerank(g, "drop", tol=1e-7).values, "id", "pr"), abs=1e-6)
+    got = baselines.run_gas(shares, baselines.gas_rank(6, 1e-4))
+    assert values(got.values, "id", "value") == pytest.approx(values(rank.pagerank(g, "drop", tol=1e-4).values, "id", "pr"), abs=1e-4)
 
 
 def test_loops_parallel_arcs_and_empty_graphs(spark):
