@@ -397,7 +397,15 @@ def rank_start_comparison(spark, sf):
     return spark.createDataFrame([("uniform", a.steps), ("block", b.steps)], "start string, steps int")
 
 
-@query("delta_rank_vertex")
+DELTA = """, nv AS (SELECT count(*)::DOUBLE AS n, 0.001::DOUBLE / count(*) AS least FROM v), od AS (SELECT src AS id, count(*) AS d FROM a GROUP BY src),
+ dr(step, id, pr, pending) AS (SELECT 0, id, 0.0::DOUBLE, (1 - 0.85::DOUBLE) / n FROM v, nv UNION ALL
+ SELECT k.step + 1, k.id, k.pr + CASE WHEN k.pending >= least THEN k.pending ELSE 0 END, CASE WHEN k.pending >= least THEN 0 ELSE k.pending END + coalesce(s.got, 0)
+ FROM dr k CROSS JOIN nv LEFT JOIN (SELECT a.dst, sum(0.85::DOUBLE * p.pending / d) AS got FROM dr p JOIN od USING (id) JOIN a ON a.src = p.id CROSS JOIN nv WHERE p.pending >= least GROUP BY a.dst) s ON s.dst = k.id
+ WHERE EXISTS (SELECT 1 FROM dr, nv WHERE pending >= least))
+ SELECT id, round(pr + pending, 4) AS pr, step AS steps FROM dr WHERE step = (SELECT max(step) FROM dr)"""
+
+
+@query("delta_rank_vertex", sql("web_host", DELTA))
 def delta_rank_vertex(spark, sf):
     run = rank.delta_pagerank(graph(spark, sf, "web_host"), tol=0.001)
     return run.values.select("id", F.round("pr", 4).alias("pr")).withColumn("steps", F.lit(run.steps))
