@@ -297,7 +297,7 @@ def rank_loss_by_step(spark, sf):
     return spark.createDataFrame([(r["step"], float(r["total"])) for r in run.trace], "step int, total double").select("step", F.round(1 - F.col("total"), 6).alias("loss"))
 
 
-@query("rank_loss_converged", " UNION ALL ".join("SELECT * FROM (" + sql(g, converged_sql("drop") + f" SELECT '{g}' AS graph, step AS steps, round(1 - sum(pr), 6) AS loss, round(count(*) FILTER (d = 0) / count(*), 6) AS sink_share FROM rk WHERE step = (SELECT max(step) FROM rk) GROUP BY step") + ")" for g in ("web_anchor", "web_url", "web_host")))
+@query("rank_loss_converged", " UNION ALL ".join("SELECT * FROM (" + sql(g, converged_sql("drop") + f" SELECT '{g}' AS graph, step AS steps, round(1 - sum(pr), 6) + 0.0 AS loss, round(count(*) FILTER (d = 0) / count(*), 6) AS sink_share FROM rk WHERE step = (SELECT max(step) FROM rk) GROUP BY step") + ")" for g in ("web_anchor", "web_url", "web_host")))
 def rank_loss_converged(spark, sf):
     """Loss of the lossy variant at the stop rule, its steps, and the share of sinks, on three web graphs."""
     rows = []
@@ -461,12 +461,12 @@ def rank_plain_profile(spark, sf):
     return _rounded(rank.pagerank(graph(spark, sf, "web_host"), "aggregate", 10, combiner=False).values)
 
 
-@query("rank_gas", sql("web_host", rank_sql(60, "drop") + " SELECT id, round(pr, 4) AS pr FROM r60"))
+@query("rank_gas", sql("web_host", rank_sql(10, "drop") + " SELECT id, round(pr, 8) AS pr FROM r10"))
 def rank_gas(spark, sf):
-    """Rank by gather, apply and scatter until no vertex moves by its share of the tolerance."""
+    """Ten steps of rank by gather, apply and scatter, in which every vertex whose sources have moved gathers."""
     g = graph(spark, sf, "web_host")
-    run = baselines.run_gas(rank.with_shares(g), baselines.gas_rank(g.vertices.count(), 1e-4))
-    return run.values.select("id", F.round("value", 4).alias("pr"))
+    run = baselines.run_gas(rank.with_shares(g), baselines.gas_rank(g.vertices.count(), 0.0), max_steps=10)
+    return run.values.select("id", F.round("value", 8).alias("pr"))
 
 
 @query("delta_rank_partition_centric", sql("web_host", rank_sql(60, "drop") + " SELECT id, round(pr, 3) AS pr FROM r60"))
