@@ -26,7 +26,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from cellgraph.llm.spans import cut_out, joined, located, outside, paged, stretch, tagged
+from cellgraph.llm.spans import cut_out, joined, located, tagged
 
 # Patterns.  A run that cannot begin a match is entered at its first character only, and what is
 # repeated never steps back, so long runs cost what they are long; the matches are those of the plain patterns.
@@ -114,7 +114,7 @@ def _is_card(s: Column) -> Column:
 
 
 def with_candidates(docs: DataFrame, text_col: str) -> DataFrame:
-    """``row`` (all columns of ``docs``), ``text``, its ``pages`` and, for each kind, c_<kind>: array of (start, end, match)."""
+    """``row`` (all columns of ``docs``), ``text`` and, for each kind, c_<kind>: array of (start, end, match)."""
     rows = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     text = F.col("text")
     none = F.lit([]).cast("array<string>")
@@ -132,16 +132,15 @@ def with_candidates(docs: DataFrame, text_col: str) -> DataFrame:
     kept = found.select("row", "text", *[(F.filter(s, good[k]) if k in good else s).alias(f"c_{k}") for k, s in spans.items()])
     # A wider candidate that touches a base span is no candidate.
     taken = F.concat(*[F.col(f"c_{k}") for k in BASE])
-    some = sum((F.size(f"c_{k}") for k in KINDS[1:]), F.size(f"c_{KINDS[0]}")) > 0
-    pages = F.when(some, paged(text)).otherwise(F.lit([]).cast("array<string>")).alias("pages")
-    return kept.select("row", "text", pages, *[F.col(f"c_{k}") for k in BASE], *[outside(F.col(f"c_{k}"), taken, touching=True).alias(f"c_{k}") for k in KINDS[len(BASE) :]])
+    free = lambda k: F.filter(f"c_{k}", lambda s: ~F.exists(taken, lambda b: (b.start < s.end) & (s.start < b.end)))
+    return kept.select("row", "text", *[F.col(f"c_{k}") for k in BASE], *[free(k).alias(f"c_{k}") for k in KINDS[len(BASE) :]])
 
 
-def _features(kind: str, pages: Column, s: Column) -> Column:
+def _features(kind: str, text: Column, s: Column) -> Column:
     """Kind number, votes (0 no, 1 none, 2 yes), length class, edges of a candidate."""
     vote = lambda yes, no: F.when(no, 0).when(yes, 2).otherwise(1)
-    before = F.lower(stretch(pages, F.greatest(s.start - BEFORE, F.lit(0)), s.start))
-    after = stretch(pages, s.end, s.end + 1)
+    before = F.lower(F.substring(text, F.greatest(s.start - BEFORE, F.lit(0)) + 1, F.least(s.start, F.lit(BEFORE))))
+    after = F.substring(text, s.end + 1, F.lit(1))
     size = F.length(s.match)
     return F.struct(
         F.lit(KINDS.index(kind)).alias("kind"),
@@ -205,10 +204,10 @@ def posteriors(patterns: list[tuple[tuple[int, ...], int]], rounds: int = 50) ->
 
 def fit_span_model(docs: DataFrame, text_col: str = "text", steps: int = 200) -> SpanModel:
     """Count patterns over all of ``docs``, estimate reliabilities, train the span classifier."""
-    pages = F.col("pages")
+    t = F.col("text")
     found = with_candidates(docs.select(text_col), text_col)
     # Each part of the list is made from one kind's own array; the table that is counted has a row for each candidate.
-    of_kind = lambda k: F.transform(f"c_{k}", lambda s: _features(k, pages, s))
+    of_kind = lambda k: F.transform(f"c_{k}", lambda s: _features(k, t, s))
     features = F.concat(*map(of_kind, KINDS))
     counted = found.where(F.size(F.concat(*[F.transform(f"c_{k}", lambda s: s.start) for k in KINDS])) > 0).select(F.explode(features).alias("f")).groupBy(*[F.col("f")[c].alias(c) for c in FEATURES]).count()
     patterns = sorted((tuple(r[:-1]), r[-1]) for r in counted.collect())  # at most the product of LEVELS
@@ -237,7 +236,7 @@ def find_personal_data(docs: DataFrame, model: SpanModel, text_col: str = "text"
     names = {k: f"{prefix}{k}" for k in KINDS}
     keep = [c for c in docs.columns if c.lower() not in names.values()]
     found = with_candidates(docs, text_col)
-    likely = lambda k: F.filter(f"c_{k}", lambda s: F.transform(F.array(_features(k, F.col("pages"), s)), model.score)[0] >= least)
+    likely = lambda k: F.filter(f"c_{k}", lambda s: F.transform(F.array(_features(k, F.col("text"), s)), model.score)[0] >= least)
     added = {k: likely(k) for k in KINDS[len(BASE) :]}
     return found.select(*[F.col("row").getField(c).alias(c) for c in keep], *[F.col(f"c_{k}").alias(names[k]) for k in BASE], *[F.when(F.size(f"c_{k}") > 0, added[k]).otherwise(F.col(f"c_{k}")).alias(names[k]) for k in added])
 

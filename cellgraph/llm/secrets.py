@@ -105,7 +105,7 @@ def find_secrets(docs: DataFrame, text_col: str = "text") -> DataFrame:
     # A candidate inside a base span is that span; one that only overlaps some stays, as the rest of it is a secret too.
     likely = F.filter(located(text, CANDIDATE, F.col("m_cand")), lambda s: s.match.rlike(MIXED) & ~allowed(s.match) & is_random(s.match))
     base = base.withColumn("likely", F.when(F.col("hit"), likely).otherwise(F.lit([]).cast(SPAN)))
-    extra = outside(F.col("likely"), F.concat("assign", "access", "hex"), touching=False)
+    extra = outside(F.col("likely"), F.concat("assign", "access", "hex"))
     return base.select(*[F.col("row").getField(c).alias(c) for c in kept], "assign", "access", "hex", extra.alias("entropy"))
 
 

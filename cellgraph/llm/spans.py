@@ -83,20 +83,14 @@ def scan(items: Column, zero: Column, step: Callable[[Column, Column], Column],
     return F.when(F.size(items) > 0, whole).otherwise(F.lit([]).cast(f"array<{kind}>"))
 
 
-def outside(spans: Column, taken: Column, touching: bool) -> Column:
-    """``spans`` that no span of ``taken`` covers (or, with ``touching``, overlaps); one walk along both, in order."""
+def outside(spans: Column, taken: Column) -> Column:
+    """``spans`` that no span of ``taken`` covers; one walk along both, in order."""
     own = F.transform(spans, lambda s: F.struct(s.start.alias("start"), F.lit(1).alias("own"), s.end.alias("end"), s.match.alias("match")))
     other = F.transform(taken, lambda s: F.struct(s.start.alias("start"), F.lit(0).alias("own"), s.end.alias("end"), F.lit("").alias("match")))
-    ordered = F.array_sort(F.concat(own, other))
-    good = "struct<start:int,end:int,match:string,free:boolean>"
     # Spans that begin before: the largest end of taken ones so far decides.
     reach = lambda at, s: F.when(s.own == 0, F.greatest(at, s.end)).otherwise(at)
-    free = lambda at, s: F.struct(s.start.alias("start"), s.end.alias("end"), s.match.alias("match"), ((s.own == 1) & ((at <= s.start) if touching else (at < s.end))).alias("free"))
-    kept = F.filter(scan(ordered, F.lit(-1), reach, free, good), lambda s: s.free)
-    if touching:  # and taken ones that begin inside: the same walk from the right
-        back = F.array_sort(F.concat(F.transform(kept, lambda s: F.struct((-s.end).alias("start"), F.lit(1).alias("own"), (-s.start).alias("end"), s.match.alias("match"))), F.transform(taken, lambda s: F.struct((-s.end).alias("start"), F.lit(0).alias("own"), (-s.start).alias("end"), F.lit("").alias("match")))))
-        left = F.filter(scan(back, F.lit(-2147483647), reach, free, good), lambda s: s.free)
-        kept = F.array_sort(F.transform(left, lambda s: F.struct((-s.end).alias("start"), (-s.start).alias("end"), s.match.alias("match"))))
+    free = lambda at, s: F.struct(s.start.alias("start"), s.end.alias("end"), s.match.alias("match"), ((s.own == 1) & (at < s.end)).alias("free"))
+    kept = F.filter(scan(F.array_sort(F.concat(own, other)), F.lit(-1), reach, free, "struct<start:int,end:int,match:string,free:boolean>"), lambda s: s.free)
     plain = F.transform(kept, lambda s: F.struct(s.start.alias("start"), s.end.alias("end"), s.match.alias("match")))
     return F.when((F.size(spans) > 0) & (F.size(taken) > 0), plain).otherwise(spans)
 
