@@ -4,7 +4,8 @@
    fingerprint are one unit with a number of copies: copies never meet each other again.
 2. Units that share a band hash form a bucket.  Of buckets with the same members one stays.
 3. The n-gram sets of units in buckets are made once from one text each and travel to their buckets.  A bucket
-   of more than ``BLOCK`` units is cut into blocks, and pairs of blocks are tasks of their own.
+   of more than ``BLOCK`` units, or more than ``BLOCK_GRAMS`` n-grams, is cut into blocks, and pairs of blocks are
+   tasks of their own, so the memory of a task follows from neither the copies nor the lengths of the texts.
 4. In a task the Jaccard similarity of every pair is computed from the sets.  A pair that meets in several
    buckets counts in that of its first common band only.  A task returns for each unit how many documents it is
    linked to, and a spanning forest of the links, not the links.
@@ -29,6 +30,8 @@ from cellgraph.runtime.staging import in_files, small_enough, stage
 
 N, THRESHOLD, RECALL, ROWS = 5, 0.8, 0.9995, 6
 BLOCK = 256
+#: n-grams of a block, about: blocks of long texts hold fewer of them.
+BLOCK_GRAMS = 2_000_000
 #: Links of one node beyond which they are dealt in slices.
 HUB_LINKS = 256
 #: A table of at most so many narrow rows may be broadcast.
@@ -41,7 +44,7 @@ def text_key(text_col: str) -> Column:
 
 
 def _features(docs: DataFrame, text_col: str, n: int, bands: int) -> DataFrame:
-    """doc_id, text_key, unit (fingerprint of the n-gram set; null without n-grams), bands."""
+    """doc_id, text_key, unit (fingerprint of the n-gram set; null without n-grams), bands, n_grams."""
     import numpy as np
     import pyarrow as pa
 
@@ -52,9 +55,10 @@ def _features(docs: DataFrame, text_col: str, n: int, bands: int) -> DataFrame:
         for batch in batches:
             for i in range(0, batch.num_rows, 512):
                 part = batch.slice(i, 512)
-                units, hashes = [], []
+                units, hashes, sizes = [], [], []
                 for words in part.column(2).to_pylist():
                     g = gram_set(words, n)
+                    sizes.append(len(g))
                     if len(g):
                         sums = np.array([np.bitwise_xor.reduce(g), np.add.reduce(mix(g + np.uint64(len(g))))], np.uint64)
                         units.append(sums.tobytes())
@@ -62,9 +66,9 @@ def _features(docs: DataFrame, text_col: str, n: int, bands: int) -> DataFrame:
                     else:
                         units.append(None)
                         hashes.append(None)
-                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(units, pa.binary()), pa.array(hashes, pa.list_(pa.int64()))], ["doc_id", "text_key", "unit", "bands"])
+                yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), pa.array(units, pa.binary()), pa.array(hashes, pa.list_(pa.int64())), pa.array(sizes, pa.int64())], ["doc_id", "text_key", "unit", "bands", "n_grams"])
 
-    return rows.mapInArrow(run, f"doc_id {kind}, text_key binary, unit binary, bands array<bigint>")
+    return rows.mapInArrow(run, f"doc_id {kind}, text_key binary, unit binary, bands array<bigint>, n_grams bigint")
 
 
 def _sets(docs: DataFrame, text_col: str, units: DataFrame, n: int) -> DataFrame:
@@ -173,15 +177,15 @@ def classes(docs: DataFrame, text_col: str = "text", n: int = N, threshold: floa
     bounded_batches(docs.sparkSession)
     bands = bands_for(threshold, recall, ROWS)
     rows = stage(in_files(_features(docs, text_col, n, bands), docs), "ngram-rows")
-    units = stage(rows.where("unit IS NOT NULL").groupBy("unit").agg(F.count("*").alias("copies"), F.min("doc_id").alias("least_id"), F.min("text_key").alias("rep"), F.first("bands").alias("bands")), "ngram-units", narrow=True)
-    met = units.select("unit", F.posexplode("bands").alias("band", "hash"))
-    buckets = met.groupBy("band", "hash").agg(F.count("*").alias("n"), F.bit_xor(F.xxhash64("unit")).alias("x"), F.bit_xor(F.xxhash64("unit", F.lit(7))).alias("y")).where("n > 1")
-    buckets = stage(buckets.groupBy("n", "x", "y").agg(F.min(F.struct("band", "hash")).alias("b")).select("b.band", "b.hash", "n"), "ngram-buckets", narrow=True)
+    units = stage(rows.where("unit IS NOT NULL").groupBy("unit").agg(F.count("*").alias("copies"), F.min("doc_id").alias("least_id"), F.min("text_key").alias("rep"), F.first("bands").alias("bands"), F.first("n_grams").alias("n_grams")), "ngram-units", narrow=True)
+    met = units.select("unit", "n_grams", F.posexplode("bands").alias("band", "hash"))
+    buckets = met.groupBy("band", "hash").agg(F.count("*").alias("n"), F.sum("n_grams").alias("total"), F.bit_xor(F.xxhash64("unit")).alias("x"), F.bit_xor(F.xxhash64("unit", F.lit(7))).alias("y")).where("n > 1")
+    buckets = stage(buckets.groupBy("n", "total", "x", "y").agg(F.min(F.struct("band", "hash")).alias("b")).select("b.band", "b.hash", "n", "total"), "ngram-buckets", narrow=True)
     small = small_enough(buckets, BROADCAST_ROWS)
-    members = stage(met.join(F.broadcast(buckets) if small else buckets, ["band", "hash"]), "ngram-members", narrow=True)
+    members = stage(met.drop("n_grams").join(F.broadcast(buckets) if small else buckets, ["band", "hash"]), "ngram-members", narrow=True)
     candidates = units.join(members.select("unit").distinct(), "unit", "left_semi")
     sets = stage(_sets(docs, text_col, candidates, n), "ngram-sets")
-    blocks = F.ceil(F.col("n") / BLOCK).cast("int")
+    blocks = F.least("n", F.ceil(F.greatest(F.col("n") / BLOCK, F.col("total") / BLOCK_GRAMS))).cast("int")
     tasks = members.withColumn("block", F.pmod(F.xxhash64("unit", F.lit(3)), blocks).cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), blocks - 1)))
     tasks = tasks.select("band", "hash", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"), "block", "unit")
     ready = tasks.join(sets, "unit").join(units.select("unit", "copies", "bands"), "unit")

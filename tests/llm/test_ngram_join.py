@@ -2,6 +2,7 @@ import random
 import re
 
 import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 from cellgraph.llm import ngram_join, ngrams
@@ -69,8 +70,9 @@ def test_all_links(spark, sf):
     assert got == brute(rows)
 
 
-def test_blocks_and_chunks(spark, sf, monkeypatch):
-    monkeypatch.setattr(ngram_join, "BLOCK", 16)
+@pytest.mark.parametrize(("name", "value"), [("BLOCK", 16), ("BLOCK_GRAMS", 900)])
+def test_blocks_and_chunks(spark, sf, monkeypatch, name, value):
+    monkeypatch.setattr(ngram_join, name, value)
     docs = table(spark, sf, planted()).where("doc_id >= 100000")
     rows = [(r.doc_id, r.text) for r in docs.collect()]
     got = sorted(((r.doc_id, r.class_id, r.n_links) for r in ngram_join.classes(docs).collect()), key=str)
