@@ -32,9 +32,10 @@ def test_same_rows_as_sql(spark, tables, name):
     assert got == sorted(str(tuple(r[i] for i in at)) for r in rel.fetchall())
 
 
-def test_entry_works_without_the_subpackage(tmp_path):
+@pytest.mark.parametrize("pipeline", [["corpus_pipeline.py"], []])
+def test_entry_works_without_the_subpackage(tmp_path, pipeline):
     root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
-    for name in ("cellgraph", "__spark_entry__.py", "corpus_pipeline.py"):
+    for name in ("cellgraph", "__spark_entry__.py", *pipeline):
         source = os.path.join(root, name)
         (shutil.copytree if os.path.isdir(source) else shutil.copy)(source, tmp_path / name, **({"ignore": shutil.ignore_patterns("llm", "__pycache__")} if os.path.isdir(source) else {}))
     code = "import __spark_entry__ as e; q = e.queries(); assert q and not any(n.startswith('op') and n[2].isdigit() for n in q) and 'pipeline' not in q; assert set(e.oracle_sql()) <= set(q)"
