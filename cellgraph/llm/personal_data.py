@@ -43,8 +43,10 @@ BASE = ("email", "ip", "card", "phone")
 KINDS = (*BASE, "localphone", "ssn", "spelled", "name")
 
 # What the labelers know.
-DOMAINS = ("com", "org", "net", "edu", "gov", "info", "io", "de", "fr", "es", "uk", "it", "nl", "eu", "ch", "at")
-GIVEN_NAMES = ("james", "mary", "john", "anna", "robert", "maria", "michael", "laura", "david", "sarah", "peter", "julia", "thomas", "marie", "jean", "pierre", "hans", "klaus", "jose", "carmen", "juan", "luis", "sofia", "emma")
+DOMAINS = ("ac", "app", "at", "au", "be", "biz", "br", "ca", "ch", "cn", "co", "com", "coop", "cz", "de", "dev", "dk", "edu", "es", "eu", "fi", "fr", "gov", "gr", "hu", "ie", "in", "info", "int", "io", "it", "jp", "kr", "lu", "me", "mil", "museum", "mx", "name", "net", "nl", "no", "nz", "org", "pl", "pro", "pt", "ro", "ru", "se", "sg", "si", "sk", "tr", "tv", "uk", "us", "za")
+GIVEN_NAMES = (
+    "adam", "alan", "alejandro", "alex", "alice", "amelie", "ana", "andrea", "andreas", "andrew", "angela", "anna", "anne", "antoine", "antonio", "barbara", "bernd", "brian", "camille", "carlos", "carmen", "carol", "caroline", "charles", "charlotte", "christian", "christine", "claire", "claudia", "daniel", "david", "diego", "dieter", "elena", "elizabeth", "emily", "emma", "eric", "eva", "fernando", "florian", "francisco", "frank", "george", "giovanni", "hans", "helen", "henri", "isabel", "jack", "jacques", "james", "jan", "jean", "jennifer", "jessica", "john", "jonas", "jorge", "jose", "joseph", "juan", "julia", "julie", "karen", "karl", "katharina", "kevin", "klaus", "laura", "lea", "linda", "lisa", "louis", "lucas", "lucia", "luis", "lukas", "manuel", "marco", "margaret", "maria", "marie", "mark", "markus", "martin", "mary", "matthew", "max", "michael", "miguel", "nancy", "nicolas", "oliver", "olivia", "pablo", "patricia", "paul", "paula", "pedro", "peter", "philippe", "pierre", "rafael", "richard", "robert", "rosa", "sandra", "sarah", "sebastian", "sofia", "sophie", "stefan", "susan", "teresa", "thomas", "ursula", "valentina", "victor", "william", "wolfgang",
+)
 FORM = {
     "email": r"^[A-Za-z0-9][A-Za-z0-9._%+-]*@(?:[A-Za-z0-9][A-Za-z0-9-]*\.)+[A-Za-z]{2,}$",
     "ip": r"^(?:[1-9][0-9]{0,2})(?:\.(?:0|[1-9][0-9]{0,2})){3}$",
