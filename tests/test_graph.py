@@ -321,3 +321,33 @@ def test_loops_parallel_arcs_and_empty_graphs(spark):
     lonely = make(spark, [], [3, 4])
     assert values(components.components(lonely).values, "id", "component") == {3: 3, 4: 4}
     assert partition.cell_partition(lonely).assign.count() == 2
+
+
+STEPS = ("step", "active", "msgs_raw", "msgs_combined", "n")
+
+
+def test_a_race_in_one_task_is_the_run_by_jobs(spark):
+    # Two ways of one length to 3 and 9, a loop, a parallel arc, an arc to no vertex and one from none, a part that is not reached.
+    arcs = [(0, 1), (0, 2), (2, 3), (1, 3), (3, 3), (3, 4), (4, 9), (3, 9), (3, 9), (9, 99), (98, 9), (20, 21), (9, 0)]
+    ends = sorted({x for a in arcs for x in a} - {98, 99}) + [30]
+    g = Graph(spark.createDataFrame([(i,) for i in ends], "id long"), spark.createDataFrame([(a, b, 1 + (a + b) % 3) for a, b in arcs], "src long, dst long, weight long"), True, "weight")
+    for by in (lambda **kw: paths.shortest_paths(g, 0, **kw), lambda **kw: paths.bfs(g, 0, **kw), lambda **kw: paths.shortest_paths(g, 0, max_steps=2, **kw), lambda **kw: paths.shortest_paths(g, 30, **kw)):
+        a, b = by(), by(task_arcs=0)
+        assert sorted(map(str, a.values.collect())) == sorted(map(str, b.values.collect())) and a.values.dtypes == b.values.dtypes
+        assert [[r[k] for k in STEPS] for r in a.trace] == [[r[k] for k in STEPS] for r in b.trace]
+        assert (a.steps, a.finished) == (b.steps, b.finished)
+
+
+def test_costs_that_are_no_numbers_run_by_jobs(spark):
+    arcs = spark.createDataFrame([(0, 1, 1.0), (1, 2, None), (0, 2, 5.0), (2, 3, float("inf")), (0, 4, float("nan"))], "src long, dst long, weight double")
+    g = Graph(spark.range(6), arcs, True, "weight")
+    assert sorted(map(str, paths.shortest_paths(g, 0).values.collect())) == sorted(map(str, paths.shortest_paths(g, 0, task_arcs=0).values.collect()))
+
+
+def test_long_search_costs_no_job_a_step(spark):
+    n = 3000
+    g = Graph(spark.range(n), spark.range(n - 1).selectExpr("id AS src", "id + 1 AS dst"), True)
+    run = paths.bfs(g, 0)
+    assert run.steps == n and run.finished and run.messages == {"msgs_raw": n - 1, "msgs_combined": n - 1}
+    assert run.values.where("hop <> id").isEmpty() and run.values.count() == n
+    assert run.seconds["compute"] < 60  # 3,000 jobs take far longer
