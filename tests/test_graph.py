@@ -351,3 +351,21 @@ def test_long_search_costs_no_job_a_step(spark):
     assert run.steps == n and run.finished and run.messages == {"msgs_raw": n - 1, "msgs_combined": n - 1}
     assert run.values.where("hop <> id").isEmpty() and run.values.count() == n
     assert run.seconds["compute"] < 60  # 3,000 jobs take far longer
+
+
+def test_labels_in_one_task_are_the_run_by_jobs(spark):
+    g = make(spark, [(0, 7), (7, 3), (3, 12), (12, 5), (5, 1), (20, 21), (21, 22), (22, 20), (40, 40)], [50, 2**63 - 5])
+    for kw in ({}, {"max_steps": 2}):
+        a, b = components.components(g, **kw), components.components(g, task_arcs=0, **kw)
+        assert values(a.values, "id", "component") == values(b.values, "id", "component") and a.values.dtypes == b.values.dtypes
+        assert [[r[k] for k in STEPS] for r in a.trace] == [[r[k] for k in STEPS] for r in b.trace]
+        assert (a.steps, a.finished) == (b.steps, b.finished)
+
+
+def test_long_components_cost_no_job_a_step(spark):
+    n = 2000
+    g = Graph(spark.range(n), spark.range(n - 1).selectExpr("id AS src", "id + 1 AS dst"), True)
+    run = components.components(g)
+    # The least label walks from one end to the other, and the last step is silent.
+    assert run.steps == n and run.finished and run.values.where("component <> 0").isEmpty()
+    assert run.seconds["compute"] < 60
