@@ -1,5 +1,7 @@
 """Queries and operators that must run to their own end, not to a cap."""
 
+import time
+
 import pytest
 
 from cellgraph.model import Blocks, Graph
@@ -80,3 +82,14 @@ def test_placement_does_not_depend_on_the_driver_bound(spark, monkeypatch):
         got = rows()
         assert len(got) == len(sizes) and max(loads(got)) == 500
         assert got == want
+
+
+def test_search_goes_through_a_long_host(spark, tmp_path):
+    # Pages of one host, each linked to the next one and to the first: as many steps as pages.
+    n = 1500
+    pages = spark.range(n).selectExpr("id + 10 AS page_id", "concat('http://a.example/', id) AS url", "'<p></p>' AS html")
+    pages.write.parquet(f"{tmp_path}/pages.parquet")
+    began = time.time()
+    rows = QUERIES["bfs_web"](spark, str(tmp_path)).collect()
+    assert sorted((r.id, r.hop) for r in rows) == [(i + 10, i) for i in range(n)]
+    assert time.time() - began < 120
