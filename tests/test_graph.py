@@ -369,3 +369,35 @@ def test_long_components_cost_no_job_a_step(spark):
     # The least label walks from one end to the other, and the last step is silent.
     assert run.steps == n and run.finished and run.values.where("component <> 0").isEmpty()
     assert run.seconds["compute"] < 60
+
+
+def test_hybrid_in_one_task_is_the_run_by_jobs(spark):
+    from cellgraph.runtime import hybrid
+
+    r = random.Random(3)
+    g = make(spark, [(i, i + 1) for i in range(10)] + [(r.randrange(11), r.randrange(11)) for _ in range(4)], [50], weights=[1 + i % 4 for i in range(14)])
+    assign = g.vertices.selectExpr("id", "id div 4 AS block")
+    seed = lambda at, b: assign.where(f"id = {at}").select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.lit(0.0).alias("a"), F.lit(b).alias("b"))
+    shares = spark.createDataFrame([(v, v // 4, 0.2, 0) for v in range(11)], "dst long, dst_block long, a double, b long")
+    plain, two_way = block_store(g, assign, "weight"), block_store(g, assign, two_way=True)
+    labels = assign.select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.col("id").cast("double").alias("a"), F.lit(0).alias("b"))
+    runs = [(plain, hybrid.shortest_inside(), seed(0, -1), {}), (plain, hybrid.shortest_inside(), seed(0, -1), {"max_steps": 3}), (plain, hybrid.shortest_inside(), seed(99, -1), {}), (plain, baselines.least_label_inside(), labels, {})]
+    runs += [(two_way, hybrid.two_way_inside(), seed(0, 2).unionAll(seed(10, 1)), {}), (plain, hybrid.drain_inside(0.1, 1e-2), shares, {})]
+    for store, program, seeds, kw in runs:
+        a, b = run_hybrid(store, program, seeds, task_rows=1000, **kw), run_hybrid(store, program, seeds, task_rows=0, **kw)
+        assert (a.steps, a.finished) == (b.steps, b.finished) and a.values.dtypes == b.values.dtypes
+        keep = [k for k in (b.trace or [{}])[0] if k not in ("seconds", "total")]
+        assert [[t[k] for k in keep] for t in a.trace] == [[t[k] for k in keep] for t in b.trace] and [t["total"] for t in a.trace] == pytest.approx([t["total"] for t in b.trace])
+        left, right = values(a.values, "id", "a"), values(b.values, "id", "a")
+        assert left.keys() == right.keys() and [left[k] for k in left] == pytest.approx([right[k] for k in left])
+        if program.best == "min":
+            assert values(a.values, "id", "block", "a", "b") == values(b.values, "id", "block", "a", "b")
+
+
+def test_long_search_in_whole_partitions_costs_no_job_a_step(spark):
+    n = 400
+    g = Graph(spark.range(n), spark.range(n - 1).selectExpr("id AS src", "id + 1 AS dst"), True)
+    seeds = lambda assign: assign.where("id = 0").select(F.col("id").alias("dst"), F.col("block").alias("dst_block"), F.lit(0.0).alias("a"), F.lit(-1).alias("b"))
+    run = baselines.run_partition_centric(g, shortest_inside(), seeds, 2)
+    assert run.steps > 100 and run.finished and run.values.where("a <> id").isEmpty() and run.values.count() == n
+    assert run.seconds["compute"] < 60
