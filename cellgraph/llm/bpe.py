@@ -32,10 +32,14 @@ from pyspark.sql.types import BinaryType, LongType, StringType, StructField
 
 from cellgraph.llm.arrow import with_made
 
-#: Words kept with their tokens in each of two generations; older ones are forgotten.
-CACHE_WORDS = 150_000
+#: Words (of at most so many characters) kept with their tokens in each of two generations; older ones are forgotten.
+CACHE_WORDS = 300_000
+CACHE_CHARS = 32
 #: Pairs of tokens kept with whether their seam holds.
-SEAMS = 150_000
+SEAMS = 300_000
+#: Bytes by which the tokens that may begin at a place are looked up, and how many such beginnings are kept.
+HEAD = 4
+HEADS = 100_000
 #: Characters of a text that go through the transducer at a time.
 CHUNK = 1 << 15
 #: Bytes of a piece that are encoded in one go, besides the lookahead.
@@ -67,10 +71,10 @@ def classes() -> tuple[str, str]:
     return tuple("".join(f"\\U{a:08x}-\\U{b:08x}" for a, b in ranges[k]) for k in "LN")
 
 
-@lru_cache(1)
-def piece_pattern() -> re.Pattern:
-    """The splitting rule of byte-level BPE."""
-    letters, numbers = classes()
+@lru_cache(2)
+def piece_pattern(most: int = sys.maxunicode) -> re.Pattern:
+    """The splitting rule of byte-level BPE, for texts of characters up to ``most``: without ranges beyond the first plane a class is looked up in one table."""
+    letters, numbers = (k if most == sys.maxunicode else re.sub(r"\\U(\w{8})-\\U(\w{8})", lambda r: r[0] if int(r[2], 16) <= most else "", k) for k in classes())
     return re.compile(f"'(?:[stmd]|re|ve|ll)| ?[{letters}]+| ?[{numbers}]+| ?[^{WHITE}{letters}{numbers}]+|[{WHITE}]+(?![^{WHITE}])|[{WHITE}]+")
 
 
@@ -78,8 +82,15 @@ def piece_pattern() -> re.Pattern:
 ASCII_PATTERN = re.compile(r"'(?:[stmd]|re|ve|ll)| ?[A-Za-z]+| ?[0-9]+| ?[^\t-\r A-Za-z0-9]+|[\t-\r ]+(?![^\t-\r ])|[\t-\r ]+")
 
 
+def pattern_of(text: str) -> re.Pattern:
+    """The splitting rule with classes as short as the text allows."""
+    if text.isascii():
+        return ASCII_PATTERN
+    return piece_pattern(0xFFFF if len(text.encode("utf-16-le", "surrogatepass")) == 2 * len(text) else sys.maxunicode)
+
+
 def pieces_of(text: str) -> list[str]:
-    return (ASCII_PATTERN if text.isascii() else piece_pattern()).findall(text)
+    return pattern_of(text).findall(text)
 
 
 @lru_cache(1)
@@ -109,10 +120,13 @@ class MergeList:
             if z in self.parts:
                 raise ValueError(f"two merges make the token {a + b}; trained merge lists have one for each")
             self.parts[z] = (x, y, r)
-        #: Length of the longest token that begins with these (up to three) bytes.
-        self.most: dict[bytes, int] = {}
+        #: Lengths of the tokens that go on beyond these HEAD bytes, longest first.
+        self.longer: dict[bytes, set | tuple] = {}
         for token in self.ids:
-            self.most[token[:3]] = max(self.most.get(token[:3], 2), len(token))
+            if len(token) > HEAD:
+                self.longer.setdefault(token[:HEAD], set()).add(len(token))
+        self.longer = {head: tuple(sorted(sizes, reverse=True)) for head, sizes in self.longer.items()}
+        self._heads: dict[bytes, tuple] = {}
         self.lookahead = self._lookahead()
         self._right: dict[int, list[tuple[int, int]]] = {}
         self._left: dict[int, list[tuple[int, int]]] = {}
@@ -149,20 +163,24 @@ class MergeList:
         return known[t]
 
     def seam_holds(self, a: int, b: int) -> bool:
-        """No merge crosses the seam of ``a`` and ``b`` (equal merges: the left one goes first)."""
+        """``b`` encodes itself and no merge crosses its seam with ``a`` (equal merges: the left one goes first); -1 for ``a`` is the start of a piece."""
         key = a << 32 | b
         if (known := self._seams.get(key)) is None:
             if len(self._seams) > SEAMS:
                 self._seams.clear()
-            rank, known = self.rank, True
-            for u, u_until in self._spine(a, 1, self._right):
-                for v, v_until in self._spine(b, 0, self._left):
-                    r = rank.get((u, v), NEVER)
-                    if r < u_until and r <= v_until and r != NEVER:
-                        known = False
+            known = self.encodes_itself(b) and (a < 0 or not self._crossed(a, b))
             self._seams[key] = known
         return known
 
+    def _crossed(self, a: int, b: int) -> bool:
+        rank, left = self.rank, self._spine(b, 0, self._left)
+        for u, u_until in self._spine(a, 1, self._right):
+            for v, v_until in left:
+                r = rank.get((u, v))
+                if r is not None and r < u_until and r <= v_until:
+                    return True
+        return False
+
     def encodes_itself(self, t: int) -> bool:
         if (known := self._sound.get(t)) is None:
             if t not in self.parts:
@@ -176,45 +194,49 @@ class MergeList:
             self._sound[t] = known
         return known
 
+    def _tokens_at(self, head: bytes) -> tuple[tuple[int, ...], tuple[tuple[int, int], ...]]:
+        """What may begin with ``head`` (HEAD bytes, fewer at the end of a piece), longest first: lengths beyond it, and lengths and ids of tokens inside it."""
+        if len(self._heads) > HEADS:
+            self._heads.clear()
+        inside = tuple((n, self.ids[head[:n]]) for n in range(len(head), 0, -1) if head[:n] in self.ids)
+        self._heads[head] = out = self.longer.get(head, ()), inside
+        return out
+
     def encode_bytes(self, piece: bytes) -> list[int]:
         """Tokens of one piece: greedy by length, stepping back where no token fits."""
-        ids, sound, seams, most, end = self.ids, self._sound, self._seams, self.most, len(piece)
+        ids, seams, heads, end = self.ids, self._seams, self._heads, len(piece)
         if (whole := ids.get(piece)) is not None and self.encodes_itself(whole):
             return [whole]
         out: list[int] = []
-        starts: list[int] = []
         dead: set[int] = set()
-        pos, last = 0, -1
-        size = most.get(piece[:3], 2)
+        pos, last, below = 0, -1, NEVER  # only tokens of fewer than ``below`` bytes are left to try here
         while pos < end:
-            if size > end - pos:
-                size = end - pos
-            while size:
-                t = ids.get(piece[pos : pos + size])
-                if t is not None and pos + size not in dead:
-                    fits = sound.get(t)
-                    if fits is None:
-                        fits = self.encodes_itself(t)
-                    if fits and last >= 0:
-                        fits = seams.get(last << 32 | t)
-                        if fits is None:
-                            fits = self.seam_holds(last, t)
-                    if fits:
+            head = piece[pos : pos + HEAD]
+            longer, inside = heads.get(head) or self._tokens_at(head)
+            for size in longer:
+                to = pos + size
+                if to <= end and size < below and (t := ids.get(piece[pos:to])) is not None:
+                    if (fits := seams.get(last << 32 | t)) is None:
+                        fits = self.seam_holds(last, t)
+                    if fits and to not in dead:
                         break
-                size -= 1
-            if size:
-                out.append(t)
-                starts.append(pos)
-                pos, last = pos + size, t
-                size = most.get(piece[pos : pos + 3], 2)
             else:
-                if not out:
-                    raise ValueError("bytes that the vocabulary cannot encode")
-                dead.add(pos)
-                back = starts.pop()
-                size, pos = pos - back - 1, back
-                out.pop()
-                last = out[-1] if out else -1
+                for size, t in inside:
+                    if size < below:
+                        if (fits := seams.get(last << 32 | t)) is None:
+                            fits = self.seam_holds(last, t)
+                        if fits and pos + size not in dead:
+                            break
+                else:
+                    if not out:
+                        raise ValueError("bytes that the vocabulary cannot encode")
+                    dead.add(pos)
+                    below = len(self.bytes[out.pop()])
+                    pos -= below
+                    last = out[-1] if out else -1
+                    continue
+            out.append(t)
+            pos, last, below = pos + size, t, NEVER
         return out
 
     def encode_piece(self, piece: bytes) -> list[int]:
@@ -247,7 +269,7 @@ class _Words(dict):
         got = self.old.get(word)
         if got is None:
             got = pack(self.merges.encode_piece(word.encode()))
-        if len(word) <= 64:
+        if len(word) <= CACHE_CHARS:
             if len(self) >= CACHE_WORDS:
                 self.old = dict(self)
                 self.clear()
@@ -283,6 +305,10 @@ class Transducer:
         self.words = _Words(self.merges)
         special = sorted(self.merges.special, key=len, reverse=True)
         self.specials = re.compile("|".join(map(re.escape, special))) if special else None
+        #: Bytes by id, as a list where the ids have no gaps.
+        self.table = self.merges.bytes
+        if set(self.table) == set(range(len(self.table))):
+            self.table = [self.table[i] for i in range(len(self.table))]
 
     def encode(self, text: str) -> array:
         """Ids of a whole text."""
@@ -331,7 +357,7 @@ class Transducer:
                     buffer = buffer[end:]
                 else:
                     words, done, last = [], 0, None
-                    for m in (ASCII_PATTERN if buffer.isascii() else piece_pattern()).finditer(buffer):
+                    for m in pattern_of(buffer).finditer(buffer):
                         if m.end() > firm:
                             last = m
                             break
@@ -367,7 +393,7 @@ class Transducer:
 
     def decode_stream(self, packed: Iterable[bytes]) -> Iterator[str]:
         """Text of packed ids, piece by piece; bytes that are no UTF-8 become replacement characters."""
-        machine, table = codecs.getincrementaldecoder("utf-8")("replace"), self.merges.bytes
+        machine, table = codecs.getincrementaldecoder("utf-8")("replace"), self.table
         for part in packed:
             yield machine.decode(b"".join(map(table.__getitem__, unpack(part))))
         yield machine.decode(b"", True)

@@ -133,3 +133,45 @@ def test_operator(spark, library):
         want.append((i, len(ids), hashlib.sha256(b"".join(x.to_bytes(4, "little") for x in ids)).hexdigest(), hashlib.sha256((t or "").encode()).hexdigest()))
     assert got == sorted(want, key=str)
     assert bpe.round_trip(df.limit(0), "doc_id").count() == 0
+
+
+def plainly(m, piece):
+    """The walk as it is defined: every length at every place, longest first, and steps back."""
+    def walk(pos, last):
+        if pos == len(piece):
+            return []
+        for to in range(len(piece), pos, -1):
+            t = m.ids.get(piece[pos:to])
+            if t is not None and m.seam_holds(last, t) and (rest := walk(to, t)) is not None:
+                return [t, *rest]
+        return None
+
+    return walk(0, -1)
+
+
+def test_a_rare_word_takes_few_lookups(machine):
+    """Words that no cache holds make most of the cost: at a place, the tokens of up to HEAD bytes come with one lookup and only lengths that exist beyond are sliced."""
+    m, rng = bpe.MergeList(open(bpe.default_path(), encoding="utf-8").read()), random.Random(7)
+    syllables = ["en", "lich", "ción", "the", "ré", "sch", "ing", "ofer", "ñó", "bl", "au", "ereé"]
+    words = [(" " + "".join(rng.choice(syllables) for _ in range(rng.randrange(2, 6)))).encode() for _ in range(2000)]
+    got = [m.encode_bytes(w) for w in words]
+    assert got == [plainly(m, w) for w in words]
+
+    class Counted(dict):
+        asked = 0
+
+        def get(self, *a):
+            Counted.asked += 1
+            return dict.get(self, *a)
+
+    m.ids = Counted(m.ids)
+    assert [m.encode_bytes(w) for w in words] == got
+    assert Counted.asked < 1.5 * sum(map(len, got))
+
+
+def test_classes_of_the_first_plane_split_alike():
+    for text in texts():
+        assert bpe.pieces_of(text) == bpe.piece_pattern().findall(text), text[:80]
+        assert not text.isascii() or bpe.pattern_of(text) is bpe.ASCII_PATTERN
+    assert bpe.pattern_of("ciónmiueue 日本") is bpe.piece_pattern(0xFFFF) is not bpe.piece_pattern()
+    assert bpe.pattern_of("é🙂") is bpe.piece_pattern()
