@@ -33,13 +33,13 @@ from pyspark.sql.types import BinaryType, LongType, StringType, StructField
 from cellgraph.llm.arrow import with_made
 
 #: Words (of at most so many characters) kept with their tokens in each of two generations; older ones are forgotten.
-CACHE_WORDS = 300_000
+CACHE_WORDS = 150_000
 CACHE_CHARS = 32
 #: Pairs of tokens kept with whether their seam holds.
-SEAMS = 300_000
+SEAMS = 200_000
 #: Bytes by which the tokens that may begin at a place are looked up, and how many such beginnings are kept.
 HEAD = 4
-HEADS = 100_000
+HEADS = 50_000
 #: Characters of a text that go through the transducer at a time.
 CHUNK = 1 << 15
 #: Bytes of a piece that are encoded in one go, besides the lookahead.
